@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import load
+from .common import load, word_count
 
 
 def _vocabulary(name: str) -> bytes:
@@ -15,6 +15,19 @@ def _vocabulary(name: str) -> bytes:
         return f.read()
 
 
+def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .mixing import mix
+
+    docs = load(spark, sf_dir, "documents").withColumn("size", word_count("text"))
+    return mix(docs, "size", share=1.5, cap=2.0, weights=(5, 2, 1))
+
+
+def op6_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .packing import pack, pieces
+
+    return pack(pieces(load(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
+
+
 def op4_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .simhash import simhash_groups
 
@@ -27,6 +40,6 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(load(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=512).withColumnRenamed("id", "doc_id")
 
 
-QUERIES = {f.__name__: f for f in (op4_simhash_near_dedup, op8_token_counts)}
+QUERIES = {f.__name__: f for f in (op1_mix_sources, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts)}
 
 ORACLES: dict[str, str] = {}

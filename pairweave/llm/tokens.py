@@ -20,7 +20,7 @@ _DOUBLE = re.compile(f"[{SPACE}][{SPACE}]")
 _CHUNK = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
 _NEVER = np.iinfo(np.int64).max
 _CACHE = 1_000_000  # entries of a word cache, about 130 MB; a full one starts anew
-_TAIL = ".,;:!?"
+_TAIL = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"  # stops after a letter; an apostrophe may belong to it
 
 
 def chunks(text: str) -> list[str]:
@@ -39,37 +39,64 @@ def _byte_letters() -> dict[int, str]:
 
 
 class MergeTable:
-    """Merges of a byte-level vocabulary as sorted arrays of pair keys."""
+    """Merges of a byte-level vocabulary as arrays, with two hash tables that find the rank of a pair of symbols."""
 
     def __init__(self, source: bytes) -> None:
         spec = json.loads(source)
-        vocab = spec["model"]["vocab"]
+        model = spec["model"]
+        vocab, suffix = model["vocab"], model.get("end_of_word_suffix") or ""
         self.size = max(vocab.values()) + 1
         letters = _byte_letters()
         self.byte_ids = np.array([vocab[letters[b]] for b in range(256)], np.int64)
-        pairs = [m if isinstance(m, list) else m.split(" ", 1) for m in spec["model"]["merges"]]
-        keys = np.array([vocab[a] * self.size + vocab[b] for a, b in pairs], np.int64)
-        made = np.array([vocab[a + b] for a, b in pairs], np.int64)
-        order = np.argsort(keys, kind="stable")
-        self.keys, self.rank, self.made = keys[order], order.astype(np.int64), made
+        self.last_ids = np.array([vocab[letters[b] + suffix] for b in range(256)], np.int64) if suffix else None
+        pairs = [m if isinstance(m, list) else m.split(" ", 1) for m in model["merges"]]
+        self.made = np.array([vocab[a + b] for a, b in pairs], np.int64)
+        self._build(np.array([vocab[a] * self.size + vocab[b] for a, b in pairs], np.int64))
         self.special = [t["content"] for t in spec.get("added_tokens", [])]
 
+    def _build(self, keys: np.ndarray) -> None:
+        """Most pairs have a slot of their own in the first table, the rest are searched in a short sorted list."""
+        self.bits = int(np.ceil(np.log2(len(keys)))) + 5
+        slot, rank = self._slot(keys), np.arange(len(keys))
+        _, first = np.unique(slot, return_index=True)
+        self.slot_key, self.slot_rank = np.full(1 << self.bits, -1, np.int64), np.full(1 << self.bits, _NEVER)
+        self.slot_key[slot[first]], self.slot_rank[slot[first]] = keys[first], first
+        self.crowded = np.zeros(1 << self.bits, bool)
+        rest = np.setdiff1d(rank, first)
+        self.crowded[slot[rest]] = True
+        order = rest[np.argsort(keys[rest], kind="stable")]
+        self.rest_key, self.rest_rank = keys[order], order
+
+    def _slot(self, keys: np.ndarray) -> np.ndarray:
+        return ((keys.view(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - self.bits)).astype(np.int64)
+
     def ranks(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
         key = left * self.size + right
-        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where(self.keys[at] == key, self.rank[at], _NEVER)
+        slot = self._slot(key)
+        own = self.slot_key[slot] == key
+        out = np.where(own, self.slot_rank[slot], _NEVER)
+        odd = np.flatnonzero(self.crowded[slot] & ~own)
+        if len(odd):
+            at = np.minimum(np.searchsorted(self.rest_key, key[odd]), len(self.rest_key) - 1)
+            out[odd] = np.where(self.rest_key[at] == key[odd], self.rest_rank[at], _NEVER)
+        return out
 
-    def count(self, pieces: list[bytes]) -> np.ndarray:
-        """Symbols that are left of each piece when no pair can merge any more.
+    def encode(self, pieces: list[bytes], symbols: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        """Symbols of all pieces in a row (empty, if not asked for), and how many each piece has when no pair can merge any more.
 
         All pieces are one ragged array. In each step every piece that can still merge replaces all its pairs of the
         lowest rank, from the left where they overlap; pieces that are done leave the array.
         """
         lengths = np.fromiter(map(len, pieces), np.int64, len(pieces))
         left = lengths.copy()
-        sym = self.byte_ids[np.frombuffer(b"".join(pieces), np.uint8)]
+        raw = np.frombuffer(b"".join(pieces), np.uint8)
+        sym = self.byte_ids[raw]
+        if self.last_ids is not None:
+            ends = np.cumsum(lengths)[lengths > 0] - 1
+            sym[ends] = self.last_ids[raw[ends]]
         seq = np.repeat(np.arange(len(pieces)), lengths)
         rank = self._neighbours(sym, seq)
+        done_seq, done_sym = [], []
         while len(sym):
             first = np.flatnonzero(np.concatenate([[True], seq[1:] != seq[:-1]]))
             sizes = np.diff(np.append(first, len(seq)))
@@ -78,6 +105,9 @@ class MergeTable:
             if done.any():
                 left[seq[first[done]]] = sizes[done]
                 keep = np.repeat(~done, sizes)
+                if symbols:
+                    done_seq.append(seq[~keep])
+                    done_sym.append(sym[~keep])
                 sym, seq, rank, least, sizes = sym[keep], seq[keep], rank[keep], least[~done], sizes[~done]
                 if not len(sym):
                     break
@@ -96,7 +126,10 @@ class MergeTable:
             near[moved] = near[moved - 1] = True  # place -1 falls on the spare last entry
             touch = np.flatnonzero(near[:-1])
             rank[touch] = self._neighbours(sym, seq, touch)
-        return left
+        if not done_sym:
+            return np.zeros(0, np.int64), left
+        order = np.argsort(np.concatenate(done_seq), kind="stable")
+        return np.concatenate(done_sym)[order], left
 
     def _neighbours(self, sym: np.ndarray, seq: np.ndarray, at: np.ndarray | None = None) -> np.ndarray:
         """Rank of the pair that begins at each place; never, where a piece ends."""
@@ -127,7 +160,7 @@ class TokenCounter:
             parts[c] = (base, c[len(base) :]) if len(base) < len(c) and base[-1:].isalpha() else (c,)
         todo = list({p for pair in parts.values() for p in pair if p not in seen})
         find = self.split.findall
-        found = [find(c) for c in todo]
+        found = [[p] if p[p[0] == " " :].isalpha() else find(p) for p in todo]  # letters alone are one pre-token
         pieces = [p.encode("utf-8", "surrogatepass") for row in found for p in row]
         if pieces:
             total = np.concatenate([[0], np.cumsum(self._sizes(pieces))])
@@ -141,7 +174,7 @@ class TokenCounter:
         """Symbols left of each piece, in blocks of bytes."""
         at = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces))) // block
         cuts = [0, *(np.flatnonzero(np.diff(at)) + 1).tolist(), len(pieces)]
-        return np.concatenate([self.table.count(pieces[a:z]) for a, z in zip(cuts, cuts[1:], strict=False) if z > a])
+        return np.concatenate([self.table.encode(pieces[a:z], symbols=False)[1] for a, z in zip(cuts, cuts[1:], strict=False) if z > a])
 
     def counts(self, texts: list[str | None]) -> list[int]:
         cut, out = [], []
@@ -176,7 +209,7 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
 
     ``source`` is the vocabulary file of a byte-level tokenizer (bounded by the vocabulary, sent with the plan). Special
     strings inside texts are one token each, as the library has it by default. Texts are cut where pre-tokens always end,
-    chunks are counted once a worker, new ones by ``MergeTable.count``.
+    chunks are counted once a worker, new ones by ``MergeTable.encode``.
     """
     shared = docs.sparkSession.sparkContext.broadcast(source)
 
@@ -199,24 +232,52 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
 
 
 class WordIds:
-    """Token ids of texts by the tokenizer library, with a cache of the words between spaces.
+    """Token ids of texts as the tokenizer library has them, with a cache of the words between spaces.
 
-    The vocabulary's pre-tokens never hold white space, which its normaliser folds, so a text's ids are its words' ids in a row.
+    The vocabulary's pre-tokens never hold white space, which its normaliser folds, so a text's ids are its words' ids in
+    a row. Words of Latin letters, in lower case, are merged by ``MergeTable``; all others are left to the library.
     """
 
     def __init__(self, source: bytes) -> None:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_buffer(source)
+        self.table = MergeTable(source)
         self.seen: dict[str, bytes] = {}
 
+    def _merge(self, words: list[str]) -> None:
+        """Learn lower-case words of letters."""
+        symbols, sizes = self.table.encode([w.encode() for w in words])
+        data, ends = symbols.astype("<u4").tobytes(), (4 * np.cumsum(sizes)).tolist()
+        self.seen.update((w, data[a:z]) for w, a, z in zip(words, [0, *ends], ends, strict=False))
+
+    def learn(self, new: list[str], block: int = 100_000) -> None:
+        seen, plain, pairs, other = self.seen, set(), [], []
+        for w in new:
+            base = w.rstrip(_TAIL)
+            low = base.lower()
+            if low and max(base) < "\u0250" and base.isalpha() and low.isalpha():
+                plain.add(low)
+                pairs.append((w, low, w[len(base) :]))
+            else:
+                other.append(w)
+        tails = {t for _, _, t in pairs if t} - seen.keys()
+        for a in range(0, len(other := [*other, *tails]), block):
+            part = other[a : a + block]
+            made = self.library.encode_batch(part, add_special_tokens=False)
+            seen.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(part, made, strict=True))
+        todo = list(plain - seen.keys())
+        for a in range(0, len(todo), block):
+            self._merge(todo[a : a + block])
+        for w, low, tail in pairs:
+            seen[w] = seen[low] + seen[tail] if tail else seen[low]
+
     def ids(self, texts: list[str | None]) -> list[bytes]:
         rows = [(t or "").split(" ") for t in texts]
         if len(self.seen) > _CACHE:
             self.seen.clear()
-        new = list({w for row in rows for w in row if w not in self.seen})
+        new = {w for row in rows for w in row if w not in self.seen}
         if new:
-            made = self.library.encode_batch(new, add_special_tokens=False)
-            self.seen.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(new, made, strict=True))
+            self.learn(list(new))
         get = self.seen.__getitem__
         return [b"".join(map(get, row)) for row in rows]
