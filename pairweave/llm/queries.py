@@ -40,6 +40,28 @@ def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts(load(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=512).withColumnRenamed("id", "doc_id")
 
 
-QUERIES = {f.__name__: f for f in (op1_mix_sources, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts)}
+def op7_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import nearest
+
+    rows = load(spark, sf_dir, "embeddings")
+    return nearest(rows, rows.filter("vec_id % 20 = 0"), k=20)
+
+
+def op9_cosine_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vectors import cosine_groups
+
+    return cosine_groups(load(spark, sf_dir, "embeddings"), cosine=0.9)
+
+
+def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import features, fit, scores
+
+    table = features(load(spark, sf_dir, "documents"))
+    found = scores(table, fit(table, load(spark, sf_dir, "labels")), threshold=0.7)
+    held = F.pmod(F.crc32(F.col("id").cast("string")), F.lit(4)) == 2
+    return found.select(F.col("id").alias("doc_id"), held.alias("held_out"), "score", "predicted")
+
+
+QUERIES = {f.__name__: f for f in (op1_mix_sources, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts, op7_nearest_vectors, op9_cosine_near_dedup, op10_quality_scores)}
 
 ORACLES: dict[str, str] = {}
