@@ -28,6 +28,25 @@ def op6_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(pieces(load(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
 
 
+#: Fixed rules of the url query.
+URL_RULES = (("net/", "block"), ("example.net/en/", "allow"), ("example.com/de/", "block"), ("org/fr/", "allow"))
+
+
+def op2_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .urls import judge_urls
+
+    return judge_urls(load(spark, sf_dir, "pages"), URL_RULES).select("page_id", "host", "path", "rule", "verdict")
+
+
+def op3_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .chat import digest, format_conversations
+
+    rows = load(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    said = "\\### Assistant: </turn> ok"
+    more = spark.createDataFrame([(-7, 0, "user", said), (-7, 1, "assistant", said)], "conv_id long, turn long, role string, text string")
+    return digest(format_conversations(rows.unionByName(more)))
+
+
 def op4_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .simhash import simhash_groups
 
@@ -62,6 +81,6 @@ def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("id").alias("doc_id"), held.alias("held_out"), "score", "predicted")
 
 
-QUERIES = {f.__name__: f for f in (op1_mix_sources, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts, op7_nearest_vectors, op9_cosine_near_dedup, op10_quality_scores)}
+QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts, op7_nearest_vectors, op9_cosine_near_dedup, op10_quality_scores)}
 
 ORACLES: dict[str, str] = {}
