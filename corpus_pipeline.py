@@ -1,7 +1,72 @@
-"""The corpus pipeline."""
-STAGES = []
+"""The corpus pipeline: from raw documents to packed training sequences.
+
+Each stage takes what the one before kept and returns documents with the same columns, the last one their packed pieces.
+"""
+
+from __future__ import annotations
+
+import tempfile
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from pairweave.llm import mixing, packing, personal, quality, simhash
+from pairweave.llm.common import load, word_count
+from pairweave.llm.queries import vocabulary
+
+COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+
+
+def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose quality score reaches 0.5; a document in doubt stays if it is more likely good than bad.
+
+    The classifier is fitted on the labelled documents of the input.
+    """
+    table = quality.features(docs)
+    model = quality.fit(table, load(spark, sf_dir, "labels"))
+    bad = quality.scores(table, model, threshold=0.5).filter("predicted = 0").select(F.col("id").alias("doc_id")).distinct()
+    return docs.join(bad, "doc_id", "left_anti").select(*docs.columns)
+
+
+def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document, that of the smallest id, of each group of near copies: five-word shingles, similarity 0.8 or more."""
+    groups = simhash.near_copies(docs, width=5, similarity=0.8)
+    spare = groups.filter("id != component_id").select(F.col("id").alias("doc_id")).distinct()
+    return docs.join(spare, "doc_id", "left_anti").dropDuplicates(["doc_id"]).select(*docs.columns)
+
+
+def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, with personal data replaced by its kind; n_chars follows the text."""
+    clean = personal.redact(docs, personal.train(personal.sample_texts(docs)))
+    return clean.withColumn("n_chars", F.coalesce(F.length("text"), F.lit(0)).cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+
+
+def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mix takes them; those that it leaves out go."""
+    taken = mixing.mix(docs.withColumn("size", word_count("text")), "size", share=1.5, cap=2.0, weights=(5, 2, 1))
+    taken = taken.filter("copies > 0").select("doc_id", "copies")
+    return docs.join(taken, "doc_id").withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*docs.columns)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of the packed sequences."""
+    return packing.pack(packing.pieces(docs, vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
+
+
+STAGES = [("quality classifier", keep_good), ("simhash near-dedup", drop_copies), ("personal data", mask_personal), ("source mixing", mix), ("packing", pack)]
+
+#: Models, random rounding and tokens are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over ``documents``; what a stage returns is written to the shared folder and read again."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pipeline-")
+    name = spark.sql("select uuid()").first()[0]
+    docs = load(spark, sf_dir, "documents")
+    for k, (_, stage) in enumerate(STAGES):
+        docs = stage(spark, docs, sf_dir)
+        if k < len(STAGES) - 1:
+            docs.write.mode("overwrite").parquet(path := f"{folder}/pipeline-{name}/{k}")
+            docs = spark.read.parquet(path)
+    return docs

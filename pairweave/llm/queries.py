@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from .common import load, word_count
 
 
-def _vocabulary(name: str) -> bytes:
+def vocabulary(name: str) -> bytes:
     from pairweave import _tokenizer_assets
 
     with open(_tokenizer_assets.path(name), "rb") as f:
@@ -25,7 +25,7 @@ def op1_mix_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .packing import pack, pieces
 
-    return pack(pieces(load(spark, sf_dir, "documents"), _vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
+    return pack(pieces(load(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
 
 
 #: Fixed rules of the url query.
@@ -56,7 +56,14 @@ def op4_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .tokens import token_counts
 
-    return token_counts(load(spark, sf_dir, "documents"), _vocabulary("byte_bpe_50k.json"), limit=512).withColumnRenamed("id", "doc_id")
+    return token_counts(load(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), limit=512).withColumnRenamed("id", "doc_id")
+
+
+def op5_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .personal import digest, find_personal, sample_texts, train
+
+    docs = load(spark, sf_dir, "documents")
+    return digest(find_personal(docs, train(sample_texts(docs))))
 
 
 def op7_nearest_vectors(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,6 +88,6 @@ def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("id").alias("doc_id"), held.alias("held_out"), "score", "predicted")
 
 
-QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op6_pack_sequences, op4_simhash_near_dedup, op8_token_counts, op7_nearest_vectors, op9_cosine_near_dedup, op10_quality_scores)}
+QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op4_simhash_near_dedup, op5_personal_data, op6_pack_sequences, op7_nearest_vectors, op8_token_counts, op9_cosine_near_dedup, op10_quality_scores)}
 
 ORACLES: dict[str, str] = {}

@@ -15,17 +15,19 @@ from .components import components
 from .tiles import ball, box, tile_links
 
 _PAIRS = 1 << 20  # pairs compared at once, 8 MB of words
-#: Fixed odd multipliers that derive further 64-bit lanes from a shingle's hash.
-_LANES = (0, 0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9)
+_GOLDEN = 0x9E3779B97F4A7C15  # 2 ** 64 over the golden ratio; its multiples tell lanes apart
 
 
-def _lane(h: np.ndarray, k: int) -> np.ndarray:
-    """The k-th lane of shingle hashes; lane 0 is the hash itself."""
-    if not k:
-        return h
-    x = (h ^ np.uint64(_LANES[k])) * np.uint64(0xFF51AFD7ED558CCD)
+def _lanes(h: np.ndarray, lanes: int) -> np.ndarray:
+    """(shingles, lanes): the hashes, then further 64-bit hashes of them."""
+    if lanes == 1:
+        return h[:, None]
+    salt = np.array([k * _GOLDEN % (1 << 64) for k in range(lanes)], np.uint64)
+    x = (h[:, None] ^ salt) * np.uint64(0xFF51AFD7ED558CCD)
     x = (x ^ (x >> np.uint64(33))) * np.uint64(0xC4CEB9FE1A85EC53)
-    return x ^ (x >> np.uint64(29))
+    x ^= x >> np.uint64(29)
+    x[:, 0] = h
+    return x
 
 
 def shingle_hashes(text: str | None, width: int, seed: int = 42, block: int = 1 << 16) -> Iterator[np.ndarray]:
@@ -45,13 +47,11 @@ def shingle_hashes(text: str | None, width: int, seed: int = 42, block: int = 1
 
 def fingerprint(text: str | None, width: int, lanes: int = 1) -> tuple[list[int], int]:
     """Signed 64-bit words of a text's fingerprint, and its number of shingles. A bit is set if set in over half the hashes."""
-    votes, n = np.zeros((lanes, 64), np.int64), 0
-    for h in shingle_hashes(text, width):
+    votes, n = np.zeros(64 * lanes, np.int64), 0
+    for h in shingle_hashes(text, width, block=(1 << 16) // lanes):
         n += len(h)
-        for k in range(lanes):
-            votes[k] += np.unpackbits(_lane(h, k).view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int32)
-    bits = np.packbits(votes * 2 > n, axis=1, bitorder="little")
-    return bits.view(np.int64)[:, 0].tolist(), n
+        votes += np.unpackbits(_lanes(h, lanes).view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.int32)
+    return np.packbits(votes * 2 > n, bitorder="little").view(np.int64).tolist(), n
 
 
 def fingerprints(docs: DataFrame, width: int = 3, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -131,12 +131,13 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 3, id_col: str
     return f.join(named, "fp").select("id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes: int = 4, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, component_id) for every row: documents whose ``width``-word shingles have a similarity of ``similarity`` or more.
 
     The fingerprint has ``lanes`` words of 64 bits. The share of differing bits estimates the angle between two
     documents' shingle counts; a Jaccard similarity s of sets of one size is a cosine of 2s/(1+s), which gives the radius.
-    The first word screens with six more standard deviations than expected, all words decide. Cells are ranges of the
+    With 1,024 bits the similarity is known to about 0.03 at 0.8. The first word screens, with 3.5 standard deviations
+    more than expected, all words decide. Cells are ranges of the
     number of shingles, of width 1/similarity, so that only neighbouring cells meet. Equal fingerprints meet once.
     """
     share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
