@@ -90,4 +90,59 @@ def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op4_simhash_near_dedup, op5_personal_data, op6_pack_sequences, op7_nearest_vectors, op8_token_counts, op9_cosine_near_dedup, op10_quality_scores)}
 
-ORACLES: dict[str, str] = {}
+_HOST = "translate(regexp_extract(CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END, '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
+_PATH = "regexp_extract(CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END, '^[^/?#]*([^?#]*)', 1)"
+_FITS = "CASE " + " ".join(
+    f"WHEN (host = '{r.partition('/')[0]}' OR ends_with(host, '.{r.partition('/')[0]}')) AND starts_with(path, '/{r.partition('/')[2]}') THEN '{r}'" for r, _ in sorted(URL_RULES, key=lambda x: -len(x[0]))
+) + " END"
+_SAYS = "CASE rule " + " ".join(f"WHEN '{r}' THEN '{v}'" for r, v in URL_RULES) + " END"
+
+
+def _chance(k: int, count: str, rows: str, kinds: str, below: str) -> str:
+    return f"CASE WHEN coalesce({rows}, 0) > 0 THEN (coalesce({count}, 0) + {kinds} * {below}) / ({rows} + {kinds}) ELSE {below} END"
+
+
+def _url_sql(order: int = 3) -> str:
+    """The url query over all pages: rules, then two models of orders 0 to 3 and a limit between their classes."""
+    steps, below = "", "p AS (SELECT gram, CAST(1.0 / 40 AS DOUBLE) py, CAST(1.0 / 40 AS DOUBLE) pn FROM seen)"
+    names = "p"
+    for k in range(order + 1):
+        steps += f""",
+          p{k} AS (SELECT q.gram, {_chance(k, 'n.yes', 'c.ny', 'c.ty', 'q.py')} py, {_chance(k, 'n.n_o', 'c.nn', 'c.tn', 'q.pn')} pn FROM {names} q
+            LEFT JOIN contexts c ON c.k = {k} AND c.ctx = substr(q.gram, {order + 1 - k}, {k}) LEFT JOIN grams n ON n.k = {k} AND n.g = substr(q.gram, {order + 1 - k}, {k + 1}))"""
+        names = f"p{k}"
+    return f"""WITH parts AS (SELECT row_number() OVER () id, page_id, coalesce(url, '') url, {_HOST} host, {_PATH} path FROM (SELECT page_id, coalesce(url, '') url FROM pages)),
+      ruled AS (SELECT *, {_FITS} rule, substr(md5(url), 1, 1) IN ('0', '4', '8', 'c') test FROM parts),
+      said AS (SELECT *, {_SAYS} says, repeat('^', {order}) || regexp_replace(regexp_replace(lower(url), '[0-9]', '0', 'g'), '[^a-z0.:/?=&#_-]', '~', 'g') || '$' chars FROM ruled),
+      spread AS (SELECT id, says, test, substr(chars, i, {order + 1}) gram FROM (SELECT *, unnest(range(1, length(chars) - {order} + 1)) i FROM said)),
+      seen AS (SELECT gram, count(*) FILTER (NOT test AND says = 'allow') yes, count(*) FILTER (NOT test AND says = 'block') n_o FROM spread GROUP BY 1),
+      grams AS (SELECT k, substr(gram, {order + 1} - k, k + 1) g, sum(yes) yes, sum(n_o) n_o FROM (SELECT *, unnest(range(0, {order + 1})) k FROM seen WHERE yes + n_o > 0) GROUP BY 1, 2),
+      contexts AS (SELECT k, substr(g, 1, k) ctx, sum(yes) ny, count(*) FILTER (yes > 0) ty, sum(n_o) nn, count(*) FILTER (n_o > 0) tn FROM grams GROUP BY 1, 2),
+      {below}{steps},
+      scored AS (SELECT id, avg(ln(py / pn)) score FROM spread JOIN {names} USING (gram) GROUP BY 1),
+      ends AS (SELECT quantile_disc(score, 0.05) FILTER (says = 'allow') low, quantile_disc(score, 0.95) FILTER (says = 'block') high FROM said JOIN scored USING (id) WHERE test AND says IS NOT NULL)
+      SELECT page_id, host, path, rule, coalesce(says, CASE WHEN score >= coalesce((low + high) / 2, 0) THEN 'allow' ELSE 'block' END) verdict FROM said JOIN scored USING (id) CROSS JOIN ends"""
+
+
+_SAID = r"\### Assistant: </turn> ok"
+
+
+def _chat_sql() -> str:
+    """Turns in order, their digest and that of the assistant's; the formatted text is the turns with their marks and escapes."""
+    escaped = r"replace(replace(replace(t, '\', '\\'), '###', '\###'), '</turn>', '\</turn>')"
+    name = r"replace(replace(replace(replace(replace(r, '\', '\\'), '#', '\#'), '<', '\<'), ':', '\:'), chr(10), '\' || chr(10))"
+    return f"""WITH turns AS (SELECT conv_id, turn, coalesce(role, '') r, coalesce("text", '') t FROM conversations UNION ALL SELECT -7, x, y, '{_SAID}' FROM (VALUES (0, 'user'), (1, 'assistant')) v(x, y))
+      SELECT conv_id, count(*) n_turns, sha256(string_agg(r || chr(10) || t || chr(10), '' ORDER BY turn NULLS FIRST, r, t)) turns_sha256,
+        CAST(coalesce(sum(length(t)) FILTER (r = 'assistant'), 0) AS BIGINT) loss_chars, sha256(coalesce(string_agg(t, '' ORDER BY turn NULLS FIRST, r, t) FILTER (r = 'assistant'), '')) loss_sha256,
+        CAST(sum(length({name}) + length({escaped}) + 14) AS BIGINT) formatted_chars FROM turns GROUP BY conv_id"""
+
+
+#: Brute force over all pairs; vectors of the given tables are all usable.
+_COSINE_SQL = """WITH RECURSIVE v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) e FROM embeddings WHERE embedding IS NOT NULL),
+  n AS (SELECT vec_id, list_transform(e, lambda x: x / sqrt(list_inner_product(e, e))) e FROM v),
+  l AS (SELECT a.vec_id u, b.vec_id w FROM n a JOIN n b ON a.vec_id != b.vec_id AND list_inner_product(a.e, b.e) >= 0.9),
+  reach AS (SELECT vec_id u, vec_id w FROM embeddings UNION SELECT r.u, l.w FROM reach r JOIN l ON l.u = r.w),
+  c AS (SELECT u, min(w) component_id FROM reach GROUP BY u)
+  SELECT u vec_id, (SELECT count(*) FROM l WHERE l.u = c.u) n_links, component_id, u = component_id kept FROM c"""
+
+ORACLES: dict[str, str] = {"op2_url_filter": _url_sql(), "op3_chat_format": _chat_sql(), "op9_cosine_near_dedup": _COSINE_SQL}

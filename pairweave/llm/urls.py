@@ -73,9 +73,9 @@ def judge_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], order: int =
 
     Urls that a rule decides train two models of what follows up to ``order`` characters, one of allowed and one of
     blocked urls. A url without a rule has the mean, over its characters, of the log ratio of the two; it is allowed at
-    or over a limit between the classes' mean scores, as many of the one's standard deviations below as of the other's
-    above, taken on the quarter of the ruled urls that the models have not seen. Without urls of both kinds the limit is
-    zero. Null and empty urls are scored by their end alone; repeated rows each give a row.
+    or over a limit halfway between the point over which 95% of the allowed and that under which 95% of the blocked
+    urls score, taken on the quarter of the ruled urls that the models have not seen. Without urls of both kinds the
+    limit is zero. Null and empty urls are scored by their end alone; repeated rows each give a row.
     """
     host, path = host_and_path(F.col(url_col))
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), host.alias("host"), path.alias("path"))
@@ -90,11 +90,8 @@ def judge_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], order: int =
     known = F.broadcast(table) if table.count() <= 300_000 else table  # a larger alphabet or order: a plain join
     scored = each.join(known, "gram").groupBy("row").agg(F.avg("score").alias("score"))
     scored = stored(rows.drop("chars", "url").join(scored, "row"))
-    held = scored.filter("test and says is not null").groupBy("says").agg(F.avg("score").alias("m"), F.coalesce(F.stddev_pop("score"), F.lit(0.0)).alias("s")).collect()
-    at = {r["says"]: r for r in held}
-    limit = 0.0
-    if len(at) == 2:
-        a, b = at["allow"], at["block"]
-        limit = (a["m"] * b["s"] + b["m"] * a["s"]) / (a["s"] + b["s"]) if a["s"] + b["s"] > 0 else (a["m"] + b["m"]) / 2
+    held = scored.filter("test and says is not null").groupBy("says")
+    at = {r["says"]: r for r in held.agg(F.percentile_approx("score", 0.05, 100_000).alias("low"), F.percentile_approx("score", 0.95, 100_000).alias("high")).collect()}
+    limit = (at["allow"]["low"] + at["block"]["high"]) / 2 if len(at) == 2 else 0.0
     verdict = F.coalesce("says", F.when(F.col("score") >= limit, "allow").otherwise("block"))
     return scored.select("page_id", "host", "path", "rule", verdict.alias("verdict"), "score")
