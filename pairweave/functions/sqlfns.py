@@ -16,7 +16,7 @@ from ..operators.merge import sweep_pool
 
 @udtf(returnType="rid: bigint, sid: bigint, grp: bigint, carried: bigint")
 class SweepMatch:
-    """``SELECT * FROM sweep_match(TABLE(t) PARTITION BY k ORDER BY a, side DESC)`` over rows (side, id, b): side 0 is R."""
+    """``SELECT * FROM sweep_match(TABLE(t) PARTITION BY k ORDER BY (a, side DESC))`` over rows (side, id, b): side 0 is R."""
 
     def __init__(self) -> None:
         self.rows: list[tuple] = []

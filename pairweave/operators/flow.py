@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.inputs import Ids, id_column, stored
+from ..plans.inputs import Ids, id_column, present, stored
 from ..plans.predicate import MatchPredicate, as_predicate, attrs
 
 #: Group edges that one task may solve; beyond, a network must split or be solved by rounds.
@@ -18,7 +18,7 @@ MAX_TASK_EDGES = 1_000_000
 
 def group_side(df: DataFrame, cols: Sequence[str], ids: Ids) -> DataFrame:
     """(__gid, columns …, __size): one row for each distinct combination, with its least row id as a name free of collisions."""
-    return df.dropna(subset=list(cols)).groupBy(*cols).agg(F.min(id_column(ids)).alias("__gid"), F.count("*").alias("__size"))
+    return present(df, cols).groupBy(*cols).agg(F.min(id_column(ids)).alias("__gid"), F.count("*").alias("__size"))
 
 
 def reduced_edges(gr: DataFrame, gs: DataFrame, on: str | MatchPredicate) -> DataFrame:
@@ -238,8 +238,8 @@ def flow_network(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
     if grouping:
         gr, gs = group_side(r, r_cols, r_id), group_side(s, s_cols, s_id)
     else:
-        gr = r.dropna(subset=r_cols).select(*r_cols, id_column(r_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
-        gs = s.dropna(subset=s_cols).select(*s_cols, id_column(s_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
+        gr = present(r, r_cols).select(*r_cols, id_column(r_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
+        gs = present(s, s_cols).select(*s_cols, id_column(s_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
     return gr, gs, reduced_edges(gr, gs, p)
 
 
@@ -252,7 +252,7 @@ def expand_flow(flow: DataFrame, gr: DataFrame, gs: DataFrame, r: DataFrame, s:
     slots = f.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), "flow"))).select("u", "v", (F.col("off_u") + F.col("k")).alias("nu"), (F.col("off_v") + F.col("k")).alias("nv"))
 
     def ranked(df: DataFrame, cols: list[str], groups: DataFrame, ids: Ids, gid: str, rank: str, name: str) -> DataFrame:
-        rows = df.dropna(subset=cols).select(*cols, id_column(ids).alias(name)).join(groups.select(*cols, F.col("__gid").alias(gid)), cols)
+        rows = present(df, cols).select(*cols, id_column(ids).alias(name)).join(groups.select(*cols, F.col("__gid").alias(gid)), cols)
         return rows.select(gid, name, F.row_number().over(Window.partitionBy(gid).orderBy(name)).cast("long").alias(rank))
 
     rr, ss = ranked(r, r_cols, gr, r_id, "u", "nu", "rid"), ranked(s, s_cols, gs, s_id, "v", "nv", "sid")

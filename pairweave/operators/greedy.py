@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..plans.inputs import Ids, id_column, stored
+from ..plans.inputs import Ids, id_column, present, stored
 from ..plans.predicate import MatchPredicate, as_predicate, attrs
 from .fulljoin import theta_join
 
@@ -52,7 +53,7 @@ def _sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids)
     safe_r, safe_s = {c.left for c in p.conjuncts if c.op == "<=>"} | set(p.reads[0]), {c.right for c in p.conjuncts if c.op == "<=>"} | set(p.reads[1])
     a, b = r.select(id_column(r_id).alias("id"), *r_cols), s.select(id_column(s_id).alias("id"), *s_cols)
     ra, sb = strict(r_cols, safe_r), strict(s_cols, safe_s)
-    return (a.dropna(subset=ra) if ra else a), (b.dropna(subset=sb) if sb else b)
+    return present(a, ra), present(b, sb)
 
 
 def _kernel(p: MatchPredicate, test: Callable | None, kinds: str):
@@ -69,7 +70,7 @@ def _cogroup(a: DataFrame, b: DataFrame, on_a: list, on_b: list, p: MatchPredica
     return a.groupBy(*on_a).cogroup(b.groupBy(*on_b)).applyInPandas(run, schema)
 
 
-def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, strategy: str = "rotation", blocks: int = 8, test: Callable | None = None, exact_order: bool = False, prepartition: bool = False, max_scan_pairs: int = MAX_SCAN_PAIRS) -> DataFrame:
+def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, strategy: str = "rotation", blocks: int = 8, test: Callable | None = None, test_columns: tuple[tuple[str, ...], tuple[str, ...]] = ((), ()), exact_order: bool = False, prepartition: bool = False, max_scan_pairs: int = MAX_SCAN_PAIRS) -> DataFrame:
     """(rid, sid) of a maximal matching.
 
     ``sequential``: one task scans S for each R row by id, within a limit. ``rotation``: both sides are dealt into
@@ -77,14 +78,14 @@ def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
     blocks have met. ``rounds``: all free pairs are joined, those best for both their rows are taken, until none is left;
     ``exact_order`` ranks by id, which gives the sequential answer, else by a hash, which needs few rounds.
     ``prepartition`` scans within the predicate's equality keys. ``test(row, frame)`` is a further condition in Python,
-    a mask over rows of S; an SQL residual works with ``rounds`` alone.
+    a mask over rows of S, which also reads ``test_columns`` of either side; an SQL residual works with ``rounds`` alone.
     """
     p = as_predicate(on)
     if p.residual and strategy != "rounds":
         raise ValueError("an SQL residual needs strategy='rounds'; give a Python test otherwise")
     if strategy == "rounds":
         return _rounds(theta_join(r, s, p, r_id, s_id), exact_order)
-    a, b = _sides(r, s, p, r_id, s_id)
+    a, b = _sides(r, s, replace(p, reads=test_columns), r_id, s_id)
     if prepartition and p.keys:
         return _cogroup(a, b, [F.col(c.left) for c in p.keys], [F.col(c.right) for c in p.keys], p, test)
     if strategy == "sequential":

@@ -61,10 +61,17 @@ def order_value(column: Column, kind: T.DataType) -> Column | None:
     return None
 
 
+def present(df: DataFrame, cols: Sequence[str]) -> DataFrame:
+    """Rows without a null in some columns; NaN is a value."""
+    for c in dict.fromkeys(cols):
+        df = df.filter(F.col(c).isNotNull())
+    return df
+
+
 def prepare_side(df: DataFrame, cols: Sequence[str], ids: Ids, null_safe: Sequence[str] = ()) -> DataFrame:
     """``id`` and the columns that the predicate reads; rows with a null in one that cannot match a null go."""
     strict = [c for c in cols if c not in set(null_safe)]
-    return df.dropna(subset=strict).select(id_column(ids).alias("id"), *cols) if strict else df.select(id_column(ids).alias("id"), *cols)
+    return present(df, strict).select(id_column(ids).alias("id"), *cols)
 
 
 def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids, orders: Sequence[Conjunct], extra: Sequence[Conjunct] = ()) -> DataFrame:

@@ -89,7 +89,7 @@ def test_greedy_forms_are_maximal(spark):
     for m in (scan, greedy.greedy_match(r, s, on, "id", "id", blocks=3), greedy.greedy_match(r, s, on, "id", "id", strategy="rounds"), greedy.greedy_match(r, s, on, "id", "id", prepartition=True), merge.double_sweep(r, s, on, "id", "id")):
         assert 2 * verify(m, r, s, on) >= size
     test = lambda row, frame: (frame["c"] + row["c"]) % 2 == 0
-    got = greedy.greedy_match(r, s, "r.k = s.k", "id", "id", blocks=3, test=test, strategy="rotation")
+    got = greedy.greedy_match(r, s, "r.k = s.k", "id", "id", blocks=3, test=test, test_columns=(("c",), ("c",)))
     assert got.count() > 0
     with pytest.raises(ValueError, match="too many"):
         greedy.greedy_match(r, s, on, "id", "id", strategy="sequential", max_scan_pairs=10)

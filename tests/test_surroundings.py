@@ -18,7 +18,7 @@ def test_sql_functions(spark):
     r, s, _, _ = catalog.fixture(spark, "spill_once")
     t = r.select("k", "a", "b", F.col("id").cast("long").alias("id"), F.lit(0).alias("side")).unionByName(s.select("k", "a", "b", F.col("id").cast("long").alias("id"), F.lit(1).alias("side")))
     t.createOrReplaceTempView("tagged")
-    got = spark.sql("SELECT rid, sid FROM sweep_match(TABLE(tagged) PARTITION BY k ORDER BY a, side DESC)").collect()
+    got = spark.sql("SELECT rid, sid FROM sweep_match(TABLE(tagged) PARTITION BY k ORDER BY (a, side DESC))").collect()
     assert len(got) == 2
     spark.createDataFrame([(1, 10, 2, 1, 0), (1, 11, 2, 3, 0)], "u long, v long, size_u long, size_v long, comp int").createOrReplaceTempView("edges")
     assert spark.sql("SELECT sum(flow) f FROM flow_match(TABLE(edges) PARTITION BY comp)").first()["f"] == 2
