@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..plans.inputs import Ids, key_names, stored, tag_sides
-from ..plans.predicate import Conjunct, MatchPredicate, as_predicate, pick_roles
+from ..plans.predicate import Conjunct, MatchPredicate, as_predicate, attrs, pick_roles
 
 
 def rank_pair(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, salts: int = 1, form: str = "slots") -> DataFrame:
@@ -306,16 +306,66 @@ def _by_key(batches: Iterator[pa.RecordBatch], keys: list[str], values: list[str
         yield now, rows
 
 
-def merge_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, **how) -> DataFrame:
-    """(rid, sid) by the form of merging that fits the predicate's shape."""
+def merge_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, compress: bool = False, **how) -> DataFrame:
+    """(rid, sid) by the form of merging that fits the predicate's shape; ``compress`` sweeps groups of equal rows."""
     p = as_predicate(on)
     if p.residual:
         raise ValueError("merging takes comparisons of columns only; use greedy or flow for other conditions")
+    if compress:
+        return weighted_sweep(r, s, p, r_id, s_id)
     if not p.orders:
         return rank_pair(r, s, p, r_id, s_id, **how)
     return (single_sweep if len(p.orders) == 1 else double_sweep)(r, s, p, r_id, s_id, **how)
 
 
+def sweep_weighted(rows: Iterator[tuple], strict: bool = True) -> Iterator[tuple]:
+    """(u, v, flow) for groups (side, b, (gid, size)) of one key in sweep order: an S group takes from the pool until it is full."""
+    pool = Pool()
+    for side, b, (gid, size) in rows:
+        if side == 0:
+            pool.add(b, (gid, size))
+            continue
+        while size:
+            got = pool.take(b, strict)
+            if not got:
+                break
+            (u, n), value = got
+            used = min(n, size)
+            yield u, gid, used
+            size -= used
+            if n > used:
+                pool.add(value, (u, n - used))
+
+
+def weighted_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids) -> DataFrame:
+    """(rid, sid): the sweep over groups of rows that agree in all compared columns, expanded to rows: for few groups, or a key no task can hold."""
+    from .flow import expand_flow, group_side
+
+    p = as_predicate(on)
+    if p.residual or not 1 <= len(p.orders) <= 2:
+        raise ValueError("weighted_sweep takes one or two inequalities")
+    gr, gs = stored(group_side(r, attrs(p)[0], r_id)), stored(group_side(s, attrs(p)[1], s_id))
+    keys, ids = key_names(p), ["__gid", "__size"]
+    t = tag_sides(gr, gs, p, ids, ids, p.orders)
+    if len(p.orders) == 1:
+        t = t.withColumn("v1", F.lit(0))
+    strict = len(p.orders) == 2 and p.orders[1].op in ("<", ">")
+    tie = F.col("side").desc() if p.orders[0].op in ("<", ">") else F.col("side").asc()
+    t = (t.repartition("kp") if keys else t.coalesce(1)).sortWithinPartitions(*keys, F.col("v0"), tie, "v1", "rid", "sid")
+    kinds = [T.StructField(n, g.schema["__gid"].dataType) for n, g in (("u", gr), ("v", gs))]
+    schema = T.StructType([*kinds, T.StructField("flow", T.LongType())])
+    arrow = to_arrow_schema(schema)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for _, rows in _by_key(batches, keys, ["v1"]):
+            found = list(sweep_weighted(((side, v[0], i) for side, v, i in rows), strict))
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(zip(*found, strict=True), arrow.types, strict=True)], schema=arrow)
+
+    flow = t.mapInArrow(run, schema).groupBy("u", "v").agg(F.sum("flow").alias("flow"))
+    return expand_flow(stored(flow), gr, gs, r, s, p, r_id, s_id)
+
+
 def merge_groups(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids) -> DataFrame:
     """(keys …, grp, r_rows, s_rows): the groups of the sweep, each a run of R rows and the run of S rows after it."""
     p = as_predicate(on)
@@ -336,4 +386,4 @@ def spill_trace(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     return t.filter("carried > 0").select("rid", "sid", (F.col("grp") - F.col("carried")).alias("from_group"), F.col("grp").alias("to_group"), "carried")
 
 
-__all__ = ["rank_pair", "single_sweep", "double_sweep", "merge_match", "merge_groups", "spill_trace", "sweep_pool", "sweep_groups", "sweep_residual"]
+__all__ = ["rank_pair", "single_sweep", "double_sweep", "merge_match", "merge_groups", "spill_trace", "weighted_sweep", "sweep_weighted", "sweep_pool", "sweep_groups", "sweep_residual"]

@@ -207,6 +207,13 @@ def double_sweep_carry_forms(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+@query("SELECT 1 query, size FROM (" + _hall(*_PARTS) + ") UNION ALL SELECT 4, size FROM (" + _pool(*_JOBS4) + ")")
+def weighted_sweep_sizes(spark: SparkSession, d: str) -> DataFrame:
+    a = merge.merge_match(*workloads.parts(spark, d), compress=True).agg(F.count("*").alias("size")).select(F.lit(1).alias("query"), "size")
+    b = merge.merge_match(*workloads.jobs(spark, d, 4), compress=True).agg(F.count("*").alias("size")).select(F.lit(4).alias("query"), "size")
+    return a.unionByName(b)
+
+
 @query(_CLEAN)
 def double_sweep_checks(spark: SparkSession, d: str) -> DataFrame:
     w = workloads.attribution(spark, d, True)

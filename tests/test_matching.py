@@ -59,6 +59,13 @@ def test_single_sweep_forms_agree(spark, on):
     size = best(spark, r, s, on)
     for how in ({}, {"direction": "asc"}, {"buckets": 4}, {"buckets": 4, "direction": "asc"}):
         assert verify(merge.single_sweep(r, s, on, "id", "id", **how), r, s, on) == size
+    assert verify(merge.merge_match(r, s, on, "id", "id", compress=True), r, s, on) == size
+
+
+def test_weighted_sweep_with_two_inequalities(spark):
+    r, s = tables(spark, 50, 40, 11, domain=3)
+    for on in ("r.k = s.k AND r.a < s.a AND r.b < s.b", "r.a >= s.a AND r.b <= s.b"):
+        assert verify(merge.merge_match(r, s, on, "id", "id", compress=True), r, s, on) == best(spark, r, s, on)
 
 
 def test_rank_pair_forms_agree(spark):
