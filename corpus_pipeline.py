@@ -29,10 +29,14 @@ def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document, that of the smallest id, of each group of near copies: five-word shingles, similarity 0.8 or more."""
+    """One document, that of the smallest id, of each group of near copies: five-word shingles, similarity 0.8 or more.
+
+    An id stands for one document, so of repeated rows one stays; documents without an id stay.
+    """
     groups = simhash.near_copies(docs, width=5, similarity=0.8)
     spare = groups.filter("id != component_id").select(F.col("id").alias("doc_id")).distinct()
-    return docs.join(spare, "doc_id", "left_anti").dropDuplicates(["doc_id"]).select(*docs.columns)
+    named = docs.filter("doc_id IS NOT NULL").join(spare, "doc_id", "left_anti").dropDuplicates(["doc_id"]).select(*docs.columns)
+    return named.unionByName(docs.filter("doc_id IS NULL"))
 
 
 def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -42,10 +46,11 @@ def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them; those that it leaves out go."""
-    taken = mixing.mix(docs.withColumn("size", word_count("text")), "size", share=1.5, cap=2.0, weights=(5, 2, 1))
-    taken = taken.filter("copies > 0").select("doc_id", "copies")
-    return docs.join(taken, "doc_id").withColumn("copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*docs.columns)
+    """Documents as often as the mix takes them; those that it leaves out go. Documents without an id go by their text."""
+    keyed = docs.withColumn("__key", F.coalesce(F.col("doc_id"), F.xxhash64("text")))
+    taken = mixing.mix(keyed.withColumn("__size", word_count("text")), "__size", share=1.5, cap=2.0, weights=(5, 2, 1), id_col="__key")
+    taken = taken.filter("copies > 0").groupBy(F.col("doc_id").alias("__key")).agg(F.max("copies").alias("copies"))
+    return keyed.join(taken, "__key").withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*docs.columns)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
