@@ -372,8 +372,14 @@ def all_spans(texts: list[str], model: Tagger | None) -> tuple[list[list[Span]],
 
 
 def sample_texts(docs: DataFrame, rows: int = 1500, id_col: str = "doc_id", text_col: str = "text", width: int = 4000) -> list[str]:
-    """At most ``rows`` texts to train on, of those with a digit or an @, the same for the same table; long ones give ``width`` characters of their middle."""
-    some = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).filter(F.col("text").rlike("[0-9@]"))
+    """At most ``rows`` texts to train on, the same for the same table; long ones give ``width`` characters of their middle.
+
+    A hash of the id picks about four times as many rows of the whole table; those with a digit or an @ count. So what
+    reaches the driver does not grow with the table, nor with its partitions.
+    """
+    share = min(1.0, 4 * rows / max(1, docs.count()))
+    some = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    some = some.filter(F.pmod(F.xxhash64("id", F.lit("sample")), F.lit(1 << 40)) < int(share * (1 << 40))).filter(F.col("text").rlike("[0-9@]"))
     mid = F.substring("text", F.greatest(F.lit(1), (F.length("text") / 2 - width / 2).cast("int")), F.lit(width))
     cut = some.select(F.xxhash64("id").alias("h"), "id", F.when(F.length("text") > width, mid).otherwise(F.col("text")).alias("text"))
     return [r["text"] for r in cut.orderBy("h", "id", "text").limit(rows).collect()]
