@@ -14,7 +14,7 @@ from .common import forest, stored
 from .components import components
 from .tiles import ball, box, tile_links
 
-_PAIRS = 1 << 20  # pairs compared at once, 8 MB of words
+_PAIRS = 1 << 18  # pairs compared at once, 2 MB of words; where all of them link, some 50 MB of indices and words
 _GOLDEN = 0x9E3779B97F4A7C15  # 2 ** 64 over the golden ratio; its multiples tell lanes apart
 
 
