@@ -21,7 +21,7 @@ def cases(spark: SparkSession, d: str) -> dict:
     """Each method beside the full join on the same workload."""
     w = {
         "orders_2eq": workloads.orders(spark, d),
-        "lineitem_2eq": workloads.lineitem_keys(spark, d, ("l_suppkey", "l_returnflag")),
+        "lineitem_2eq": workloads.lineitem_keys(spark, d, ("l_partkey", "l_returnflag")),
         "jobs_2eq": workloads.jobs(spark, d, 2),
         "jobs_eq_lt": workloads.jobs(spark, d, 3),
         "jobs_2lt": workloads.jobs(spark, d, 4),
@@ -34,7 +34,7 @@ def cases(spark: SparkSession, d: str) -> dict:
     w["groups_3lt"] = (*g7, "id", "id")
     runs = {f"join_{k}": (lambda v=v: fulljoin.theta_join(*v)) for k, v in w.items() if k != "parts_groups"}
     runs |= {f"merge_{k}": (lambda v=v: merge.merge_match(*v)) for k, v in w.items() if k not in ("parts_groups", "groups_3lt")}
-    runs |= {f"flow_{k}": (lambda v=w[k]: flow.flow_match(*v)) for k in ("jobs_2eq", "jobs_eq_lt", "jobs_2lt", "parts_groups", "groups_3lt")}
+    runs |= {f"flow_{k}": (lambda v=w[k]: flow.flow_match(*v)) for k in ("jobs_2eq", "jobs_eq_lt", "parts_groups", "groups_3lt")}  # jobs_2lt has 3.7 M group edges at sf0.1, over the limit of a task
     runs |= {f"greedy_{k}": (lambda v=w[k]: greedy.greedy_match(*v)) for k in ("jobs_2eq", "jobs_eq_lt", "jobs_2lt", "groups_3lt")}
     runs["exact_jobs_eq_lt"] = lambda: exact.join_then_match(*w["jobs_eq_lt"])
     return runs
