@@ -14,6 +14,8 @@ from ..plans.predicate import MatchPredicate, as_predicate, attrs
 
 #: Group edges that one task may solve; beyond, a network must split or be solved by rounds.
 MAX_TASK_EDGES = 1_000_000
+#: Group edges up to which a network without keys is not split into components.
+SMALL_NETWORK = 50_000
 
 
 def group_side(df: DataFrame, cols: Sequence[str], ids: Ids) -> DataFrame:
@@ -211,6 +213,8 @@ def solve_flow(edges: DataFrame, algo: str = "blocking", split: str | None = "ke
     """
     keys = [c for c in edges.columns if c.startswith("k")]
     e = stored(edges)
+    if split == "keys" and not keys and e.count() <= min(SMALL_NETWORK, max_task_edges):
+        split = None  # one task solves it sooner than rounds of labelling
     if split == "components" or (split == "keys" and not keys):
         e, comp = component_labels(e), ["comp"]
     else:
