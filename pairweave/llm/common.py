@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterator
 
 import numpy as np
+import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,6 +37,22 @@ def word_count(text) -> F.Column:
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def text_slices(batches: Iterator[pa.RecordBatch], chars: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
+    """Arrow batches whose last column is text, cut to about ``chars`` characters, with the texts; null texts are empty.
+
+    Only a slice's texts exist as Python strings at a time.
+    """
+    for batch in batches:
+        texts = batch.column(batch.num_columns - 1)
+        sizes = np.cumsum(np.asarray(pa.compute.fill_null(pa.compute.binary_length(texts), 0))) if len(texts) else np.zeros(0)
+        at = 0
+        while at < len(texts):
+            done = sizes[at - 1] if at else 0
+            end = max(at + 1, int(np.searchsorted(sizes, done + chars, "right")))
+            yield batch.slice(at, end - at), [t or "" for t in texts.slice(at, end - at).to_pylist()]
+            at = end
+
+
 def salt(n: int, *cols) -> F.Column:
     """A repeatable bucket number below ``n``."""
     return F.pmod(F.xxhash64(*cols), F.lit(int(n)))

@@ -9,10 +9,11 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import salt, stored
+from .common import salt, stored, text_slices
 from .tokens import WordIds
 
 _IDS: dict[int, WordIds] = {}
@@ -81,32 +82,19 @@ def pieces(docs: DataFrame, source: bytes, width: int, end_id: int, id_col: str
     shared = docs.sparkSession.sparkContext.broadcast(source)
     last = np.array([end_id], "<u4").tobytes()
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         library = _library(shared.value)
-        for pdf in batches:
-            texts, keys = pdf["text"].tolist(), pdf["doc_id"].tolist()
-            for a, z in _slices(texts, batch_chars):
-                rows = []
-                for key, ids in zip(keys[a:z], library.ids(texts[a:z]), strict=True):
-                    ids += last
-                    n = len(ids) // 4
-                    rows += [(key, s, m, zlib.crc32(ids[4 * s : 4 * (s + m)]), n) for s, m in split_pieces(n, width)]
-                yield pd.DataFrame(rows, columns=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
+        for part, texts in text_slices(batches, batch_chars):
+            rows = []
+            for at, ids in enumerate(library.ids(texts)):
+                ids += last
+                n = len(ids) // 4
+                rows += [(at, s, m, zlib.crc32(ids[4 * s : 4 * (s + m)]), n) for s, m in split_pieces(n, width)]
+            at, *cols = (pa.array(c, pa.int64()) for c in zip(*rows, strict=True))
+            yield pa.RecordBatch.from_arrays([part.column(0).take(at), *cols], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(run, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long")
-
-
-def _slices(texts: list, most: int) -> Iterator[tuple[int, int]]:
-    """Ranges of a batch of at most ``most`` characters, one text at least."""
-    a, size = 0, 0
-    for k, t in enumerate(texts):
-        if size and size + len(t or "") > most:
-            yield a, k
-            a, size = k, 0
-        size += len(t or "") + 1
-    if len(texts) > a:
-        yield a, len(texts)
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long")
 
 
 def pack(cut: DataFrame, width: int) -> DataFrame:

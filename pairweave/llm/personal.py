@@ -8,10 +8,12 @@ from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import text_slices
+
 KINDS = ("email", "ip", "card", "phone")
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -385,24 +387,22 @@ def sample_texts(docs: DataFrame, rows: int = 1500, id_col: str = "doc_id", text
     return [r["text"] for r in cut.orderBy("h", "id", "text").limit(rows).collect()]
 
 
-def find_personal(docs: DataFrame, model: Tagger | None, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 4_000_000) -> DataFrame:
+def find_personal(docs: DataFrame, model: Tagger | None, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
     """(doc_id, base, spans) for every row, spans as arrays of (kind, begin, end) in code points; null texts are empty."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     kind = docs.schema[id_col].dataType.simpleString()
     span = "array<struct<kind:string,begin:long,end:long>>"
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            keys, texts = pdf["doc_id"].tolist(), [t or "" for t in pdf["text"].tolist()]
-            for a, z in _slices(texts, batch_chars):
-                base, both = all_spans(texts[a:z], shared.value)
-                shown = lambda rows: [[{"kind": k, "begin": i, "end": j} for k, i, j in r] for r in rows]
-                yield pd.DataFrame({"doc_id": keys[a:z], "base": shown(base), "spans": shown(both)})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        form = pa.list_(pa.struct([("kind", pa.string()), ("begin", pa.int64()), ("end", pa.int64())]))
+        for part, texts in text_slices(batches, batch_chars):
+            shown = [pa.array([[{"kind": k, "begin": i, "end": j} for k, i, j in r] for r in rows], form) for rows in all_spans(texts, shared.value)]
+            yield pa.RecordBatch.from_arrays([part.column(0), *shown], names=["doc_id", "base", "spans"])
 
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInPandas(run, f"doc_id {kind}, base {span}, spans {span}")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(run, f"doc_id {kind}, base {span}, spans {span}")
 
 
-def redact(docs: DataFrame, model: Tagger | None, text_col: str = "text", batch_chars: int = 4_000_000) -> DataFrame:
+def redact(docs: DataFrame, model: Tagger | None, text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
     """``docs`` with each span of the text replaced by its kind in angle brackets; overlapping spans become one. Null texts stay null."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -414,21 +414,17 @@ def redact(docs: DataFrame, model: Tagger | None, text_col: str = "text", batch_
             at = max(at, b)
         return "".join([*out, text[at:]])
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            texts, new = pdf[text_col].tolist(), []
-            for a, z in _slices(texts, batch_chars):
-                part = [t or "" for t in texts[a:z]]
-                new += [clean(t, s) if s else t for t, s in zip(part, all_spans(part, shared.value)[1], strict=True)]
-            yield pdf.assign(**{text_col: [None if t is None else n for t, n in zip(texts, new, strict=True)]})
-
-    return docs.mapInPandas(run, docs.schema)
-
+    rest = [c for c in docs.columns if c != text_col]
 
-def _slices(texts: list, most: int) -> Iterator[tuple[int, int]]:
-    from .packing import _slices as cut
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, texts in text_slices(batches, batch_chars):
+            old = part.column(part.num_columns - 1)
+            new = [clean(t, s) if s else t for t, s in zip(texts, all_spans(texts, shared.value)[1], strict=True)]
+            column = pa.array([n if known else None for n, known in zip(new, old.is_valid().to_pylist(), strict=True)], old.type)
+            yield pa.RecordBatch.from_arrays([*part.columns[:-1], column], names=part.schema.names)
 
-    return cut(texts, most)
+    ordered = docs.select(*rest, text_col)
+    return ordered.mapInArrow(run, ordered.schema).select(*docs.columns)
 
 
 def joined(spans) -> str:

@@ -9,10 +9,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import stored, text_slices
 
 FEATURES = (
     "log characters", "log words", "word length", "spread of word lengths", "upper case", "digits", "exclamation marks", "bars",
@@ -127,12 +128,14 @@ def held_out(key) -> bool:
 def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, x): the statistics of each row's whole text; null counts as empty. Written once, since fit and scores both read it."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            yield pd.DataFrame({"id": pdf["id"], "x": [statistics(t) for t in pdf["text"]]})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, texts in text_slices(batches):
+            x = np.concatenate([statistics(t) for t in texts])
+            lists = pa.ListArray.from_arrays(np.arange(0, len(x) + 1, len(FEATURES), dtype=np.int32), pa.array(x))
+            yield pa.RecordBatch.from_arrays([part.column(0), lists], names=["id", "x"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return stored(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInPandas(run, f"id {kind}, x array<double>"))
+    return stored(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, x array<double>"))
 
 
 def _matrix(column: pd.Series) -> np.ndarray:

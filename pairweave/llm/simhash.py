@@ -6,11 +6,12 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forest, stored
+from .common import forest, stored, text_slices
 from .components import components
 from .tiles import ball, box, tile_links
 
@@ -57,15 +58,15 @@ def fingerprint(text: str | None, width: int, lanes: int = 1) -> tuple[list[int]
 def fingerprints(docs: DataFrame, width: int = 3, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, w0 … , shingles) for each row; repeated rows stay."""
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            made = [fingerprint(t, width, lanes) for t in pdf["text"]]
-            out = {"id": pdf["id"]} | {f"w{k}": np.array([m[0][k] for m in made], np.int64) for k in range(lanes)}
-            yield pd.DataFrame(out | {"shingles": np.array([m[1] for m in made], np.int64)})
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, texts in text_slices(batches):
+            made = [fingerprint(t, width, lanes) for t in texts]
+            words = [pa.array([m[0][k] for m in made], pa.int64()) for k in range(lanes)]
+            yield pa.RecordBatch.from_arrays([part.column(0), *words, pa.array([m[1] for m in made], pa.int64())], names=["id", *(f"w{k}" for k in range(lanes)), "shingles"])
 
     kind = docs.schema[id_col].dataType.simpleString()
     schema = f"id {kind}, " + ", ".join(f"w{k} long" for k in range(lanes)) + ", shingles long"
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInPandas(run, schema)
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, schema)
 
 
 def close_pairs(x: list[np.ndarray], y: list[np.ndarray], screen: int, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:

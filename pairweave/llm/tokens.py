@@ -7,11 +7,13 @@ import re
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import text_slices
+
 #: The pre-token pattern of byte-level vocabularies with `use_regex`.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 #: The characters of Unicode White_Space.
@@ -204,7 +206,7 @@ def _counter(source: bytes) -> TokenCounter:
     return _COUNTERS[key]
 
 
-def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 4_000_000) -> DataFrame:
+def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
     """(id, n_bytes, n_tokens, over_limit) for every row; null texts are empty and have no tokens.
 
     ``source`` is the vocabulary file of a byte-level tokenizer (bounded by the vocabulary, sent with the plan). Special
@@ -213,22 +215,14 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
     """
     shared = docs.sparkSession.sparkContext.broadcast(source)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = _counter(shared.value)
-        for pdf in batches:
-            texts, n, part, size = pdf["text"].tolist(), [], [], 0
-            for t in texts:
-                part.append(t)
-                size += len(t or "")
-                if size > batch_chars:
-                    n += counter.counts(part)
-                    part, size = [], 0
-            n += counter.counts(part)
-            yield pd.DataFrame({"id": pdf["id"], "n_bytes": pdf["n_bytes"], "n_tokens": np.array(n, np.int64)})
+        for part, texts in text_slices(batches, batch_chars):
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(counter.counts(texts), pa.int64())], names=["id", "n_bytes", "n_tokens"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long").alias("n_bytes"))
-    return rows.mapInPandas(run, f"id {kind}, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
+    rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long").alias("n_bytes"), F.col(text_col).alias("text"))
+    return rows.mapInArrow(run, f"id {kind}, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
 
 
 class WordIds:
