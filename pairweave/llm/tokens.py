@@ -20,6 +20,7 @@ PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\
 SPACE = r"\t-\r \x85\xa0  -     　"
 _DOUBLE = re.compile(f"[{SPACE}][{SPACE}]")
 _CHUNK = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
+_SEPARATOR = re.compile("[\x1c-\x1f]")
 _NEVER = np.iinfo(np.int64).max
 _CACHE = 1_000_000  # entries of a word cache, about 130 MB; a full one starts anew
 _TAIL = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"  # stops after a letter; an apostrophe may belong to it
@@ -226,7 +227,7 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
 
 
 class WordIds:
-    """Token ids of texts as the tokenizer library has them, with a cache of the words between spaces.
+    """Token ids of texts as the tokenizer library has them, with a cache of the words between white space.
 
     The vocabulary's pre-tokens never hold white space, which its normaliser folds, so a text's ids are its words' ids in
     a row. Words of Latin letters, in lower case, are merged by ``MergeTable``; all others are left to the library.
@@ -267,7 +268,8 @@ class WordIds:
             seen[w] = seen[low] + seen[tail] if tail else seen[low]
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
-        rows = [(t or "").split(" ") for t in texts]
+        # str.split() also cuts at the separators 1C to 1F, which are no white space to the library
+        rows = [(t or "").split(" ") if _SEPARATOR.search(t or "") else (t or "").split() for t in texts]
         if len(self.seen) > _CACHE:
             self.seen.clear()
         new = {w for row in rows for w in row if w not in self.seen}
