@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -16,6 +16,7 @@ from .components import components
 from .tiles import ball, box, tile_links
 
 _PAIRS = 1 << 18  # pairs compared at once, 2 MB of words; where all of them link, some 50 MB of indices and words
+_TILE_ROWS, _TILE_SHINGLES = 128, 1 << 20  # rows a tile of an exact comparison in up to 16 tiles, and its shingles at most
 _GOLDEN = 0x9E3779B97F4A7C15  # 2 ** 64 over the golden ratio; its multiples tell lanes apart
 
 
@@ -46,21 +47,34 @@ def shingle_hashes(text: str | None, width: int, seed: int = 42, block: int = 1
         yield np.fromiter((digest(line[i:j], seed) for i, j in zip(a, b, strict=False)), np.uint64, len(b))
 
 
-def fingerprint(text: str | None, width: int, lanes: int = 1) -> tuple[list[int], int]:
-    """Signed 64-bit words of a text's fingerprint, and its number of shingles. A bit is set if set in over half the hashes."""
-    votes, n = np.zeros(64 * lanes, np.int64), 0
-    for h in shingle_hashes(text, width, block=(1 << 16) // lanes):
+def shingle_set(text: str | None, width: int) -> np.ndarray:
+    """The different shingle hashes of a text, in ascending order."""
+    return np.unique(np.concatenate([np.zeros(0, np.uint64), *shingle_hashes(text, width)]))
+
+
+def fingerprint(text: str | None, width: int, lanes: int = 1, distinct: bool = False) -> tuple[list[int], int]:
+    """Signed 64-bit words of a text's fingerprint, and its number of shingles. A bit is set if set in over half the hashes.
+
+    ``distinct`` takes each shingle once, however often the text repeats it.
+    """
+    votes, n, block = np.zeros(64 * lanes, np.int64), 0, (1 << 16) // lanes
+    if distinct:
+        own = shingle_set(text, width)
+        blocks = (own[k : k + block] for k in range(0, len(own), block))
+    else:
+        blocks = shingle_hashes(text, width, block=block)
+    for h in blocks:
         n += len(h)
         votes += np.unpackbits(_lanes(h, lanes).view(np.uint8), axis=1, bitorder="little").sum(0, dtype=np.int32)
     return np.packbits(votes * 2 > n, bitorder="little").view(np.int64).tolist(), n
 
 
-def fingerprints(docs: DataFrame, width: int = 3, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def fingerprints(docs: DataFrame, width: int = 3, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text", distinct: bool = False) -> DataFrame:
     """(id, w0 … , shingles) for each row; repeated rows stay."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, texts in text_slices(batches):
-            made = [fingerprint(t, width, lanes) for t in texts]
+            made = [fingerprint(t, width, lanes, distinct) for t in texts]
             words = [pa.array([m[0][k] for m in made], pa.int64()) for k in range(lanes)]
             yield pa.RecordBatch.from_arrays([part.column(0), *words, pa.array([m[1] for m in made], pa.int64())], names=["id", *(f"w{k}" for k in range(lanes)), "shingles"])
 
@@ -82,15 +96,18 @@ def close_pairs(x: list[np.ndarray], y: list[np.ndarray], screen: int, radius: i
         yield i, j
 
 
-def _compare(lanes: int, screen: int, radius: int, slack: float):
-    """The kernel of one tile meeting; slack: largest allowed ratio of shingle counts, 0 for any."""
+def _compare(lanes: int, screen: int, radius: int, slack: float, spare: Callable[[int], tuple[int, int]] | None = None):
+    """The kernel of one tile meeting; slack: largest allowed ratio of shingle counts, 0 for any.
+
+    ``spare`` gives screen and radius for the least number of shingles in the meeting, in place of the fixed ones.
+    """
 
     def compare(h: pd.DataFrame, g: pd.DataFrame, same: bool) -> tuple[np.ndarray, np.ndarray]:
         words = lambda p: [p[f"w{k}"].to_numpy().view(np.uint64) for k in range(lanes)]
         x, y, a, b = words(h), words(g), h["id"].to_numpy(), g["id"].to_numpy()
         n, m = h["shingles"].to_numpy(), g["shingles"].to_numpy()
         u, v, held = np.zeros(0, np.int64), np.zeros(0, np.int64), []
-        for i, j in close_pairs(x, y, screen, radius):
+        for i, j in close_pairs(x, y, *(spare(int(min(n.min(), m.min()))) if spare else (screen, radius))):
             keep = (i < j) if same else np.ones(len(i), bool)
             if slack:
                 keep &= np.maximum(n[i], m[j]) <= slack * np.minimum(n[i], m[j])
@@ -132,27 +149,90 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 3, id_col: str
     return f.join(named, "fp").select("id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, component_id) for every row: documents whose ``width``-word shingles have a similarity of ``similarity`` or more.
+def similar_sets(ids: np.ndarray, sets: list[np.ndarray], similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Stars (u, v) over the rows that chains of set similarities (Jaccard) of ``similarity`` or more connect. No set is empty.
 
-    The fingerprint has ``lanes`` words of 64 bits. The share of differing bits estimates the angle between two
-    documents' shingle counts; a Jaccard similarity s of sets of one size is a cosine of 2s/(1+s), which gives the radius.
-    With 1,024 bits the similarity is known to about 0.03 at 0.8. The first word screens, with 3.5 standard deviations
-    more than expected, all words decide. Cells are ranges of the
-    number of shingles, of width 1/similarity, so that only neighbouring cells meet. Equal fingerprints meet once.
+    A row is compared with those alone that no chain has reached yet.
+    """
+    n = np.array([len(x) for x in sets], np.int64)
+    codes = np.unique(np.concatenate(sets), return_inverse=True)[1]
+    parts = np.split(codes, np.cumsum(n)[:-1])
+    free = np.arange(len(sets))
+    u, v = [], []
+    mark = np.zeros(int(codes.max()) + 1, bool)
+    while len(free):
+        root, todo, free = free[0], [free[0]], free[1:]
+        flat = np.concatenate([parts[k] for k in free]) if len(free) else codes[:0]
+        while todo and len(free):
+            at = todo.pop()
+            mark[parts[at]] = True
+            both = np.add.reduceat(mark[flat], np.cumsum(n[free]) - n[free], dtype=np.int64)
+            mark[parts[at]] = False
+            hit = both >= similarity * (n[free] + n[at] - both) - 1e-9
+            if hit.any():
+                todo += free[hit].tolist()
+                v += free[hit].tolist()
+                u += [root] * int(hit.sum())
+                flat, free = flat[np.repeat(~hit, n[free])], free[~hit]
+    return ids[np.array(u, np.int64)], ids[np.array(v, np.int64)]
+
+
+def _exact_links(docs: DataFrame, linked: DataFrame, width: int, similarity: float, text_col: str) -> DataFrame:
+    """(u, v): links of an exact similarity between the rows of each candidate component.
+
+    ``linked``: root, id, row, shingles of the candidates; ``docs`` has ``row``. A component of many rows or shingles is cut
+    into tiles, and every two tiles meet in a task.
     """
-    share = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
-    radius = int(64 * lanes * share)
-    screen = int(64 * share + 3.5 * np.sqrt(64 * share * (1 - share)))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, texts in text_slices(batches):
+            sets = pa.array([shingle_set(t, width).view(np.int64) for t in texts], pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), sets], names=["root", "id", "tiles", "set"])
+
+    size = linked.groupBy("root").agg(F.count("*").alias("n"), F.sum("shingles").alias("all"))
+    tiles = F.ceil(F.greatest(F.col("all") / _TILE_SHINGLES, F.least(F.col("n") / _TILE_ROWS, F.lit(16)))).cast("int")
+    want = linked.join(size.select("root", tiles.alias("tiles")), "root")
+    # a row of the same id and text has the same set, so one of them is enough
+    texts = docs.join(want.select("root", "id", "tiles", "row"), "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
+    sets = texts.mapInArrow(run, "root long, id long, tiles int, set array<long>").withColumn("mine", F.pmod(F.xxhash64("id"), F.col("tiles").cast("long")).cast("int"))
+    sets = sets.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).filter("tiles = 1 OR other != mine")
+
+    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
+        u, v = similar_sets(pdf["id"].to_numpy(), pdf["set"].tolist(), similarity)
+        return pd.DataFrame({"u": u, "v": v})
+
+    return sets.select("root", "id", "set", F.least("mine", "other").alias("a"), F.greatest("mine", "other").alias("b")).groupBy("root", "a", "b").applyInPandas(meet, "u long, v long")
+
+
+def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id, component_id) for every row: documents whose sets of ``width``-word shingles have a similarity of ``similarity`` or more.
+
+    A shingle counts once, however often a text repeats it. Fingerprints of ``lanes`` words of 64 bits find the candidates:
+    the share of differing bits estimates the angle between two sets, and a Jaccard similarity s of sets of one size is a
+    cosine of 2s/(1+s). The first word screens, then all words; both allow four standard deviations more than expected,
+    and what even numbers of votes add in small sets. Cells are ranges of the number of shingles, of width 1/similarity,
+    so that only neighbouring cells meet. Equal fingerprints of as many shingles meet once. The sets of the candidates
+    then decide, compared exactly within each component of candidates.
+    """
+    angle = float(np.arccos(2 * similarity / (1 + similarity)) / np.pi)
+
+    def spare(least: int) -> tuple[int, int]:
+        share = angle + 0.15 / max(least, 4)
+        return tuple(int(bits * share + 4 * np.sqrt(bits * share * (1 - share))) for bits in (64, 64 * lanes))
+
     words = [f"w{k}" for k in range(lanes)]
-    f = stored(fingerprints(docs, width, lanes, id_col, text_col))
-    groups = f.groupBy(*words).agg(F.min("id").alias("least"), F.max("shingles").alias("shingles")).withColumn("id", F.xxhash64(*words))
-    groups = stored(groups.groupBy("id").agg(F.min("least").alias("least"), F.max("shingles").alias("shingles"), *(F.first(w).alias(w) for w in words)))
+    named = docs.withColumn("row", F.xxhash64(id_col, text_col))
+    keyed = named.select(F.struct(F.col(id_col).alias("id"), "row").alias("id"), F.col(text_col).alias("text"))
+    f = fingerprints(keyed, width, lanes, "id", "text", distinct=True)
+    f = stored(f.select("id.id", "id.row", F.xxhash64(*words, "shingles").alias("group"), *words, "shingles"))
+    groups = f.groupBy(F.col("group").alias("id")).agg(F.min("id").alias("least"), F.min("row").alias("row"), *(F.first(w).alias(w) for w in [*words, "shingles"]))
+    groups = stored(groups)
     at = F.floor(F.log(F.greatest(F.col("shingles"), F.lit(1))) / float(np.log(1 / similarity))).cast("int")
     rows = groups.select("id", *words, "shingles", F.array(at).alias("cell"))
-    links = tile_links(rows, [*words, "shingles"], box(1), _compare(lanes, screen, radius, 1 / similarity))
-    root = components(links)
+    near = components(tile_links(rows, [*words, "shingles"], box(1), _compare(lanes, 0, 0, 1 / similarity, spare)))
+    linked = stored(groups.join(near, groups.id == near.node).select("root", "id", "row", "shingles"))
+    root = components(_exact_links(named.select("row", text_col), linked, width, similarity, text_col))
     tops = stored(groups.join(root, groups.id == root.node, "left").select("id", "least", F.coalesce("root", "id").alias("root")))
     best = tops.groupBy("root").agg(F.min("least").alias("component_id"))
-    named = tops.join(best, "root").select(F.col("id").alias("group"), "component_id")
-    return f.withColumn("group", F.xxhash64(*words)).join(named, "group").select("id", "component_id")
+    found = tops.join(best, "root").select(F.col("id").alias("group"), "component_id")
+    return f.select("id", "group").join(found, "group").select("id", "component_id")

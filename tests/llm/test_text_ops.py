@@ -104,6 +104,32 @@ def test_near_copies_by_similarity(spark):
     assert got == {0: 0, 1: 0, 2: 2, 3: 3, 4: 4, 5: 4, 6: 6, 7: 6}
 
 
+def test_near_copies_are_copies_of_sets(spark):
+    r = random.Random(14)
+    words = lambda n: [f"w{r.randrange(5000)}" for _ in range(n)]
+    base = [words(200) for _ in range(4)]
+    texts = [" ".join(base[0]), " ".join(base[0] * 3), " ".join(base[1]), " ".join(base[1][:100] * 9 + base[1][100:])]
+    for b in base[2:]:  # chains of edits on both sides of the limit
+        for n in range(0, 24, 2):
+            texts.append(" ".join(words(n) + b[n:]))
+            texts.append(" ".join(b[:150] + words(1) + b[150 : 200 - n]))
+    texts += ["a b c d e f g h", "a b c d e f g h i", "a b c d e f x", "junk " * 40, "junk " * 400]
+    rows = list(enumerate(texts))
+    sets = [set(simhash.shingle_set(t, 5).tolist()) for t in texts]
+    top = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]) - 1e-9:
+                top = [min(top[i], top[j]) if x in (top[i], top[j]) else x for x in top]
+    got = {x["id"]: x["component_id"] for x in simhash.near_copies(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == dict(enumerate(top)) and got[1] == 0 and got[3] == 2 and got[len(texts) - 1] == len(texts) - 2
+    u, v = simhash.similar_sets(np.arange(len(sets)), [np.array(sorted(x), np.uint64) for x in sets], 0.8)
+    found = list(range(len(sets)))
+    for a, b in zip(u.tolist(), v.tolist(), strict=True):
+        found = [min(found[a], found[b]) if x in (found[a], found[b]) else x for x in found]
+    assert found == top
+
+
 def test_token_counts_equal_the_library(spark):
     from tokenizers import Tokenizer
 
