@@ -9,6 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.components import components
 from ..plans.inputs import Ids, id_column, present, stored
 from ..plans.predicate import MatchPredicate, as_predicate, attrs
 
@@ -182,19 +183,12 @@ class Network:
 ALGORITHMS = {"blocking": Network.blocking, "push_relabel": Network.push_relabel}
 
 
-def component_labels(edges: DataFrame, max_rounds: int = 100) -> DataFrame:
-    """``edges`` with ``comp``, the least u of the edge's connected component, by rounds of passing the least label on."""
-    now = stored(edges.select("u", "v").distinct().withColumn("comp", F.col("u")))
-    for _ in range(max_rounds):
-        by_v = now.groupBy("v").agg(F.min("comp").alias("cv"))
-        step = now.join(by_v, "v")
-        by_u = step.groupBy("u").agg(F.min("cv").alias("cu"))
-        new = stored(now.select("u", "v", "comp").join(by_u, "u").select("u", "v", "cu", "comp"))
-        changed = new.filter("cu < comp").limit(1).count()
-        now = new.select("u", "v", F.col("cu").alias("comp"))
-        if not changed:
-            break
-    return edges.join(now, ["u", "v"])
+def component_labels(edges: DataFrame) -> DataFrame:
+    """``edges`` with ``comp``, the least u of the edge's connected component, by contraction in rounds that grow with the logarithm of the diameter."""
+    pairs = stored(edges.select("u", "v").distinct())
+    least = pairs.groupBy("v").agg(F.min("u").alias("m"))
+    root = components(pairs.join(least, "v").select(F.col("m").alias("u"), F.col("u").alias("v")))
+    return edges.join(root.withColumnRenamed("node", "u"), "u", "left").withColumn("comp", F.coalesce("root", "u")).drop("root")
 
 
 def check_edges(edges: DataFrame, comp: Sequence[str], limit: int) -> int:

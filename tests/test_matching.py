@@ -86,6 +86,17 @@ def test_flow_and_baselines_reach_the_maximum(spark, on):
     assert 3 * third >= 2 * size
 
 
+def test_long_chains_are_one_component(spark):
+    n = 240
+    edges = spark.createDataFrame([(f"u{k:03}", f"u{j:03}") for k in range(n) for j in (k, k + 1)], "u string, v string")
+    assert [tuple(x) for x in flow.component_labels(edges).groupBy("comp").count().collect()] == [("u000", 2 * n)]
+    r = spark.range(n).select(F.col("id").cast("int").alias("id"), F.col("id").cast("int").alias("x"))
+    s = r.filter("x < 239").select((F.col("id") + 1000).alias("id"), "x")
+    on = "abs(r.x - s.x) <= 1"
+    for m in (exact.join_then_match(r, s, on, "id", "id"), flow.flow_match(r, s, on, "id", "id", split="components", grouping=False)):
+        assert verify(m, r, s, on) == n - 1
+
+
 def test_greedy_forms_are_maximal(spark):
     on = "r.k = s.k AND r.a < s.a AND r.b < s.b AND r.c <= s.c"
     r, s = tables(spark, 20, 18, 8)
