@@ -23,10 +23,10 @@ def stage_times(r: DataFrame, s: DataFrame, on, r_id, s_id, algo: str = "blockin
     """Seconds of the flow method's stages (group, join, flow, expand), each written out before the next begins, and the group edges."""
     from ..operators.flow import expand_flow, group_side, reduced_edges, solve_flow
     from ..plans.inputs import stored
-    from ..plans.predicate import as_predicate, attrs
+    from ..plans.predicate import as_predicate, attrs, strict_attrs
 
     p = as_predicate(on)
-    r_cols, s_cols = attrs(p)
+    (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
     out = {}
 
     def stage(name: str, build: Callable):
@@ -35,7 +35,7 @@ def stage_times(r: DataFrame, s: DataFrame, on, r_id, s_id, algo: str = "blockin
         out[name] = time.perf_counter() - begin
         return made
 
-    gr, gs = stage("group", lambda: (stored(group_side(r, r_cols, r_id)), stored(group_side(s, s_cols, s_id))))
+    gr, gs = stage("group", lambda: (stored(group_side(r, r_cols, r_id, r_strict)), stored(group_side(s, s_cols, s_id, s_strict))))
     edges = stage("join", lambda: stored(reduced_edges(gr, gs, p)))
     flow = stage("flow", lambda: stored(solve_flow(edges, algo)))
     pairs = stage("expand", lambda: stored(expand_flow(flow, gr, gs, r, s, p, r_id, s_id)))

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..plans.components import components
 from ..plans.inputs import Ids, id_column, present, stored
-from ..plans.predicate import MatchPredicate, as_predicate, attrs
+from ..plans.predicate import MatchPredicate, as_predicate, attrs, strict_attrs
 
 #: Group edges that one task may solve; beyond, a network must split or be solved by rounds.
 MAX_TASK_EDGES = 1_000_000
@@ -19,9 +19,12 @@ MAX_TASK_EDGES = 1_000_000
 SMALL_NETWORK = 50_000
 
 
-def group_side(df: DataFrame, cols: Sequence[str], ids: Ids) -> DataFrame:
-    """(__gid, columns …, __size): one row for each distinct combination, with its least row id as a name free of collisions."""
-    return present(df, cols).groupBy(*cols).agg(F.min(id_column(ids)).alias("__gid"), F.count("*").alias("__size"))
+def group_side(df: DataFrame, cols: Sequence[str], ids: Ids, strict: Sequence[str] | None = None) -> DataFrame:
+    """(__gid, columns …, __size): one row for each distinct combination, with its least row id as a name free of collisions.
+
+    Rows with a null in a ``strict`` column go (by default, in any); elsewhere a null is a value of its own.
+    """
+    return present(df, cols if strict is None else strict).groupBy(*cols).agg(F.min(id_column(ids)).alias("__gid"), F.count("*").alias("__size"))
 
 
 def reduced_edges(gr: DataFrame, gs: DataFrame, on: str | MatchPredicate) -> DataFrame:
@@ -232,28 +235,30 @@ def solve_flow(edges: DataFrame, algo: str = "blocking", split: str | None = "ke
 def flow_network(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, grouping: bool = True) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Groups of R, groups of S and the edges between them; without grouping every row is a group of one."""
     p = as_predicate(on)
-    r_cols, s_cols = attrs(p)
+    (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
     if grouping:
-        gr, gs = group_side(r, r_cols, r_id), group_side(s, s_cols, s_id)
+        gr, gs = group_side(r, r_cols, r_id, r_strict), group_side(s, s_cols, s_id, s_strict)
     else:
-        gr = present(r, r_cols).select(*r_cols, id_column(r_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
-        gs = present(s, s_cols).select(*s_cols, id_column(s_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
+        gr = present(r, r_strict).select(*r_cols, id_column(r_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
+        gs = present(s, s_strict).select(*s_cols, id_column(s_id).alias("__gid"), F.lit(1).cast("long").alias("__size"))
     return gr, gs, reduced_edges(gr, gs, p)
 
 
 def expand_flow(flow: DataFrame, gr: DataFrame, gs: DataFrame, r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids) -> DataFrame:
     """(rid, sid): as many pairs from two groups as flow between them. Each edge has its own run of either group's rows."""
-    r_cols, s_cols = attrs(p)
+    (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
     f = flow.filter("flow > 0").select("u", "v", "flow")
     f = f.withColumn("off_u", F.sum("flow").over(Window.partitionBy("u").orderBy("v")) - F.col("flow"))
     f = f.withColumn("off_v", F.sum("flow").over(Window.partitionBy("v").orderBy("u")) - F.col("flow"))
     slots = f.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), "flow"))).select("u", "v", (F.col("off_u") + F.col("k")).alias("nu"), (F.col("off_v") + F.col("k")).alias("nv"))
 
-    def ranked(df: DataFrame, cols: list[str], groups: DataFrame, ids: Ids, gid: str, rank: str, name: str) -> DataFrame:
-        rows = present(df, cols).select(*cols, id_column(ids).alias(name)).join(groups.select(*cols, F.col("__gid").alias(gid)), cols)
+    def ranked(df: DataFrame, cols: list[str], strict: list[str], groups: DataFrame, ids: Ids, gid: str, rank: str, name: str) -> DataFrame:
+        a = present(df, strict).select(*(F.col(c).alias(f"__a{i}") for i, c in enumerate(cols)), id_column(ids).alias(name))
+        b = groups.select(*(F.col(c).alias(f"__b{i}") for i, c in enumerate(cols)), F.col("__gid").alias(gid))
+        rows = a.join(b, [F.col(f"__a{i}").eqNullSafe(F.col(f"__b{i}")) for i in range(len(cols))]) if cols else a.crossJoin(b)  # without columns, one group
         return rows.select(gid, name, F.row_number().over(Window.partitionBy(gid).orderBy(name)).cast("long").alias(rank))
 
-    rr, ss = ranked(r, r_cols, gr, r_id, "u", "nu", "rid"), ranked(s, s_cols, gs, s_id, "v", "nv", "sid")
+    rr, ss = ranked(r, r_cols, r_strict, gr, r_id, "u", "nu", "rid"), ranked(s, s_cols, s_strict, gs, s_id, "v", "nv", "sid")
     return slots.join(rr, ["u", "nu"]).join(ss, ["v", "nv"]).select("rid", "sid")
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans.inputs import Ids, id_column, prepare_side, present
-from ..plans.predicate import MatchPredicate, as_predicate, attrs
+from ..plans.predicate import MatchPredicate, as_predicate, attrs, strict_attrs
 
 #: Spark's join strategies by our names.
 STRATEGIES = {"nested_loops": "shuffle_replicate_nl", "sort_merge": "merge", "hash": "shuffle_hash", "broadcast": "broadcast"}
@@ -27,9 +27,9 @@ def theta_join(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
 def join_size(r: DataFrame, s: DataFrame, on: str | MatchPredicate) -> DataFrame:
     """(r_rows, s_rows, edges, selectivity) of the full join, from counts of equal rows, without building it."""
     p = as_predicate(on)
-    r_cols, s_cols = attrs(p)
-    gr = present(r, r_cols).groupBy(*r_cols).agg(F.count("*").alias("n_r")).alias("r")
-    gs = present(s, s_cols).groupBy(*s_cols).agg(F.count("*").alias("n_s")).alias("s")
+    (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
+    gr = present(r, r_strict).groupBy(*r_cols).agg(F.count("*").alias("n_r")).alias("r")
+    gs = present(s, s_strict).groupBy(*s_cols).agg(F.count("*").alias("n_s")).alias("s")
     edges = gr.join(gs, p.column()).agg(F.coalesce(F.sum(F.col("n_r") * F.col("n_s")), F.lit(0)).alias("edges"))
     sizes = r.agg(F.count("*").alias("r_rows")).crossJoin(s.agg(F.count("*").alias("s_rows"))).crossJoin(edges)  # one row each
     return sizes.select("r_rows", "s_rows", "edges", (F.col("edges") / (F.col("r_rows") * F.col("s_rows"))).alias("selectivity"))

@@ -12,7 +12,7 @@ from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..plans.inputs import Ids, key_names, stored, tag_sides
-from ..plans.predicate import Conjunct, MatchPredicate, as_predicate, attrs, pick_roles
+from ..plans.predicate import Conjunct, MatchPredicate, as_predicate, attrs, pick_roles, strict_attrs
 
 
 def rank_pair(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, salts: int = 1, form: str = "slots") -> DataFrame:
@@ -344,7 +344,8 @@ def weighted_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: I
     p = as_predicate(on)
     if p.residual or not 1 <= len(p.orders) <= 2:
         raise ValueError("weighted_sweep takes one or two inequalities")
-    gr, gs = stored(group_side(r, attrs(p)[0], r_id)), stored(group_side(s, attrs(p)[1], s_id))
+    (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
+    gr, gs = stored(group_side(r, r_cols, r_id, r_strict)), stored(group_side(s, s_cols, s_id, s_strict))
     keys, ids = key_names(p), ["__gid", "__size"]
     t = tag_sides(gr, gs, p, ids, ids, p.orders)
     if len(p.orders) == 1:

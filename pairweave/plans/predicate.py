@@ -125,6 +125,12 @@ def attrs(p: MatchPredicate) -> tuple[list[str], list[str]]:
     return list(dict.fromkeys(r)), list(dict.fromkeys(s))
 
 
+def strict_attrs(p: MatchPredicate) -> tuple[list[str], list[str]]:
+    """Columns of R and of S in which a null can never match: those of comparisons other than ``<=>``."""
+    strict = [c for c in p.conjuncts if c.op != "<=>"]
+    return list(dict.fromkeys(c.left for c in strict)), list(dict.fromkeys(c.right for c in strict))
+
+
 def pick_roles(p: MatchPredicate, distinct: dict[str, int] | None = None) -> tuple[list[Conjunct], list[Conjunct]]:
     """(sweep and in-group inequality, further ones). The sweep takes the column with the most values, if counts are given."""
     orders = p.orders

@@ -97,6 +97,20 @@ def test_long_chains_are_one_component(spark):
         assert verify(m, r, s, on) == n - 1
 
 
+def test_nulls_match_where_the_predicate_lets_them(spark):
+    row = "id int, k string, a int"
+    r = spark.createDataFrame([(1, None, 1), (2, None, 2), (3, "x", 1), (4, "x", None), (5, None, 9)], row)
+    s = spark.createDataFrame([(11, None, 3), (12, None, 3), (13, "x", 2), (14, "y", 5), (15, None, None)], row)
+    for on, size, edges in (("r.k <=> s.k", 4, 11), ("r.k <=> s.k AND r.a < s.a", 3, 5), ("(CASE r.k WHEN 'x' THEN r.a < s.a ELSE s.k IS NULL END)", 4, 13)):
+        assert best(spark, r, s, on) == size and fulljoin.join_size(r, s, on).first()["edges"] == edges == fulljoin.theta_join(r, s, on, "id", "id").count()
+        assert flow.flow_size(r, s, on, "id", "id").first()[0] == size
+        forms = [flow.flow_match(r, s, on, "id", "id"), flow.flow_match(r, s, on, "id", "id", split="components", grouping=False)]
+        if "a < s.a" in on and "CASE" not in on:
+            forms.append(merge.merge_match(r, s, on, "id", "id", compress=True))
+        for m in forms:
+            assert verify(m, r, s, on) == size
+
+
 def test_greedy_forms_are_maximal(spark):
     on = "r.k = s.k AND r.a < s.a AND r.b < s.b AND r.c <= s.c"
     r, s = tables(spark, 20, 18, 8)
