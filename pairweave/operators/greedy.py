@@ -22,27 +22,35 @@ _OPS: dict[str, Callable] = {
 
 
 def scan_block(r: pd.DataFrame, s: pd.DataFrame, p: MatchPredicate, test: Callable | None) -> list[tuple]:
-    """Pairs (rid, sid) from two blocks: each R row takes the first free S row that fits. ``test`` gives a mask of an S frame."""
+    """Pairs (rid, sid) from two blocks: each R row takes the first free S row that fits. ``test`` gives a mask of an S frame.
+
+    Free S rows are tried in stretches of growing length, so that an R row that fits early does not read the whole block.
+    """
     out = []
-    free = np.ones(len(s), bool)
+    free, rest, taken = np.ones(len(s), bool), np.arange(len(s)), 0
     cols = {c.right: s[c.right].to_numpy() for c in p.conjuncts}
     ids = s["id"].tolist()
     for row in r.to_dict("records"):
-        ok = free.copy()
-        for c in p.conjuncts:
-            value = row[c.left]
-            if value is None or value is pd.NaT or (c.op != "<=>" and value != value and not isinstance(value, float)):
-                ok[:] = False
+        values = [row[c.left] for c in p.conjuncts]
+        if any(v is None or v is pd.NaT or (c.op != "<=>" and v != v and not isinstance(v, float)) for c, v in zip(p.conjuncts, values, strict=True)):
+            continue
+        start, step = 0, 256
+        while start < len(rest):
+            at = rest[start : start + step]
+            at = at[free[at]]
+            for c, value in zip(p.conjuncts, values, strict=True):
+                at = at[np.asarray(_OPS[c.op](value, cols[c.right][at]), bool)]
+            if test is not None and len(at):
+                at = at[np.asarray(test(row, s.iloc[at]), bool)]
+            if len(at):
+                free[at[0]] = False
+                out.append((row["id"], ids[at[0]]))
+                taken += 1
                 break
-            ok &= np.asarray(_OPS[c.op](value, cols[c.right]), bool)
-        if test is not None and ok.any():
-            at = np.flatnonzero(ok)
-            ok[at] = np.asarray(test(row, s.iloc[at]), bool)
-        hit = np.flatnonzero(ok)
-        if len(hit):
-            free[hit[0]] = False
-            out.append((row["id"], ids[hit[0]]))
-            if not free.any():
+            start, step = start + step, step * 4
+        if 2 * taken >= len(rest):
+            rest, taken = rest[free[rest]], 0
+            if not len(rest):
                 break
     return out
 

@@ -330,7 +330,7 @@ def greedy_rotation_checks(spark: SparkSession, d: str) -> DataFrame:
 
 @query(_CLEAN)
 def greedy_ten_inequalities_checks(spark: SparkSession, d: str) -> DataFrame:
-    r, s, on, a, b = workloads.ten_inequalities(spark, d, 0.3, 300)
+    r, s, on, a, b = workloads.ten_inequalities(spark, d, 0.3)
     w = (stored(r), stored(s), on, a, b)
     return _checks(greedy.greedy_match(*w, strategy="rotation", blocks=3), w)
 

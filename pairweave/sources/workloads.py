@@ -89,13 +89,13 @@ def parts(spark: SparkSession, sf_dir: str, width: int = 1, price: bool = False,
     return p, li, on, "p_partkey", "lid"
 
 
-def ten_inequalities(spark: SparkSession, sf_dir: str, shift: float = 0.0, rows: int = 1000) -> Workload:
-    """Ten inequalities on lines of either status; ``shift`` raises the S side and so the selectivity. The experiment takes ``rows`` of each."""
+def ten_inequalities(spark: SparkSession, sf_dir: str, shift: float = 0.0) -> Workload:
+    """Ten inequalities on all lines of either status; ``shift`` raises the S side and so the selectivity."""
     cols = ["l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_extendedprice", "l_discount", "l_tax"]
     t = lineitem_with_id(spark, sf_dir).withColumn("day", F.datediff("l_shipdate", F.lit("1992-01-01"))).withColumn("unit", F.col("l_extendedprice") / F.col("l_quantity"))
-    r = t.filter("l_linestatus = 'O'").orderBy("lid").limit(rows).select("lid", *[F.col(c).cast("double").alias(c) for c in [*cols, "day", "unit"]])
+    r = t.filter("l_linestatus = 'O'").select("lid", *[F.col(c).cast("double").alias(c) for c in [*cols, "day", "unit"]])
     span = {"l_orderkey": 60_000, "l_partkey": 20_000, "l_suppkey": 1000, "l_linenumber": 7, "l_quantity": 50, "l_extendedprice": 100_000, "l_discount": 0.1, "l_tax": 0.08, "day": 2600, "unit": 2000}
-    s = t.filter("l_linestatus = 'F'").orderBy("lid").limit(rows).select("lid", *[(F.col(c).cast("double") + shift * span[c]).alias(c) for c in span])
+    s = t.filter("l_linestatus = 'F'").select("lid", *[(F.col(c).cast("double") + shift * span[c]).alias(c) for c in span])
     return r, s, " AND ".join(f"r.{c} < s.{c}" for c in span), "lid", "lid"
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 from pairweave.operators import exact, flow, fulljoin, greedy, merge, quality
 from pairweave.operators.match import compare, match_join, match_report
 from pairweave.plans.inputs import stored, with_row_id
-from pairweave.sources import catalog, datagen
+from pairweave.sources import catalog, datagen, workloads
 
 OPS = {"=": lambda a, b: a == b, "<": lambda a, b: a < b, ">": lambda a, b: a > b, "<=": lambda a, b: a <= b, ">=": lambda a, b: a >= b}
 
@@ -127,6 +127,24 @@ def test_greedy_forms_are_maximal(spark):
         greedy.greedy_match(r, s, on, "id", "id", strategy="sequential", max_scan_pairs=10)
 
 
+def test_ten_inequalities_take_all_lines(spark):
+    d = "/root/testdata/sf0.001"
+    r, s, on, a, b = workloads.ten_inequalities(spark, d, 0.3)
+    lines = catalog.load(spark, d, "lineitem")
+    assert (r.count(), s.count()) == tuple(lines.filter(f"l_linestatus = '{x}'").count() for x in "OF")
+    x, y = stored(r.orderBy("lid").limit(700)), stored(s.orderBy("lid").limit(900))
+    names = [c for c in r.columns if c != "lid"]
+    left, right = x.orderBy("lid").collect(), y.orderBy("lid").collect()
+    free, want = dict.fromkeys(range(len(right))), []
+    for row in left:
+        hit = next((k for k in free if all(row[c] < right[k][c] for c in names)), None)
+        if hit is not None:
+            del free[hit]
+            want.append((row["lid"], right[hit]["lid"]))
+    got = greedy.greedy_match(x, y, on, a, b, strategy="sequential").collect()
+    assert sorted(map(tuple, got)) == sorted(want) and len(want) > 300
+
+
 def test_empty_sides_and_unsupported_shapes(spark):
     r, s = tables(spark, 3, 0, 1)
     for method in ("merge", "flow", "greedy", "exact", "two_thirds"):
