@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections import deque
 from collections.abc import Iterable, Sequence
+from itertools import count
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -121,17 +122,17 @@ def has_augmenting_path(edges: DataFrame, m: DataFrame) -> bool:
     return not augmenting_paths(edges, m).isEmpty()
 
 
-def augment_rounds(edges: DataFrame, start: DataFrame | None = None, max_hops: int | None = None, max_rounds: int = 1000, eps: float = 0.0) -> DataFrame:
+def augment_rounds(edges: DataFrame, start: DataFrame | None = None, max_hops: int | None = None, max_rounds: int | None = None, eps: float = 0.0) -> DataFrame:
     """(rid, sid): a matching grown by disjoint shortest augmenting paths, round by round, all as joins.
 
     A round searches in layers from the free R rows; each R row of a layer keeps one way back. Paths are then traced
     from the free S rows at the first layer that has some, each row letting one path through, and flipped. Without
     ``max_hops`` it ends at a maximum matching; with 3 no path of three edges is left, so it has at least two thirds of it.
-    ``eps`` stops once a round adds less than that share.
+    ``eps`` stops once a round adds less than that share. Every round adds a pair at least; ``max_rounds`` bounds them, with an error beyond.
     """
     edges = stored(edges.distinct())
     m = stored(start if start is not None else _rounds(edges, False))
-    for _ in range(max_rounds):
+    for _ in count() if max_rounds is None else range(max_rounds):
         free_r = edges.select("rid").distinct().join(m.select("rid"), "rid", "left_anti")
         free_s = edges.select("sid").distinct().join(m.select("sid"), "sid", "left_anti")
         layers = [stored(free_r.select("rid", F.lit(None).cast(edges.schema["rid"].dataType).alias("prior"), F.lit(None).cast(edges.schema["sid"].dataType).alias("by")))]
@@ -167,7 +168,7 @@ def augment_rounds(edges: DataFrame, start: DataFrame | None = None, max_hops: i
         m = stored(kept.unionByName(new))
         if eps and gained < eps * max(1, size):
             return m
-    return m
+    raise RuntimeError("augmenting paths are left after the last round")
 
 
 def join_then_two_thirds(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, eps: float = 0.0) -> DataFrame:

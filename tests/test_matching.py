@@ -111,6 +111,15 @@ def test_nulls_match_where_the_predicate_lets_them(spark):
             assert verify(m, r, s, on) == size
 
 
+def test_augmenting_never_stops_early_in_silence(spark):
+    pairs = [(k, j) for k in range(6) for j in (k, k + 1) if j < 6]
+    edges = spark.createDataFrame(pairs, "rid int, sid int")
+    start = spark.createDataFrame([(k, k + 1) for k in range(5)], "rid int, sid int")
+    with pytest.raises(RuntimeError, match="augmenting"):
+        exact.augment_rounds(edges, start, max_rounds=1)
+    assert exact.augment_rounds(edges, start).count() == 6
+
+
 def test_greedy_forms_are_maximal(spark):
     on = "r.k = s.k AND r.a < s.a AND r.b < s.b AND r.c <= s.c"
     r, s = tables(spark, 20, 18, 8)
