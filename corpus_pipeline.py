@@ -7,7 +7,7 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pairweave.llm import mixing, packing, personal, quality, simhash
@@ -17,26 +17,32 @@ from pairweave.llm.queries import vocabulary
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
+def row_key() -> Column:
+    """A row's own key: of its id and text, so that rows without an id or with a shared one are told apart."""
+    return F.xxhash64("doc_id", "text")
+
+
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose quality score reaches 0.5; a document in doubt stays if it is more likely good than bad.
 
     The classifier is fitted on the labelled documents of the input.
     """
-    table = quality.features(docs)
-    model = quality.fit(table, load(spark, sf_dir, "labels"))
-    bad = quality.scores(table, model, threshold=0.5).filter("predicted = 0").select(F.col("id").alias("doc_id")).distinct()
-    return docs.join(bad, "doc_id", "left_anti").select(*docs.columns)
+    table = quality.features(docs.select(F.struct("doc_id", row_key().alias("row")).alias("id"), "text"), "id")
+    model = quality.fit(table.select("id.doc_id", "x").withColumnRenamed("doc_id", "id"), load(spark, sf_dir, "labels"))
+    scores = quality.scores(table.select(F.col("id.row").alias("id"), "x"), model, threshold=0.5)
+    bad = scores.filter("predicted = 0").select(F.col("id").alias("__row")).distinct()
+    return docs.withColumn("__row", row_key()).join(bad, "__row", "left_anti").select(*docs.columns)
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, that of the smallest id, of each group of near copies: five-word shingles, similarity 0.8 or more.
 
-    An id stands for one document, so of repeated rows one stays; documents without an id stay.
+    A document without an id stays only if none of its group has one. Of rows with the same id and text one stays.
     """
-    groups = simhash.near_copies(docs, width=5, similarity=0.8)
-    spare = groups.filter("id != component_id").select(F.col("id").alias("doc_id")).distinct()
-    named = docs.filter("doc_id IS NOT NULL").join(spare, "doc_id", "left_anti").dropDuplicates(["doc_id"]).select(*docs.columns)
-    return named.unionByName(docs.filter("doc_id IS NULL"))
+    named = docs.select(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", row_key().alias("row")).alias("id"), "text")
+    groups = simhash.near_copies(named, width=5, similarity=0.8, id_col="id")
+    spare = groups.filter("id != component_id").select(F.col("id.row").alias("__row")).distinct()
+    return docs.withColumn("__row", row_key()).join(spare, "__row", "left_anti").dropDuplicates(["__row"]).select(*docs.columns)
 
 
 def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -46,8 +52,8 @@ def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them; those that it leaves out go. Documents without an id go by their text."""
-    keyed = docs.withColumn("__key", F.coalesce(F.col("doc_id"), F.xxhash64("text")))
+    """Documents as often as the mix takes them; those that it leaves out go. Each goes by its id and text."""
+    keyed = docs.withColumn("__key", row_key())
     taken = mixing.mix(keyed.withColumn("__size", word_count("text")), "__size", share=1.5, cap=2.0, weights=(5, 2, 1), id_col="__key")
     taken = taken.filter("copies > 0").groupBy(F.col("doc_id").alias("__key")).agg(F.max("copies").alias("copies"))
     return keyed.join(taken, "__key").withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*docs.columns)

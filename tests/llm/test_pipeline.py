@@ -48,6 +48,22 @@ def test_stages(spark, tmp_path):
         assert empty.count() == 0, name
 
 
+def test_rows_without_an_id_or_with_a_shared_one(spark, tmp_path):
+    texts, docs = corpus(spark)
+    labels = spark.createDataFrame([(k, int(k < 60), 0) for k in range(90)], "doc_id long, quality int, toxic int")
+    labels.write.parquet(str(tmp_path / "labels.parquet"))
+    more = [(None, texts[60], "en", "s0", 9), (None, texts[4], "en", "s0", 9), (500, texts[6], "en", "s0", 9), (501, texts[7] + " and more", "en", "s0", 9)]
+    new = [texts[8][::-1], texts[9][::-1], texts[10][::-1]]
+    more += [(None, new[0], "en", "s0", 9), (None, new[0], "en", "s1", 9), (501, new[1], "en", "s0", 9), (501, new[2], "en", "s0", 9)]
+    docs = docs.filter("doc_id < 90").unionByName(spark.createDataFrame(more, SCHEMA))
+    kept = [(x["doc_id"], x["text"]) for x in cp.keep_good(spark, docs, str(tmp_path)).collect()]
+    assert (None, texts[60]) not in kept and (60, texts[60]) not in kept and (None, texts[4]) in kept
+    single = [(x["doc_id"], x["text"]) for x in cp.drop_copies(spark, docs, "").collect()]
+    assert (None, texts[4]) not in single and (4, texts[4]) in single and (500, texts[6]) not in single
+    assert single.count((None, new[0])) == single.count((501, new[1])) == single.count((501, new[2])) == 1
+    assert not [x for x in single if x[0] == 501 and x[1].endswith("and more")]
+
+
 def test_whole_run(spark):
     out = cp.run(spark, "/root/testdata/sf0.001")
     assert {"doc_id", "start", "length", "sequence_id", "offset"} <= set(out.columns) and out.count() > 0
