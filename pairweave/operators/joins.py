@@ -7,6 +7,8 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.inputs import micros
+
 
 def range_join(points: DataFrame, ranges: DataFrame, at: str, low: str, high: str, width: float) -> DataFrame:
     """Points with the ranges [low, high] that hold them: both are dealt into bins of ``width``, an equi-join, then a check.
@@ -22,12 +24,13 @@ def interval_join(r: DataFrame, s: DataFrame, keys: Sequence[str], r_ts: str, s_
     """Rows of one key with 0 < s - r <= ``seconds``: equi-join on time buckets of that length and the one after, then a check."""
     a = r.select(*(F.col(k) for k in keys), *(F.col(c).alias(f"r_{c}") for c in r.columns if c not in keys))
     b = s.select(*(F.col(k) for k in keys), *(F.col(c).alias(f"s_{c}") for c in s.columns if c not in keys))
-    unix = lambda c: F.unix_micros(F.col(c).cast("timestamp")) / 1_000_000
-    bucket = lambda c: F.floor(unix(c) / seconds)
-    a = a.withColumn("__b", F.explode(F.array(bucket(f"r_{r_ts}"), bucket(f"r_{r_ts}") + 1)))
-    b = b.withColumn("__b", bucket(f"s_{s_ts}"))
-    gap = unix(f"s_{s_ts}") - unix(f"r_{r_ts}")
-    return a.join(b, [*keys, "__b"]).filter((gap > 0) & (gap <= seconds)).drop("__b")
+    length = seconds * 1_000_000
+    at_r, at_s = micros(F.col(f"r_{r_ts}"), r.schema[r_ts].dataType), micros(F.col(f"s_{s_ts}"), s.schema[s_ts].dataType)
+    first = F.floor(at_r / length)
+    a = a.withColumn("__b", F.explode(F.array(first, first + 1)))
+    b = b.withColumn("__b", F.floor(at_s / length))
+    gap = at_s - at_r
+    return a.join(b, [*keys, "__b"]).filter((gap > 0) & (gap <= length)).drop("__b")
 
 
 def asof_pairs(r: DataFrame, s: DataFrame, keys: Sequence[str], r_ts: str, s_ts: str, r_id: str, s_id: str, direction: str = "later") -> DataFrame:

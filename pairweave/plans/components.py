@@ -8,6 +8,10 @@ from pyspark.sql import functions as F
 from .inputs import stored
 
 
+#: Edges that a task writes in a round; fewer tasks where few edges are left.
+EDGES = 50_000
+
+
 def _toward_least(edges: DataFrame) -> DataFrame:
     """Link every neighbour above a node to the least node around it."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -35,7 +39,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     if not before[0]:
         return e.select(F.col("v").alias("node"), F.col("u").alias("root"))
     for _ in range(max_rounds):
-        e = stored(_among_lower(_toward_least(e)))
+        e = stored(_among_lower(_toward_least(e)).coalesce(before[0] // EDGES + 1))
         now = size(e)
         if now == before:
             break

@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import re
 import tempfile
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -14,11 +15,21 @@ from .predicate import Conjunct, MatchPredicate
 Ids = str | Sequence[str]
 
 
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that ``spark.checkpoint.dir`` names for all machines. Where it is unset, a local session gets a private one; a cluster gets an error."""
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if folder:
+        return folder
+    if not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return tempfile.mkdtemp(prefix="checkpoints-")
+
+
 def stored(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the shared checkpoint folder of the session and cut its lineage; a private folder only where none is set."""
+    """Write ``df`` to the shared checkpoint folder of the session and cut its lineage."""
     spark = df.sparkSession
     if spark.sparkContext.getCheckpointDir() is None:
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-"))
+        spark.sparkContext.setCheckpointDir(shared_folder(spark))
     return df.checkpoint(eager=True)
 
 
@@ -28,21 +39,26 @@ def id_column(ids: Ids) -> Column:
     return F.col(names[0]) if len(names) == 1 else F.struct(*names)
 
 
-def with_row_id(df: DataFrame, order: Sequence[str], name: str = "row_id", buckets: int = 64) -> DataFrame:
-    """Numbers rows through in the order of some columns, without a window over all rows.
+def with_row_id(df: DataFrame, order: Sequence[str | Column], name: str = "row_id", buckets: int = 64) -> DataFrame:
+    """Numbers rows through from 1 in the order of some columns of any kind, without a window over all rows.
 
-    The first column's quantiles cut the rows into ranges; ranges are numbered within, and shifted by the counts before them.
+    A sample cuts the rows into ``buckets`` ranges, each is sorted and numbered where it lies, and shifted by the counts before it.
     """
-    lead = F.col(order[0]).cast("double")
-    cuts = df.agg(F.percentile_approx(lead, [k / buckets for k in range(1, buckets)], 10_000).alias("q")).first()["q"] or []
-    at = F.lit(0)
-    for c in sorted(set(cuts)):
-        at = at + F.when(lead > c, 1).otherwise(0)
-    ranged = df.withColumn("__at", at)
-    first = ranged.groupBy("__at").count()
-    shift = first.select("__at", (F.sum("count").over(Window.orderBy("__at")) - F.col("count")).alias("__shift"))  # one row a range
-    own = F.row_number().over(Window.partitionBy("__at").orderBy(*order))
-    return ranged.withColumn("__own", own).join(F.broadcast(shift), "__at").withColumn(name, F.col("__own") + F.col("__shift")).drop("__at", "__own", "__shift")
+    by = [F.col(c) if isinstance(c, str) else c for c in order]
+    ranged = stored(df.repartitionByRange(buckets, *by).sortWithinPartitions(*by).withColumn("__at", F.monotonically_increasing_id()))
+    ranged = ranged.withColumn("__range", F.shiftright("__at", 33))  # Spark puts the partition above 33 bits
+    sizes = ranged.groupBy("__range").count()
+    shift = sizes.select("__range", (F.sum("count").over(Window.orderBy("__range")) - F.col("count")).alias("__shift"))  # one row a range
+    place = F.col("__at").bitwiseAND(F.lit((1 << 33) - 1)) + F.col("__shift") + 1
+    return ranged.join(F.broadcast(shift), "__range").withColumn(name, place).drop("__at", "__range", "__shift")
+
+
+def micros(column: Column, kind: T.DataType) -> Column:
+    """Microseconds since 1970 of a time. Times without a zone are counted as they read, whatever zone the session has."""
+    if not isinstance(kind, T.TimestampNTZType):
+        return F.unix_micros(column)
+    seconds = F.unix_date(column.cast("date")).cast("long") * 86_400 + F.hour(column) * 3600 + F.minute(column) * 60
+    return seconds * 1_000_000 + (F.extract(F.lit("SECOND"), column) * 1_000_000).cast("long")
 
 
 def order_value(column: Column, kind: T.DataType) -> Column | None:
@@ -55,12 +71,19 @@ def order_value(column: Column, kind: T.DataType) -> Column | None:
     if isinstance(kind, (T.FloatType, T.DoubleType)):
         return F.nanvl(column.cast("double"), F.lit(float("inf")))
     if isinstance(kind, (T.TimestampType, T.TimestampNTZType)):
-        return F.unix_micros(column.cast("timestamp"))
+        return micros(column, kind)
     if isinstance(kind, T.DateType):
         return F.unix_date(column).cast("long")
     return None
 
 
+def _family(kind: T.DataType) -> str:
+    """Kinds of one family compare by ``order_value``; others compare as Spark casts them."""
+    if isinstance(kind, (T.ByteType, T.ShortType, T.IntegerType, T.LongType, T.FloatType, T.DoubleType)):
+        return "number"
+    return kind.typeName()
+
+
 def present(df: DataFrame, cols: Sequence[str]) -> DataFrame:
     """Rows without a null in some columns; NaN is a value."""
     for c in dict.fromkeys(cols):
@@ -78,9 +101,9 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
     """Both sides in one table: kp, k0 …, v0 … (numbers, larger is better for S), x0 … , side (0 for R), rid, sid.
 
     For ``>`` and ``>=`` the value is turned round, so that what follows only sees ``<`` and ``<=``. Columns that are no
-    numbers are replaced by their rank among both sides' values. ``kp`` is a hash of the keys to deal rows out by: dealt by
-    the keys themselves, a union of sides that come dealt by them already would not be dealt again, and Spark may have
-    merged the two sides' partitions in different ways.
+    numbers, or of another family on the other side, are replaced by their rank among both sides' values. ``kp`` is a
+    hash of the keys to deal rows out by: dealt by the keys themselves, a union of sides that come dealt by them already
+    would not be dealt again, and Spark may have merged the two sides' partitions in different ways.
     """
     keys = p.keys
     safe = {c.left for c in keys if c.op == "<=>"}
@@ -96,8 +119,7 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
         for i, c in enumerate([*orders, *extra]):
             other = (s if side == 0 else r).schema[c.right if side == 0 else c.left].dataType
             mine = order_value(F.col(getattr(c, name)), kinds[getattr(c, name)])
-            theirs = order_value(F.lit(None), other)
-            if mine is None or theirs is None:
+            if mine is None or _family(other) != _family(kinds[getattr(c, name)]):
                 ranked.append(i)
                 mine = F.col(getattr(c, name))
             elif isinstance(other, (T.FloatType, T.DoubleType)):
@@ -112,7 +134,8 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
     for i in sorted(set(sides[0][1]) | set(sides[1][1])):
         falling = [*orders, *extra][i].op[0] == ">"
         by = F.col(f"v{i}").desc() if falling else F.col(f"v{i}").asc()
-        both = both.withColumn(f"v{i}", F.dense_rank().over(Window.partitionBy(*key_names(p)).orderBy(by)).cast("long"))
+        ranks = with_row_id(both.select(f"v{i}").distinct(), [by], "__rank")  # among the values of all keys, so that no key is ranked in one task
+        both = both.join(ranks, f"v{i}").withColumn(f"v{i}", F.col("__rank")).drop("__rank")
     return both
 
 

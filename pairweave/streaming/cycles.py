@@ -10,13 +10,14 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.merge import merge_match
+from ..plans.inputs import micros
 from ..plans.predicate import MatchPredicate
 
 
 def event_stream(spark: SparkSession, path: str, schema, ts: str = "ts", lateness: str = "1 hour") -> DataFrame:
-    """A file stream with a watermark; times without a zone are taken as the session's, which watermarks need."""
+    """A file stream with a watermark, which needs times with a zone: those without one are taken as UTC, whatever zone the session has."""
     raw = spark.readStream.schema(schema).parquet(path)
-    return raw.withColumn(ts, F.col(ts).cast("timestamp")).withWatermark(ts, lateness)
+    return raw.withColumn(ts, F.timestamp_micros(micros(F.col(ts), raw.schema[ts].dataType))).withWatermark(ts, lateness)
 
 
 def cycle_match(stream: DataFrame, is_r: str, is_s: str, on: str | MatchPredicate, r_id: str, s_id: str, folder: str, trigger: dict | None = None):
@@ -81,7 +82,7 @@ def online_greedy(stream: DataFrame, key: str, ts: str, id_col: str, side: str,
 
 def windowed_match(df: DataFrame, is_r: str, is_s: str, on: str, r_id: str, s_id: str, ts: str, length: str, slide: str | None = None) -> DataFrame:
     """(rid, sid): a match within each tumbling or sliding window; the window is one more equality, and rows are used once a window."""
-    w = df.withColumn("__w", F.window(F.col(ts).cast("timestamp"), length, slide) if slide else F.window(F.col(ts).cast("timestamp"), length)).withColumn("__w", F.col("__w.start"))
+    w = df.withColumn("__w", F.window(F.col(ts), length, slide) if slide else F.window(F.col(ts), length)).withColumn("__w", F.col("__w.start"))
     return merge_match(w.filter(is_r), w.filter(is_s), f"r.__w = s.__w AND {on}", r_id, s_id)
 
 
