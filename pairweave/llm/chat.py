@@ -14,10 +14,13 @@ import re
 from collections.abc import Callable, Iterator, Mapping
 from dataclasses import dataclass, field
 
-import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
+
+from .common import lean_batches
 
 END_TURN, TURN = "</turn>", "### "
 _CONTROL = re.compile(r"\\|###|</turn>")
@@ -450,39 +453,42 @@ def format_conversations(rows: DataFrame, template: str = TURNS, conv_col: str =
 
     Turns come in order of their number, then role and text; null numbers first; null roles and texts are empty; rows
     with a null id make up one conversation. Rows are sorted by Spark and read as a stream, so that a task holds one
-    conversation at a time, which is one row of the result. Repeated turns stay; an empty table gives an empty result.
+    conversation at a time, which is one row of the result, however long its texts are. Repeated turns stay; ids pass
+    through unchanged; other columns are not read, whatever their names; an empty table gives an empty result.
     """
+    lean_batches(rows.sparkSession)
     cols = {"conv_id": conv_col, "turn": turn_col, "role": role_col, "text": text_col}
     kept = rows.select(*(F.col(c).alias(n) for n, c in cols.items())).select("conv_id", "turn", F.coalesce("role", F.lit("")).alias("role"), F.coalesce("text", F.lit("")).alias("text"))
     ordered = kept.repartition("conv_id").sortWithinPartitions("conv_id", "turn", "role", "text")
+    kind = rows.schema[conv_col].dataType
+    form = to_arrow_schema(T.StructType([T.StructField("conv_id", kind), T.StructField("formatted", T.StringType()), T.StructField("spans", T.ArrayType(T.ArrayType(T.IntegerType())))]))
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         render = compile_template(template)
-        key, turns, none = None, [], object()
-        key = none
+        turns: list[dict] = []
+        key: list = []  # the id of the turns held, if there are any
+
+        def frame(done: list[tuple]) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*done, strict=True), form.types, strict=True)], schema=form)
 
         def finished() -> tuple:
             text, spans = render(messages=turns)
-            return None if pd.isna(key) else int(key), text, [[a, b] for a, b in spans]
+            return key[0], text, [list(s) for s in spans]
 
-        for pdf in batches:
+        for batch in batches:
             done = []
-            for c, role, text in zip(pdf["conv_id"].tolist(), pdf["role"].tolist(), pdf["text"].tolist(), strict=True):
-                if key is none or not (c == key or (pd.isna(c) and pd.isna(key))):
-                    if key is not none:
+            for c, role, text in zip(*(batch.column(n).to_pylist() for n in ("conv_id", "role", "text")), strict=True):
+                if key != [c]:
+                    if key:
                         done.append(finished())
-                    key, turns = c, []
+                    key, turns = [c], []
                 turns.append({"role": role, "text": text})
             if done:
-                yield _frame(done)
-        if key is not none:
-            yield _frame([finished()])
-
-    return ordered.mapInPandas(run, "conv_id long, formatted string, spans array<array<int>>")
-
+                yield frame(done)
+        if key:
+            yield frame([finished()])
 
-def _frame(done: list[tuple]) -> pd.DataFrame:
-    return pd.DataFrame({"conv_id": pd.array([d[0] for d in done], dtype="Int64"), "formatted": [d[1] for d in done], "spans": [d[2] for d in done]})
+    return ordered.mapInArrow(run, T.StructType([T.StructField("conv_id", kind), *T.StructType.fromDDL("formatted string, spans array<array<int>>").fields]))
 
 
 def digest(formatted: DataFrame) -> DataFrame:
@@ -496,11 +502,13 @@ def digest(formatted: DataFrame) -> DataFrame:
         trained = "".join(unescape(text[a:b]) for a, b in spans)
         return len(turns), sha.hexdigest(), len(trained), hashlib.sha256(trained.encode("utf-8", "surrogatepass")).hexdigest(), len(text)
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        names = ["n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"]
-        for pdf in batches:
-            got = pd.DataFrame([one(t, s) for t, s in zip(pdf["formatted"], pdf["spans"], strict=True)], columns=names)
-            got.insert(0, "conv_id", pd.array(pdf["conv_id"], dtype="Int64") if len(pdf) else np.zeros(0, np.int64))
-            yield got
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            got = [one(t, s) for t, s in zip(batch.column("formatted").to_pylist(), batch.column("spans").to_pylist(), strict=True)]
+            cols = zip(*got, strict=True) if got else [()] * 5
+            kinds = (pa.int64(), pa.string(), pa.int64(), pa.string(), pa.int64())
+            yield pa.RecordBatch.from_arrays([batch.column("conv_id"), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))], names=names)
 
-    return formatted.mapInPandas(run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
+    names = ["conv_id", "n_turns", "turns_sha256", "loss_chars", "loss_sha256", "formatted_chars"]
+    kind = formatted.schema["conv_id"].dataType.simpleString()
+    return formatted.mapInArrow(run, f"conv_id {kind}, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")

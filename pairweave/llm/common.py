@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import re
 from collections.abc import Iterator
 
 import numpy as np
@@ -11,6 +11,13 @@ import pyarrow.compute
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..plans.inputs import shared_folder, stored
+
+__all__ = ["ALIKE", "WORD", "forest", "lean_batches", "load", "narrow", "salt", "shared_folder", "stored", "text_slices", "word_count", "written_out"]
+
+#: Rows alike that one task writes out.
+ALIKE = 100_000
+
 #: Words are separated by these ASCII characters alone (Java regular expression of a word).
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -20,23 +27,22 @@ def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the shared checkpoint folder and cut its lineage.
-
-    The folder comes from ``spark.checkpoint.dir``; a private one is set only where the session has none (tests).
-    """
-    spark = df.sparkSession
-    if spark.sparkContext.getCheckpointDir() is None:
-        folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="checkpoints-")
-        spark.sparkContext.setCheckpointDir(folder)
-    return df.checkpoint(eager=True)
-
-
 def word_count(text) -> F.Column:
     """Number of words of a text column; null counts as none."""
     return F.coalesce(F.regexp_count(text, F.lit(WORD)), F.lit(0)).cast("long")
 
 
+def lean_batches(spark: SparkSession, most: int = 2_000_000) -> None:
+    """From now on Arrow batches of the session hold about ``most`` bytes at most, so that a worker holds a few megabytes of a partition.
+
+    Batches of many long texts are what a worker's memory goes to otherwise. A smaller limit that is set already stays.
+    """
+    name, units = "spark.sql.execution.arrow.maxBytesPerBatch", {"": 1, "k": 1 << 10, "m": 1 << 20, "g": 1 << 30, "t": 1 << 40}
+    size = re.fullmatch(r"(-?\d+)([kmgt]?)i?b?", spark.conf.get(name).strip().lower())
+    if not size or not 0 < int(size[1]) * units[size[2]] <= most:
+        spark.conf.set(name, str(most))
+
+
 def text_slices(batches: Iterator[pa.RecordBatch], chars: int = 1_000_000) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
     """Arrow batches whose last column is text, cut to about ``chars`` characters, with the texts; null texts are empty.
 
@@ -53,6 +59,24 @@ def text_slices(batches: Iterator[pa.RecordBatch], chars: int = 1_000_000) -> It
             at = end
 
 
+def written_out(units: DataFrame, most: int, n: str = "n", at: str = "at") -> DataFrame:
+    """``units`` with ``at`` from 0 up to ``n`` - 1: one row for each of the ``n`` rows alike that a unit stands for.
+
+    ``most`` is the largest ``n``; where a unit is larger than a task should write, its rows are dealt over the tasks first.
+    """
+    step, begin = F.lit(ALIKE).cast("long"), f"{at}_from"
+    parts = units.withColumn(begin, F.explode(F.sequence(F.lit(0).cast("long"), F.col(n) - 1, step)))
+    if most > ALIKE:
+        parts = parts.repartition(n, begin, F.monotonically_increasing_id())
+    return parts.withColumn(at, F.explode(F.sequence(F.col(begin), F.least(F.col(n), F.col(begin) + step) - 1))).drop(begin)
+
+
+def narrow(df: DataFrame, few: int = 100_000) -> DataFrame:
+    """``df``, written out, as the side of a join that wide rows stream past: sent to all tasks up to ``few`` rows, else dealt out and hashed, so that the wide rows are not sorted."""
+    df = stored(df)
+    return df.hint("broadcast" if df.count() <= few else "shuffle_hash")
+
+
 def salt(n: int, *cols) -> F.Column:
     """A repeatable bucket number below ``n``."""
     return F.pmod(F.xxhash64(*cols), F.lit(int(n)))

@@ -2,33 +2,40 @@
 
 from __future__ import annotations
 
-from collections.abc import Sequence
+from collections.abc import Callable, Sequence
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import stored
+from ..plans.inputs import with_row_id
+from .common import stored, written_out
 
 _EDGE = 1e-9
 
 
-def shares(sizes: Sequence[float], weights: Sequence[float], total: float, cap: float) -> list[float]:
-    """Split ``total`` by weight; nobody gets over ``cap`` times their size, and the excess is shared again by weight."""
-    target, free, left = [0.0] * len(sizes), list(range(len(sizes))), float(total)
-    while free:
-        whole = sum(weights[k] for k in free)
-        over = [k for k in free if left * weights[k] / whole > cap * sizes[k]]
-        if not over:
-            for k in free:
-                target[k] = left * weights[k] / whole
+def targets(sources: DataFrame, share: float, cap: float, weights: Sequence[float]) -> DataFrame:
+    """``sources`` (source, words, …) with its ``target``: ``share`` times all words by weight, none over ``cap`` times its own words.
+
+    Weights go round the sources in order of code points, null last. The level, words for each unit of weight, is
+    raised until the sources that it would fill over their cap are those that it leaves out; a round is one aggregate.
+    """
+    cycle = F.array(*(F.lit(float(w)) for w in weights))
+    ranked = with_row_id(sources, [F.col("source").asc_nulls_last()], "turn", buckets=8)
+    t = stored(ranked.withColumn("weight", F.element_at(cycle, (F.pmod(F.col("turn") - 1, F.lit(len(weights))) + 1).cast("int"))).withColumn("most", cap * F.col("words")))
+    top = t.agg(F.coalesce(F.sum("words"), F.lit(0)).alias("words"), F.coalesce(F.sum("weight"), F.lit(0.0)).alias("weight")).first()
+    total = left = share * top["words"]
+    weight, full = top["weight"], 0
+    while weight > 0:
+        over = left * F.col("weight") / weight > F.col("most")
+        now = t.agg(F.count_if(over).alias("n"), F.coalesce(F.sum(F.when(over, F.col("most"))), F.lit(0.0)).alias("held"), F.coalesce(F.sum(F.when(~over, F.col("weight"))), F.lit(0.0)).alias("weight")).first()
+        if now["n"] == full:
             break
-        for k in over:
-            target[k] = float(cap * sizes[k])
-        left -= sum(target[k] for k in over)
-        free = [k for k in free if k not in set(over)]
-    return target
+        full, left, weight = now["n"], total - now["held"], now["weight"]
+    fair = left * F.col("weight") / weight if weight > 0 else F.col("most")
+    return t.withColumn("target", F.least(fair, "most")).drop("turn", "weight", "most")
 
 
 def draws(keys: np.ndarray) -> np.ndarray:
@@ -39,27 +46,38 @@ def draws(keys: np.ndarray) -> np.ndarray:
     return ((x ^ (x >> np.uint64(31))) >> np.uint64(11)).astype(np.float64) / float(1 << 53)
 
 
+def _move(a: float, x: float, b: float, y: float, luck: float) -> float:
+    """Words that go to a row of size ``a`` and fraction ``x`` from another of ``b`` and ``y``, or from it (below zero).
+
+    One of the two is then taken fully or not at all. Either direction's chance is such that both keep their expected fraction.
+    """
+    up, down = min(a * (1 - x), b * y), min(a * x, b * (1 - y))
+    return up if luck * (up + down) < down else -down
+
+
+def _open(fraction: float) -> bool:
+    return _EDGE < fraction < 1 - _EDGE
+
+
 def pivot(size: np.ndarray, part: np.ndarray, luck: np.ndarray) -> np.ndarray:
     """Fractions after pairing one undecided row with the next, until at most one is left between 0 and 1.
 
-    Words move from one row of a pair to the other until one of the two is taken fully or not at all. Either direction's
-    chance is such that each row keeps its expected fraction, and the pair keeps its expected words exactly.
+    The pair keeps its expected words exactly.
     """
     out, size, luck = part.tolist(), size.tolist(), luck.tolist()
     held = -1
     for k, y in enumerate(out):
-        if not _EDGE < y < 1 - _EDGE:
+        if not _open(y):
             out[k] = float(round(y))
             continue
         if held < 0:
             held = k
             continue
         a, b, x = size[held], size[k], out[held]
-        up, down = min(a * (1 - x), b * y), min(a * x, b * (1 - y))  # words to the held row, words from it
-        move = up if luck[k] * (up + down) < down else -down
+        move = _move(a, x, b, y, luck[k])
         still = -1
         for j, f in ((held, x + move / a), (k, y - move / b)):
-            if _EDGE < f < 1 - _EDGE:
+            if _open(f):
                 out[j], still = f, j
             else:
                 out[j] = float(round(f))
@@ -67,75 +85,93 @@ def pivot(size: np.ndarray, part: np.ndarray, luck: np.ndarray) -> np.ndarray:
     return np.array(out)
 
 
-def settle(size: np.ndarray, part: np.ndarray, luck: np.ndarray) -> np.ndarray:
-    """``pivot``, then one draw for the row that is left, whose words too many or too few other rows make up for.
+def last_pairs(size: np.ndarray, part: np.ndarray, luck: np.ndarray, base: np.ndarray) -> np.ndarray:
+    """Zeros and ones: the last rows of a source, whose words come within a few small rows of the expected ones.
 
-    From the largest row down, a row changes sides where that brings the sum nearer to the expected words.
+    Rows marked ``base`` share one fraction. Every other row, then each of them from the largest down, is paired with all
+    base rows below it as one: they win or lose words in proportion to their sizes, so that they still share a fraction
+    and each keeps its expected one. What no pair decides meets by ``pivot``; the last row is drawn.
     """
-    out = pivot(size, part, luck)
-    for k in np.flatnonzero((out > 0) & (out < 1)):
-        out[k] = float(luck[k] < out[k])
-    off = float((size * out).sum() - (size * part).sum())
-    for k in np.argsort(-size, kind="stable").tolist():
-        if size[k] and (off > 0) == (out[k] == 1.0) and abs(abs(off) - size[k]) < abs(off):
-            off += size[k] * (1 - 2 * out[k])
-            out[k] = 1.0 - out[k]
+    out = part.astype(float)
+    order = np.argsort(-size, kind="stable")
+    group = order[base[order]]
+    below = float(size[group].sum())
+    y = float(part[group[0]]) if len(group) else 0.0
+    rest = []
+    for k in [*order[~base[order]].tolist(), *group.tolist()]:
+        a, x = float(size[k]), float(out[k])
+        if base[k]:
+            below, x = below - a, y
+        if _open(x) and _open(y) and below > 0.5:
+            move = _move(a, x, below, y, float(luck[k]))
+            x, y = x + move / a, y - move / below
+        out[k] = x if _open(x) else float(round(x))
+        if _open(x):
+            rest.append(k)
+    if rest:
+        out[rest] = pivot(size[rest], out[rest], luck[rest])
+        for k in rest:
+            if _open(out[k]):
+                out[k] = float(luck[k] < out[k])
     return out
 
 
-def _round_groups(df: DataFrame, keys: list[str], how=pivot) -> DataFrame:
-    """Round the fractions within each group of ``keys``, in a repeatable order."""
+def _round_groups(df: DataFrame, keys: list[str], how: Callable[..., np.ndarray], *more: str) -> DataFrame:
+    """Round the fractions within each group of ``keys``, in a repeatable order; ``how`` also gets the marks in the columns ``more``."""
+    arrow = to_arrow_schema(df.schema)
 
-    def run(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.sort_values(["luck", "size"], kind="stable")
-        pdf["part"] = how(pdf["size"].to_numpy(float), pdf["part"].to_numpy(float), draws(pdf["luck"].to_numpy()))
-        return pdf
+    def run(table: pa.Table) -> pa.Table:
+        column = lambda name: table.column(name).to_numpy()
+        order = np.lexsort((column("size"), column("luck")))
+        table = table.take(order)
+        part = how(column("size").astype(float), column("part"), draws(column("luck")), *(column(c).astype(bool) for c in more))
+        return table.set_column(table.schema.get_field_index("part"), "part", pa.array(part, pa.float64())).cast(arrow)
 
-    return df.groupBy(*keys).applyInPandas(run, df.schema)
+    return df.groupBy(*keys).applyInArrow(run, df.schema)
 
 
 def mix(docs: DataFrame, size: str, share: float, cap: float, weights: Sequence[float], id_col: str = "doc_id", source_col: str = "source", seed: int = 7, leaf: int = 4096, fan_in: int = 64) -> DataFrame:
-    """(id, size, source_size, target, taken, copies) for every row of ``docs``.
+    """(doc_id, size, source_size, target, taken, copies) for every row of ``docs``.
 
     ``size`` is a column of word counts. Sources in order of code points, null last, have the weights in turn; they share
     ``share`` times all words, none over ``cap`` times its own. A row's expected copies are its source's target over its
     size; the whole part is taken, the fractions are rounded by ``pivot``. Leaves of about ``leaf`` rows of one source
     are rounded first, then what is left over, one row a leaf, meets in a tree of ``fan_in`` branches until one row a
-    source is left. It joins the first leaf, which ``settle`` decides, so that a source comes within a few words of its
-    target. No task sees more than a leaf or ``fan_in`` residuals. Rows without words are never taken; repeated rows
-    count each on their own; null ids and sources are values like others; an empty table gives an empty result. One row
-    a source reaches the driver.
+    source is left. It joins the first leaf, which ``last_pairs`` decides, so that a source comes within a few words of its
+    target; every row keeps its expected copies throughout.
+
+    Rows of one id, source and size are counted before they are dealt and rounded as one, so no task sees more than
+    about a leaf, or ``fan_in`` residuals, however often a row is repeated or the id is null. Rows without words are
+    never taken; null ids and sources are values like others; a null size counts as none; ties and repeated rows each
+    count on their own; other columns of ``docs`` are not read, whatever their names; an empty table gives an empty
+    result. Some sums of the sources reach the driver, however many there are.
     """
-    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.col(size).cast("long").alias("size"))
-    rows = stored(rows)
-    totals = rows.groupBy("source").agg(F.sum("size").alias("words"), F.count("*").alias("n")).collect()
-    # UTF-8 bytes sort as code points do
-    totals.sort(key=lambda r: (r["source"] is None, (r["source"] or "").encode("utf-8", "surrogatepass")))
-    words = [int(r["words"] or 0) for r in totals]
-    target = shares(words, [weights[k % len(weights)] for k in range(len(words))], share * sum(words), cap)
-    plan = pd.DataFrame({"source": [r["source"] for r in totals], "source_size": words, "target": target, "leaves": [-(-r["n"] // leaf) for r in totals]})
-    table = docs.sparkSession.createDataFrame(
-        [(s, int(w), float(t), int(n)) for s, w, t, n in plan.itertuples(index=False)], "source string, source_size long, target double, leaves long"
-    )
-    full = rows.join(F.broadcast(table), rows.source.eqNullSafe(table.source)).select("doc_id", "size", rows.source, "source_size", "target", "leaves")
-    rate = F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(0.0)
-    full = full.withColumn("rate", F.when(F.col("size") > 0, rate).otherwise(0.0)).withColumn("whole", F.floor(F.col("rate") + _EDGE))
-    full = full.withColumn("part", F.greatest(F.lit(0.0), F.col("rate") - F.col("whole"))).withColumn("luck", F.xxhash64("doc_id", "size", F.lit(seed)))
-    full = full.withColumn("leaf", F.pmod("luck", F.col("leaves")))
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.coalesce(F.col(size).cast("long"), F.lit(0).cast("long")).alias("size"))
+    units = stored(rows.groupBy("doc_id", "source", "size").agg(F.count("*").alias("n")))
+    sources = units.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("words"), F.count("*").alias("units"))
+    table = stored(targets(sources, share, cap, weights)).select(F.col("source").alias("of"), F.col("words").alias("source_size"), "target", F.ceil(F.col("units") / leaf).cast("long").alias("leaves"))
+    full = units.join(table, F.col("source").eqNullSafe(F.col("of"))).drop("of")
+    rate = F.when((F.col("size") > 0) & (F.col("source_size") > 0), F.col("target") / F.col("source_size")).otherwise(0.0)
+    full = full.withColumn("rate", rate).withColumn("whole", F.floor(F.col("rate") + _EDGE))
+    full = full.withColumn("all", F.greatest(F.lit(0.0), F.col("rate") - F.col("whole")) * F.col("n")).withColumn("extra", F.floor(F.col("all") + _EDGE))
+    full = full.withColumn("part", F.greatest(F.lit(0.0), F.col("all") - F.col("extra"))).withColumn("luck", F.xxhash64("doc_id", "source", "size", F.lit(seed)))
+    full = full.withColumn("leaf", F.pmod("luck", F.col("leaves"))).withColumn("base", (F.col("leaf") == 0) & (F.col("n") == 1)).drop("all", "rate")
+    full = stored(full)
+    top = full.agg(F.max("leaves").alias("leaves"), F.max("n").alias("n")).first()
+    most, alike = top["leaves"] or 0, top["n"] or 0
     between = F.col("part").between(_EDGE, 1 - _EDGE)
     out = full.filter(~between).withColumn("part", F.round("part"))
-    most = int(plan["leaves"].max()) if len(plan) else 0
     first = full.filter(between & (F.col("leaf") == 0))
     open_rows = full.filter(between & (F.col("leaf") > 0))
     while most > 1:
-        level = stored(_round_groups(open_rows, ["source", "leaf"]))
+        level = stored(_round_groups(open_rows, ["source", "leaf"], pivot))
         out = out.unionByName(level.filter("part = 0 or part = 1"))
         open_rows = level.filter("part > 0 and part < 1")
         if most == 2:
             break
         most = max(2, -(-most // fan_in))
         open_rows = open_rows.withColumn("leaf", F.pmod("leaf", F.lit(most - 1).cast("long")) + 1)
-    out = out.unionByName(_round_groups(first.unionByName(open_rows), ["source"], settle))
-    copies = (F.col("whole") + F.col("part")).cast("long")
-    return out.select("doc_id", "size", "source_size", "target", (copies * F.col("size")).alias("taken"), copies.alias("copies"))
-
+    out = out.unionByName(_round_groups(first.unionByName(open_rows), ["source"], last_pairs, "base"))
+    copies = F.col("whole") + (F.col("at") < F.col("extra") + F.col("part").cast("long")).cast("long")
+    done = written_out(out, alike).withColumn("copies", copies)
+    return done.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"), "copies")

@@ -8,12 +8,11 @@ from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import salt, stored, text_slices
+from .common import lean_batches, salt, stored, text_slices, written_out
 from .tokens import WordIds
 
 _IDS: dict[int, WordIds] = {}
@@ -78,7 +77,12 @@ def split_pieces(total: int, width: int) -> list[tuple[int, int]]:
 
 
 def pieces(docs: DataFrame, source: bytes, width: int, end_id: int, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
-    """(doc_id, start, length, ids_crc32, doc_tokens): every document's ids and end id, cut into pieces of at most ``width``."""
+    """(doc_id, start, length, ids_crc32, doc_tokens): every document's ids and end id, cut into pieces of at most ``width``.
+
+    Null and empty texts are the end id alone; texts of any length are read whole, repeated rows each on their own; ids may
+    be null; other columns are not read; an empty table gives no pieces.
+    """
+    lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(source)
     last = np.array([end_id], "<u4").tobytes()
 
@@ -102,10 +106,13 @@ def pack(cut: DataFrame, width: int) -> DataFrame:
 
     Only the histogram of lengths (``width`` numbers at most) reaches the driver; its packing patterns go back to the
     pieces by rank: pieces of one length are numbered through, within buckets first, so no task sees all of a common
-    length. Offsets run without gaps from 0 in every sequence.
+    length. Offsets run without gaps from 0 in every sequence. Pieces alike are counted before they are dealt, so that
+    repeated rows, or many without an id, crowd no task; each still has a place of its own. Ids may be null and of any
+    type; an empty table gives an empty result.
     """
-    cut = stored(cut)
-    counts = {r["length"]: r["n"] for r in cut.groupBy("length").agg(F.count("*").alias("n")).collect()}
+    units = stored(cut.groupBy(*cut.columns).agg(F.count("*").alias("n")))
+    tally = units.groupBy("length").agg(F.sum("n").alias("pieces"), F.max("n").alias("most")).collect()
+    counts, most = {r["length"]: r["pieces"] for r in tally}, max((r["most"] for r in tally), default=0)
     slots: dict[int, list[tuple[int, int, int]]] = {n: [] for n in counts}  # (first rank, first sequence, offset)
     ranks, sequence = Counter(), 0
     for pattern, n in pack_histogram(counts, width):
@@ -118,24 +125,26 @@ def pack(cut: DataFrame, width: int) -> DataFrame:
     lookup = {n: tuple(np.array(c, np.int64) for c in zip(*rows, strict=True)) for n, rows in slots.items()}
     shared = cut.sparkSession.sparkContext.broadcast(lookup)
     buckets = max(1, sum(counts.values()) // 200_000 + 1) * 8
-    keyed = cut.withColumn("bucket", salt(buckets, "doc_id", "start"))
-    sizes = keyed.groupBy("length", "bucket").agg(F.count("*").alias("n"))
-    first = sizes.select("length", "bucket", (F.sum("n").over(Window.partitionBy("length").orderBy("bucket")) - F.col("n")).alias("first"))
-    inner = Window.partitionBy("length", "bucket").orderBy("doc_id", "start", "ids_crc32")
-    ranked = keyed.withColumn("inner", F.row_number().over(inner) - 1).join(first, ["length", "bucket"]).withColumn("rank", F.col("first") + F.col("inner"))
-
-    def place(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            sequence_id, offset = np.zeros(len(pdf), np.int64), np.zeros(len(pdf), np.int64)
-            length, rank = pdf["length"].to_numpy(), pdf["rank"].to_numpy()
+    keyed = units.withColumn("bucket", salt(buckets, *cut.columns))
+    sizes = keyed.groupBy("length", "bucket").agg(F.sum("n").alias("in_bucket"))
+    first = sizes.select("length", "bucket", (F.sum("in_bucket").over(Window.partitionBy("length").orderBy("bucket")) - F.col("in_bucket")).alias("first"))
+    inner = Window.partitionBy("length", "bucket").orderBy("doc_id", "start", "ids_crc32", "doc_tokens").rowsBetween(Window.unboundedPreceding, -1)
+    ranked = keyed.withColumn("inner", F.coalesce(F.sum("n").over(inner), F.lit(0))).join(first, ["length", "bucket"])
+    ranked = ranked.select(*cut.columns, "n", (F.col("first") + F.col("inner")).alias("begin"))
+    kept = written_out(ranked, most).select(*cut.columns, (F.col("begin") + F.col("at")).alias("rank"))
+
+    def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sequence_id, offset = np.zeros(len(batch), np.int64), np.zeros(len(batch), np.int64)
+            length, rank = batch.column("length").to_numpy(), batch.column("rank").to_numpy()
             for n in np.unique(length):
                 rows = np.flatnonzero(length == n)
                 begin, seq, off = shared.value[int(n)]
                 at = np.searchsorted(begin, rank[rows], "right") - 1
                 sequence_id[rows] = seq[at] + rank[rows] - begin[at]
                 offset[rows] = off[at]
-            yield pdf.drop(columns="rank").assign(sequence_id=sequence_id, offset=offset)
+            names = [*batch.schema.names[:-1], "sequence_id", "offset"]
+            yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(sequence_id), pa.array(offset)], names=names)
 
-    kept = ranked.select(*cut.columns, "rank")
     schema = ", ".join(f"{c} {t}" for c, t in cut.dtypes) + ", sequence_id long, offset long"
-    return kept.mapInPandas(place, schema)
+    return kept.mapInArrow(place, schema)

@@ -12,7 +12,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_slices
+from .common import lean_batches, text_slices
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -355,14 +355,19 @@ def plausible(kind: str, said: str) -> bool:
 
 
 def reconcile(text: str, base: list[Span], more: list[Span]) -> list[Span]:
-    """Base spans, and those of the model that are plausible and overlap none of them; by kind, then start."""
-    out, taken = list(base), sorted((a, b) for _, a, b in base)
-    for kind, a, b in more:
+    """Base spans, and those of the model that are plausible and overlap none of them; by kind, then start.
+
+    Spans of the model do not overlap each other, so one pass over both suffices.
+    """
+    out, taken, at = list(base), sorted((a, b) for _, a, b in base), 0
+    reach = 0  # the end of the base spans that begin before the model's span
+    for kind, a, b in sorted(more, key=lambda s: s[1]):
         said = text[a:b]
         a, b = a + len(said) - len(said.lstrip()), b - (len(said) - len(said.rstrip()))
-        if a < b and plausible(kind, text[a:b]) and not any(a < z and b > s for s, z in taken):
+        while at < len(taken) and taken[at][0] <= a:
+            reach, at = max(reach, taken[at][1]), at + 1
+        if a < b and reach <= a and (at == len(taken) or taken[at][0] >= b) and plausible(kind, text[a:b]):
             out.append((kind, a, b))
-            taken.append((a, b))
     return sorted(out, key=lambda s: (KINDS.index(s[0]), s[1]))
 
 
@@ -376,19 +381,25 @@ def all_spans(texts: list[str], model: Tagger | None) -> tuple[list[list[Span]],
 def sample_texts(docs: DataFrame, rows: int = 1500, id_col: str = "doc_id", text_col: str = "text", width: int = 4000) -> list[str]:
     """At most ``rows`` texts to train on, the same for the same table; long ones give ``width`` characters of their middle.
 
-    A hash of the id picks about four times as many rows of the whole table; those with a digit or an @ count. So what
-    reaches the driver does not grow with the table, nor with its partitions.
+    Texts with a digit or an @ are counted, and a hash of id and text picks somewhat more of them than are wanted. So
+    what reaches the driver does not grow with the table, and rows without an id or rare texts of this kind are not missed.
     """
-    share = min(1.0, 4 * rows / max(1, docs.count()))
-    some = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    some = some.filter(F.pmod(F.xxhash64("id", F.lit("sample")), F.lit(1 << 40)) < int(share * (1 << 40))).filter(F.col("text").rlike("[0-9@]"))
+    some = docs.select(F.xxhash64(F.col(id_col), F.col(text_col), F.lit("sample")).alias("h"), F.col(text_col).alias("text"))
+    shows = F.col("text").rlike("[0-9@]")
+    share = min(1.0, 1.2 * (rows + 50) / max(1, some.filter(shows).count()))
+    some = some.filter(F.pmod("h", F.lit(1 << 40)) < int(share * (1 << 40))).filter(shows)
     mid = F.substring("text", F.greatest(F.lit(1), (F.length("text") / 2 - width / 2).cast("int")), F.lit(width))
-    cut = some.select(F.xxhash64("id").alias("h"), "id", F.when(F.length("text") > width, mid).otherwise(F.col("text")).alias("text"))
-    return [r["text"] for r in cut.orderBy("h", "id", "text").limit(rows).collect()]
+    cut = some.select("h", F.when(F.length("text") > width, mid).otherwise(F.col("text")).alias("text"))
+    return [r["text"] for r in cut.orderBy("h", "text").limit(rows).collect()]
 
 
 def find_personal(docs: DataFrame, model: Tagger | None, id_col: str = "doc_id", text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
-    """(doc_id, base, spans) for every row, spans as arrays of (kind, begin, end) in code points; null texts are empty."""
+    """(doc_id, base, spans) for every row, spans as arrays of (kind, begin, end) in code points; null texts are empty.
+
+    Whole texts of any length are read; ids pass through unchanged, null or repeated; repeated rows have the same spans
+    each; other columns are not read, whatever their names; an empty table gives an empty result.
+    """
+    lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
     kind = docs.schema[id_col].dataType.simpleString()
     span = "array<struct<kind:string,begin:long,end:long>>"
@@ -404,6 +415,7 @@ def find_personal(docs: DataFrame, model: Tagger | None, id_col: str = "doc_id",
 
 def redact(docs: DataFrame, model: Tagger | None, text_col: str = "text", batch_chars: int = 2_000_000) -> DataFrame:
     """``docs`` with each span of the text replaced by its kind in angle brackets; overlapping spans become one. Null texts stay null."""
+    lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def clean(text: str, spans: list[Span]) -> str:

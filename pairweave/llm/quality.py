@@ -4,16 +4,16 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterator, Sequence
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import stored, text_slices
+from .common import lean_batches, text_slices
 
 FEATURES = (
     "log characters", "log words", "word length", "spread of word lengths", "upper case", "digits", "exclamation marks", "bars",
@@ -125,58 +125,58 @@ def held_out(key) -> bool:
     return zlib.crc32(str(key).encode()) % 4 == 2
 
 
-def features(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, x): the statistics of each row's whole text; null counts as empty. Written once, since fit and scores both read it."""
+def learn(docs: DataFrame, labels: DataFrame, rows: int = 50_000, shrink: float = 0.1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Discriminant:
+    """Fit over the whole texts of the labelled rows of ``docs`` that are not held out; of more than about ``rows`` labels, a hash of the id picks that many.
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part, texts in text_slices(batches):
-            x = np.concatenate([statistics(t) for t in texts])
-            lists = pa.ListArray.from_arrays(np.arange(0, len(x) + 1, len(FEATURES), dtype=np.int32), pa.array(x))
-            yield pa.RecordBatch.from_arrays([part.column(0), lists], names=["id", "x"])
-
-    kind = docs.schema[id_col].dataType.simpleString()
-    return stored(docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, x array<double>"))
-
-
-def _matrix(column: pd.Series) -> np.ndarray:
-    return np.stack(column.to_numpy()) if len(column) else np.zeros((0, len(FEATURES)))
-
-
-def fit(table: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> Discriminant:
-    """Fit over all labelled rows of ``features`` that are not held out. Tasks return the moments of each class.
-
-    Labels other than 0 and 1 are ignored; a document with several labels counts with each.
+    Labels other than 0 and 1 are ignored; a document with several labels counts with each; rows without an id have
+    none. The picked labels, bounded by ``rows``, go to all tasks, so no text is dealt out; tasks return the moments of
+    each class, and no more than a few sums reach the driver. Without labels all texts score alike.
     """
     d = len(FEATURES)
+    lean_batches(docs.sparkSession)
+    known = labels.filter(F.col(label_col).isin(0, 1)).filter(F.pmod(F.crc32(F.col(id_col).cast("string")), F.lit(4)) != 2)
+    known = known.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("label"))
+    share = min(1.0, rows / max(1, known.count()))
+    known = known.filter(F.pmod(F.xxhash64("id", F.lit("labels")), F.lit(1 << 40)) < int(share * (1 << 40)))
+    picked = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).join(F.broadcast(known), "id").select("label", "text")
 
-    def gather(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        sums = {c: [0, np.zeros(d + d * d)] for c in (0, 1)}
-        for pdf in batches:
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        n, sums = np.zeros(2, np.int64), np.zeros((2, d + d * d))
+        for part, texts in text_slices(batches):
+            x, label = np.array([statistics(t) for t in texts]), part.column("label").to_numpy()
             for c in (0, 1):
-                x = _matrix(pdf.loc[pdf["label"] == c, "x"])
-                sums[c][0] += len(x)
-                sums[c][1] += np.concatenate([x.sum(0), (x.T @ x).ravel()])
-        yield pd.DataFrame({"label": [0, 1], "n": [sums[c][0] for c in (0, 1)], "v": [sums[c][1] for c in (0, 1)]})
+                mine = x[label == c]
+                n[c] += len(mine)
+                sums[c] += np.concatenate([mine.sum(0), (mine.T @ mine).ravel()])
+        yield pa.RecordBatch.from_arrays([pa.array([0, 1], pa.int32()), pa.array(n), pa.array(list(sums))], names=["label", "n", "v"])
 
-    known = labels.filter(F.col(label_col).isin(0, 1)).filter(F.pmod(F.crc32(F.col(id_col).cast("string")), F.lit(4)) != 2)
-    known = known.select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("label"))
-    parts = table.join(known, "id").select("label", "x").mapInPandas(gather, "label int, n long, v array<double>")
+    parts = picked.mapInArrow(gather, "label int, n long, v array<double>")
     # one number a class and entry: 2 * (d + d * d) rows, whatever the input
     added = parts.select("label", "n", F.posexplode("v").alias("k", "x")).groupBy("label", "k").agg(F.sum("n").alias("n"), F.sum("x").alias("x")).collect()
     held, size = {c: np.zeros(d + d * d) for c in (0, 1)}, {0: 0.0, 1: 0.0}
     for r in added:
         held[r["label"]][r["k"]] = r["x"]
         size[r["label"]] = float(r["n"])
-    return discriminant({c: (size[c], held[c][:d], held[c][d:].reshape(d, d)) for c in (0, 1)})
+    return discriminant({c: (size[c], held[c][:d], held[c][d:].reshape(d, d)) for c in (0, 1)}, shrink)
 
 
-def scores(table: DataFrame, model: Discriminant, threshold: float = 0.7) -> DataFrame:
-    """(id, score, predicted) for every row of ``features``."""
-    shared = table.sparkSession.sparkContext.broadcast(model)
+def rate(docs: DataFrame, model: Discriminant, keep: Sequence[str], score_col: str = "score", text_col: str = "text") -> DataFrame:
+    """The columns ``keep`` and the score of each row's whole text, in one pass; null counts as empty.
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in batches:
-            s = shared.value.score(_matrix(pdf["x"]))
-            yield pd.DataFrame({"id": pdf["id"], "score": s, "predicted": (s >= threshold).astype(np.int32)})
+    What is kept passes through unchanged, whatever its type: null and repeated ids, columns of any other name. Texts of
+    any length are read whole; an empty table gives an empty result.
+    """
+    lean_batches(docs.sparkSession)
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    others = [c for c in keep if c != text_col]
+    name = {c: f"c{k}" for k, c in enumerate([*others, text_col])}
+    shown = [name[c] for c in keep]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part, texts in text_slices(batches):
+            score = shared.value.score(np.array([statistics(t) for t in texts]))
+            yield pa.RecordBatch.from_arrays([*(part.column(c) for c in shown), pa.array(score)], names=[*shown, "score"])
 
-    return table.mapInPandas(run, f"id {table.schema['id'].dataType.simpleString()}, score double, predicted int")
+    rows = docs.select(*(F.col(c).alias(n) for c, n in name.items()))
+    schema = T.StructType([*(rows.schema[c] for c in shown), T.StructField("score", T.DoubleType())])
+    return rows.mapInArrow(run, schema).select(*(F.col(name[c]).alias(c) for c in keep), F.col("score").alias(score_col))

@@ -80,12 +80,11 @@ def op9_cosine_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .quality import features, fit, scores
+    from .quality import learn, rate
 
-    table = features(load(spark, sf_dir, "documents"))
-    found = scores(table, fit(table, load(spark, sf_dir, "labels")), threshold=0.7)
-    held = F.pmod(F.crc32(F.col("id").cast("string")), F.lit(4)) == 2
-    return found.select(F.col("id").alias("doc_id"), held.alias("held_out"), "score", "predicted")
+    docs = load(spark, sf_dir, "documents")
+    held = F.pmod(F.crc32(F.col("doc_id").cast("string")), F.lit(4)) == 2
+    return rate(docs, learn(docs, load(spark, sf_dir, "labels")), ["doc_id"]).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
 QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op4_simhash_near_dedup, op5_personal_data, op6_pack_sequences, op7_nearest_vectors, op8_token_counts, op9_cosine_near_dedup, op10_quality_scores)}

@@ -5,13 +5,12 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forest, stored, text_slices
+from .common import forest, lean_batches, narrow, stored, text_slices
 from .components import components
 from .tiles import ball, box, tile_links
 
@@ -72,6 +71,8 @@ def fingerprint(text: str | None, width: int, lanes: int = 1, distinct: bool = F
 def fingerprints(docs: DataFrame, width: int = 3, lanes: int = 1, id_col: str = "doc_id", text_col: str = "text", distinct: bool = False) -> DataFrame:
     """(id, w0 … , shingles) for each row; repeated rows stay."""
 
+    lean_batches(docs.sparkSession)
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part, texts in text_slices(batches):
             made = [fingerprint(t, width, lanes, distinct) for t in texts]
@@ -102,10 +103,10 @@ def _compare(lanes: int, screen: int, radius: int, slack: float, spare: Callable
     ``spare`` gives screen and radius for the least number of shingles in the meeting, in place of the fixed ones.
     """
 
-    def compare(h: pd.DataFrame, g: pd.DataFrame, same: bool) -> tuple[np.ndarray, np.ndarray]:
-        words = lambda p: [p[f"w{k}"].to_numpy().view(np.uint64) for k in range(lanes)]
-        x, y, a, b = words(h), words(g), h["id"].to_numpy(), g["id"].to_numpy()
-        n, m = h["shingles"].to_numpy(), g["shingles"].to_numpy()
+    def compare(h: pa.Table, g: pa.Table, same: bool) -> tuple[np.ndarray, np.ndarray]:
+        words = lambda p: [p.column(f"w{k}").to_numpy().view(np.uint64) for k in range(lanes)]
+        x, y, a, b = words(h), words(g), h.column("id").to_numpy(), g.column("id").to_numpy()
+        n, m = h.column("shingles").to_numpy(), g.column("shingles").to_numpy()
         u, v, held = np.zeros(0, np.int64), np.zeros(0, np.int64), []
         for i, j in close_pairs(x, y, *(spare(int(min(n.min(), m.min()))) if spare else (screen, radius))):
             keep = (i < j) if same else np.ones(len(i), bool)
@@ -122,21 +123,22 @@ def _compare(lanes: int, screen: int, radius: int, slack: float, spare: Callable
 
 def _blocks(n: int) -> int:
     """Parts of a fingerprint whose population counts make its cell: more parts skip more tile pairs, but make smaller tiles."""
-    return 1 if n < 30_000 else 2 if n < 3_000_000 else 4
+    return 1 if n < 30_000 else 2 if n < 3_000_000 else 4 if n < 300_000_000 else 8
 
 
-def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 3, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 3, id_col: str = "doc_id", text_col: str = "text", parts: int | None = None) -> DataFrame:
     """(id, fingerprint, component_id) for every row of ``docs``, by 64-bit fingerprints of ``width``-word shingles.
 
     Fingerprints that differ in at most ``radius`` bits link; component_id is the least id reachable, the row's own
     included. Equal fingerprints meet once, so groups of copies cost one comparison. A cell holds the population counts
-    of parts of the fingerprint; cells whose counts differ by over ``radius`` in total cannot link and never meet.
-    Null and empty texts have fingerprint zero and link like any other; an empty table gives an empty result; rows with
-    a null id take part, and their component has the least id that is not null.
+    of ``parts`` of the fingerprint (1, 2, 4 or 8; by default more for more fingerprints); cells whose counts differ by
+    over ``radius`` in total cannot link and never meet. Texts of any length are read whole; null and empty texts have fingerprint zero and link like any other; an empty table gives an empty result; rows with
+    a null id take part, and their component has the least id that is not null; repeated rows are copies like others;
+    other columns are not read, whatever their names.
     """
     f = stored(fingerprints(docs, width, 1, id_col, text_col).select("id", F.col("w0").alias("fp")))
     groups = stored(f.groupBy("fp").agg(F.min("id").alias("least")))
-    parts = _blocks(groups.count())
+    parts = parts or _blocks(groups.count())
     bits = 64 // parts
     pieces = [F.bit_count(F.shiftrightunsigned("fp", k * bits).bitwiseAND(F.lit((1 << bits) - 1 if bits < 64 else -1))) for k in range(parts)]
     rows = groups.select(F.col("fp").alias("id"), F.col("fp").alias("w0"), F.lit(0).cast("long").alias("shingles"), F.array(*pieces).alias("cell"))
@@ -191,17 +193,20 @@ def _exact_links(docs: DataFrame, linked: DataFrame, width: int, similarity: flo
 
     size = linked.groupBy("root").agg(F.count("*").alias("n"), F.sum("shingles").alias("all"))
     tiles = F.ceil(F.greatest(F.col("all") / _TILE_SHINGLES, F.least(F.col("n") / _TILE_ROWS, F.lit(16)))).cast("int")
-    want = linked.join(size.select("root", tiles.alias("tiles")), "root")
+    want = linked.join(size.select("root", tiles.alias("tiles")), "root").select("root", "id", "tiles", "row")
     # a row of the same id and text has the same set, so one of them is enough
-    texts = docs.join(want.select("root", "id", "tiles", "row"), "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
+    texts = docs.join(narrow(want), "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
     sets = texts.mapInArrow(run, "root long, id long, tiles int, set array<long>").withColumn("mine", F.pmod(F.xxhash64("id"), F.col("tiles").cast("long")).cast("int"))
     sets = sets.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).filter("tiles = 1 OR other != mine")
 
-    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
-        u, v = similar_sets(pdf["id"].to_numpy(), pdf["set"].tolist(), similarity)
-        return pd.DataFrame({"u": u, "v": v})
+    def meet(held: pa.Table) -> pa.Table:
+        lists = held.column("set").combine_chunks()
+        edges = lists.offsets.to_numpy()
+        sets = np.split(lists.values.to_numpy()[edges[0] : edges[-1]], edges[1:-1] - edges[0])
+        u, v = similar_sets(held.column("id").to_numpy(), sets, similarity)
+        return pa.table({"u": u, "v": v})
 
-    return sets.select("root", "id", "set", F.least("mine", "other").alias("a"), F.greatest("mine", "other").alias("b")).groupBy("root", "a", "b").applyInPandas(meet, "u long, v long")
+    return sets.select("root", "id", "set", F.least("mine", "other").alias("a"), F.greatest("mine", "other").alias("b")).groupBy("root", "a", "b").applyInArrow(meet, "u long, v long")
 
 
 def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes: int = 16, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -220,19 +225,19 @@ def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes:
         share = angle + 0.15 / max(least, 4)
         return tuple(int(bits * share + 4 * np.sqrt(bits * share * (1 - share))) for bits in (64, 64 * lanes))
 
-    words = [f"w{k}" for k in range(lanes)]
+    words, alike = [f"w{k}" for k in range(lanes)], ["a", "b"]
     named = docs.withColumn("row", F.xxhash64(id_col, text_col))
     keyed = named.select(F.struct(F.col(id_col).alias("id"), "row").alias("id"), F.col(text_col).alias("text"))
     f = fingerprints(keyed, width, lanes, "id", "text", distinct=True)
-    f = stored(f.select("id.id", "id.row", F.xxhash64(*words, "shingles").alias("group"), *words, "shingles"))
-    groups = f.groupBy(F.col("group").alias("id")).agg(F.min("id").alias("least"), F.min("row").alias("row"), *(F.first(w).alias(w) for w in [*words, "shingles"]))
-    groups = stored(groups)
+    # two hashes, 128 bits, name a fingerprint
+    f = stored(f.select("id.id", "id.row", F.xxhash64(*words, "shingles").alias("a"), F.xxhash64(F.lit(1), *words, "shingles").alias("b"), *words, "shingles"))
+    groups = f.groupBy(*alike).agg(F.min("id").alias("least"), F.min("row").alias("row"), *(F.min(w).alias(w) for w in [*words, "shingles"]))
+    groups = stored(groups.withColumn("group", F.monotonically_increasing_id()))
     at = F.floor(F.log(F.greatest(F.col("shingles"), F.lit(1))) / float(np.log(1 / similarity))).cast("int")
-    rows = groups.select("id", *words, "shingles", F.array(at).alias("cell"))
+    rows = groups.select(F.col("group").alias("id"), *words, "shingles", F.array(at).alias("cell"))
     near = components(tile_links(rows, [*words, "shingles"], box(1), _compare(lanes, 0, 0, 1 / similarity, spare)))
-    linked = stored(groups.join(near, groups.id == near.node).select("root", "id", "row", "shingles"))
+    linked = stored(groups.join(near, groups.group == near.node).select("root", F.col("group").alias("id"), "row", "shingles"))
     root = components(_exact_links(named.select("row", text_col), linked, width, similarity, text_col))
-    tops = stored(groups.join(root, groups.id == root.node, "left").select("id", "least", F.coalesce("root", "id").alias("root")))
+    tops = stored(groups.join(root, groups.group == root.node, "left").select(*alike, "least", F.coalesce("root", "group").alias("root")))
     best = tops.groupBy("root").agg(F.min("least").alias("component_id"))
-    found = tops.join(best, "root").select(F.col("id").alias("group"), "component_id")
-    return f.select("id", "group").join(found, "group").select("id", "component_id")
+    return f.select("id", *alike).join(tops.join(best, "root").select(*alike, "component_id"), alike).select("id", "component_id")

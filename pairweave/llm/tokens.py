@@ -12,7 +12,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_slices
+from .common import lean_batches, text_slices
 
 #: The pre-token pattern of byte-level vocabularies with `use_regex`.
 PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -22,7 +22,8 @@ _DOUBLE = re.compile(f"[{SPACE}][{SPACE}]")
 _CHUNK = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
 _SEPARATOR = re.compile("[\x1c-\x1f]")
 _NEVER = np.iinfo(np.int64).max
-_CACHE = 1_000_000  # entries of a word cache, about 130 MB; a full one starts anew
+_CACHE = 100_000_000  # bytes of a word cache, about; a full one starts anew
+_ENTRY = 200  # bytes of an entry, besides its characters and ids
 _TAIL = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"  # stops after a letter; an apostrophe may belong to it
 
 
@@ -151,6 +152,7 @@ class TokenCounter:
     def __init__(self, source: bytes) -> None:
         self.table = MergeTable(source)
         self.seen: dict[str, int] = {}
+        self.held = 0
         self.split = regex.compile(PATTERN)
         named = "|".join(re.escape(s) for s in sorted(self.table.special, key=len, reverse=True))
         self.special = re.compile(named) if named else None
@@ -169,6 +171,7 @@ class TokenCounter:
             total = np.concatenate([[0], np.cumsum(self._sizes(pieces))])
             ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)))
             seen.update(zip(todo, np.diff(total[np.concatenate([[0], ends])]).tolist(), strict=True))
+        self.held += sum(map(len, new)) + _ENTRY * (len(new) + len(todo))
         for c, pair in parts.items():
             if len(pair) > 1:
                 seen[c] = seen[pair[0]] + seen[pair[1]]
@@ -184,8 +187,9 @@ class TokenCounter:
         for t in texts:
             parts = [t or ""] if self.special is None or not self.special.search(t or "") else self.special.split(t)
             cut.append((len(parts) - 1, [c for p in parts if p for c in chunks(p)]))
-        if len(self.seen) > _CACHE:
+        if self.held > _CACHE:
             self.seen.clear()
+            self.held = 0
         new = {c for _, row in cut for c in row if c not in self.seen}
         if new:
             self.learn(list(new))
@@ -212,8 +216,11 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
 
     ``source`` is the vocabulary file of a byte-level tokenizer (bounded by the vocabulary, sent with the plan). Special
     strings inside texts are one token each, as the library has it by default. Texts are cut where pre-tokens always end,
-    chunks are counted once a worker, new ones by ``MergeTable.encode``.
+    chunks are counted once a worker, new ones by ``MergeTable.encode``. Texts of any length are read whole; repeated rows
+    count each on their own; ids pass through unchanged; other columns are not read, whatever their names; an empty
+    table gives an empty result.
     """
+    lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(source)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -239,6 +246,7 @@ class WordIds:
         self.library = Tokenizer.from_buffer(source)
         self.table = MergeTable(source)
         self.seen: dict[str, bytes] = {}
+        self.held = 0
 
     def _merge(self, words: list[str]) -> None:
         """Learn lower-case words of letters."""
@@ -266,12 +274,14 @@ class WordIds:
             self._merge(todo[a : a + block])
         for w, low, tail in pairs:
             seen[w] = seen[low] + seen[tail] if tail else seen[low]
+        self.held += sum(map(len, new)) * 3 + _ENTRY * (len(new) + len(todo))
 
     def ids(self, texts: list[str | None]) -> list[bytes]:
         # str.split() also cuts at the separators 1C to 1F, which are no white space to the library
         rows = [(t or "").split(" ") if _SEPARATOR.search(t or "") else (t or "").split() for t in texts]
-        if len(self.seen) > _CACHE:
+        if self.held > _CACHE:
             self.seen.clear()
+            self.held = 0
         new = {w for row in rows for w in row if w not in self.seen}
         if new:
             self.learn(list(new))

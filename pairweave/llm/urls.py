@@ -75,7 +75,8 @@ def judge_urls(pages: DataFrame, rules: Sequence[tuple[str, str]], order: int =
     blocked urls. A url without a rule has the mean, over its characters, of the log ratio of the two; it is allowed at
     or over a limit halfway between the point over which 95% of the allowed and that under which 95% of the blocked
     urls score, taken on the quarter of the ruled urls that the models have not seen. Without urls of both kinds the
-    limit is zero. Null and empty urls are scored by their end alone; repeated rows each give a row.
+    limit is zero. Null and empty urls are scored by their end alone, urls of any length as a whole; repeated rows each
+    give a row; null ids stay; other columns are not read, whatever their names; an empty table gives an empty result.
     """
     host, path = host_and_path(F.col(url_col))
     rows = pages.select(F.col(id_col).alias("page_id"), F.col(url_col).alias("url"), host.alias("host"), path.alias("path"))

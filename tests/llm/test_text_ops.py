@@ -188,39 +188,87 @@ def test_pack_histogram_places_everything():
         assert {n: sum(p.count(n) * k for p, k in packs) for n in h} == h
 
 
+def fair_targets(words, weights, share, cap):
+    """Targets by brute force: share out, cap, share the excess again."""
+    target, free, left = [0.0] * len(words), list(range(len(words))), share * sum(words)
+    while free:
+        whole = sum(weights[k] for k in free)
+        over = [k for k in free if left * weights[k] / whole > cap * words[k]]
+        for k in over or free:
+            target[k] = float(cap * words[k]) if over else left * weights[k] / whole
+        if not over:
+            break
+        left -= sum(target[k] for k in over)
+        free = [k for k in free if k not in over]
+    return target
+
+
 def test_mixing_meets_targets(spark):
     r = random.Random(9)
-    texts = [" ".join("w" for _ in range(r.randrange(0, 60))) for _ in range(900)] + [None, "", "w " * 4000]
+    texts = [" ".join("w" for _ in range(r.randrange(0, 60))) for _ in range(900)] + [None, "", "w " * 400]
     table = docs(spark, texts).withColumn("words", word_count("text"))
+    same = [table.filter("doc_id = 7")] * 5 + [table.filter("doc_id is null")] * 90
+    for x in same:
+        table = table.unionByName(x)
     got = mixing.mix(table, "words", 1.5, 2.0, (5, 2, 1), leaf=64, fan_in=4)
     rows = got.collect()
-    assert len(rows) == table.count()
-    by = {x["doc_id"]: x["source"] for x in table.collect()}
-    sums = {}
+    every = table.collect()
+    assert sorted((str(x["doc_id"]), x["size"]) for x in rows) == sorted((str(x["doc_id"]), x["words"]) for x in every)
+    sums, by = {}, {x["doc_id"]: x["source"] for x in every}
     for x in rows:
-        assert x["taken"] in (0, x["size"], 2 * x["size"])
+        assert x["taken"] == x["copies"] * x["size"] and x["taken"] in (0, x["size"], 2 * x["size"])
         s = sums.setdefault(by[x["doc_id"]], [x["source_size"], x["target"], 0, 0])
         s[2] += x["taken"]
         s[3] += x["size"]
-    assert all(size == words and abs(target - taken) <= 60 for size, target, taken, words in sums.values())
+    order = sorted(sums, key=lambda s: (s is None, s or ""))
+    want = fair_targets([sums[s][3] for s in order], [(5, 2, 1)[k % 3] for k in range(len(order))], 1.5, 2.0)
+    assert [sums[s][1] for s in order] == pytest.approx(want, rel=1e-12)
+    assert all(size == words and abs(target - taken) <= 40 for size, target, taken, words in sums.values())
     again = mixing.mix(table.repartition(7), "words", 1.5, 2.0, (5, 2, 1), leaf=64, fan_in=4)
     assert sorted(map(str, rows)) == sorted(map(str, again.collect()))
     assert mixing.mix(table.limit(0), "words", 1.5, 2.0, (5, 2, 1)).count() == 0
 
 
-def test_shares_and_pivot():
-    assert mixing.shares([10, 10, 100], [5, 2, 1], 60, 2.0) == [20.0, 20.0, 20.0]
-    assert mixing.shares([100, 100], [1, 3], 40, 2.0) == [10.0, 30.0]
-    assert mixing.shares([], [], 0, 2.0) == []
+def test_targets_of_many_sources(spark):
+    r = random.Random(21)
+    for words in ([10, 10, 100], [0, 5], [0, 0], [r.randrange(1, 1000) for _ in range(200)], [1, 1, 1, 1000]):
+        named = [f"s{k:03d}" for k in range(len(words) - 1)] + [None]
+        table = spark.createDataFrame(list(zip(named, words)), "source string, words long")
+        got = {x["source"]: x["target"] for x in mixing.targets(table.repartition(3), 1.5, 2.0, (5, 2, 1)).collect()}
+        want = fair_targets(words, [(5, 2, 1)[k % 3] for k in range(len(words))], 1.5, 2.0)
+        assert [got[s] for s in named] == pytest.approx(want, rel=1e-9)
+
+
+def test_many_rows_alike_are_dealt_out(spark):
+    from pairweave.llm import common
+
+    units = spark.createDataFrame([("a", common.ALIKE * 2 + 5), ("b", 1), ("c", 3)], "k string, n long")
+    out = common.written_out(units, common.ALIKE * 2 + 5)
+    got = {x["k"]: (x["count"], x["low"], x["high"], x["kinds"]) for x in out.groupBy("k").agg(F.count("*").alias("count"), F.min("at").alias("low"), F.max("at").alias("high"), F.count_distinct("at").alias("kinds")).collect()}
+    assert got == {k: (n, 0, n - 1, n) for k, n in (("a", common.ALIKE * 2 + 5), ("b", 1), ("c", 3))}
+
+
+def test_rounding_keeps_expected_fractions():
     r = np.random.default_rng(1)
-    mean = np.zeros(30)
     size, part = r.integers(1, 50, 30).astype(float), r.random(30)
+    mean = np.zeros(30)
     for _ in range(4000):
         out = mixing.pivot(size, part, r.random(30))
         assert ((out > 0) & (out < 1)).sum() <= 1
         assert (size * out).sum() == pytest.approx((size * part).sum())
         mean += out
     assert np.abs(mean / 4000 - part).max() < 0.04
+    size = np.concatenate([[400.0, 30.0], r.integers(1, 50, 60), [1.0, 2.0, 1.0]])
+    base = np.arange(65) >= 2
+    part = np.where(base, 0.3, [0.8, 0.1][:2] + [0.0] * 63)
+    mean, off = np.zeros(65), []
+    for _ in range(6000):
+        out = mixing.last_pairs(size, part, r.random(65), base)
+        assert set(out.tolist()) <= {0.0, 1.0}
+        off.append(abs((size * out).sum() - (size * part).sum()))
+        mean += out
+    assert np.abs(mean / 6000 - part).max() < 0.03 and np.mean(off) < 3
+    assert mixing.last_pairs(np.array([5.0]), np.array([0.5]), np.array([0.2]), np.array([True])).tolist() == [1.0]
 
 
 def test_chat_round_trip(spark):
@@ -339,14 +387,26 @@ def test_quality_learns_and_scores_all(spark):
     bad = [" ".join(r.choice(["BUY!!", "NOW!!", "$$$", "click|", "WIN!!"]) for _ in range(r.randrange(30, 120))) for _ in range(150)]
     table = docs(spark, ODD + good + bad)
     labels = spark.createDataFrame([(14 + k, int(k < 150), 0) for k in range(300)] + [(3, None, 0), (4, 7, 0)], "doc_id long, quality int, toxic int")
-    x = quality.features(table)
-    got = quality.scores(x, quality.fit(x, labels)).collect()
-    assert len(got) == table.count() and all(0 <= g["score"] <= 1 for g in got)
-    test = [(g["predicted"], int(g["id"] < 164)) for g in got if g["id"] is not None and 14 <= g["id"] < 314 and quality.held_out(g["id"])]
+    model = quality.learn(table, labels)
+    got = quality.rate(table, model, ["doc_id", "size", "text"], "score").collect()
+    assert len(got) == table.count() and all(0 <= g["score"] <= 1 and g["size"] in ("y", None) for g in got)
+    test = [(g["score"] >= 0.7, g["doc_id"] < 164) for g in got if g["doc_id"] is not None and 14 <= g["doc_id"] < 314 and quality.held_out(g["doc_id"])]
     assert sum(a == b for a, b in test) / len(test) > 0.95
-    nothing = quality.scores(x, quality.fit(x, labels.limit(0)))
-    assert nothing.count() == table.count()
-    assert quality.scores(quality.features(table.limit(0)), quality.fit(x, labels)).count() == 0
+    # the same by brute force: moments of all labelled texts that are not held out
+    texts = {x["doc_id"]: x["text"] for x in table.collect() if x["doc_id"] is not None}
+    moments = {}
+    for c in (0, 1):
+        x = np.array([quality.statistics(texts[14 + k]) for k in range(300) if int(k < 150) == c and not quality.held_out(14 + k)] )
+        moments[c] = (float(len(x)), x.sum(0), x.T @ x)
+    slow = quality.discriminant(moments)
+    twice = texts[313]  # the last row is there twice, and so counts twice
+    for g in got:
+        want = slow.score(quality.statistics(g["text"])[None])[0]
+        assert g["score"] == pytest.approx(want, abs=0.02), (g, twice)
+    few = quality.learn(table, labels, rows=80)
+    assert np.isfinite(few.means[0]).all() and few.means[0].tolist() != model.means[0].tolist()
+    assert quality.rate(table, quality.learn(table, labels.limit(0)), ["doc_id"]).count() == table.count()
+    assert quality.rate(table.limit(0), model, ["doc_id"]).count() == 0
 
 
 def test_discriminant_is_the_normal_log_ratio():
@@ -367,3 +427,112 @@ def test_discriminant_is_the_normal_log_ratio():
 
 def test_stored_tables_are_read_again(spark):
     assert stored(spark.range(5)).count() == 5
+
+
+BIG = [(1 << 53) + 1, None, (1 << 53) + 3, None, (1 << 62) + 1]
+
+
+def test_ids_of_any_size_beside_nulls(spark):
+    """Ids that no double can hold pass through every operator."""
+    said = ["a b c d", "x", "mail a.b@c.de now", "", "the river runs"]
+    table = spark.createDataFrame([(k, t, "s") for k, t in zip(BIG, said)], "doc_id long, text string, source string").coalesce(1)
+    ids = lambda df, name="doc_id": sorted((str(x[name]) for x in df.collect()))
+    want = sorted(map(str, BIG))
+    assert ids(mixing.mix(table.withColumn("n", word_count("text")), "n", 1.5, 2.0, (5, 2, 1))) == want
+    assert ids(packing.pack(packing.pieces(table, vocabulary("word_bpe_49k.json"), 64, 2), 64)) == want
+    assert ids(quality.rate(table, quality.discriminant({0: (0.0, 0, 0), 1: (0.0, 0, 0)}), ["doc_id"])) == want
+    assert ids(personal.find_personal(table, None)) == want
+    assert ids(personal.redact(table, None)) == want
+    assert ids(simhash.simhash_groups(table), "id") == want
+    assert ids(simhash.near_copies(table), "id") == want
+    assert ids(tokens.token_counts(table, vocabulary("byte_bpe_50k.json")), "id") == want
+    assert ids(urls.judge_urls(table.selectExpr("doc_id page_id", "text url"), (("net/", "block"),)), "page_id") == want
+    turns = table.select(F.col("doc_id").alias("conv_id"), F.lit(0).alias("turn"), F.lit("user").alias("role"), "text")
+    assert ids(chat.digest(chat.format_conversations(turns)), "conv_id") == sorted({str(k) for k in BIG})
+    named = table.select(F.col("doc_id").cast("string").alias("conv_id"), F.lit(0).alias("turn"), F.lit("user").alias("role"), "text")
+    assert ids(chat.digest(chat.format_conversations(named)), "conv_id") == sorted({str(k) for k in BIG})
+
+
+@pytest.mark.parametrize("parts", [1, 2, 4, 8])
+def test_simhash_layouts_by_brute_force(spark, parts):
+    r = np.random.default_rng(15)
+    base = r.integers(0, 1 << 62, 30)
+    w = [int(x) for x in base] + [int(x) ^ sum(1 << int(b) for b in r.choice(64, r.integers(1, 6), replace=False)) for x in base for _ in range(4)]
+    w = [x - (1 << 64) if x >= 1 << 63 else x for x in {y % (1 << 64) for y in w}]
+    bits = 64 // parts
+    cell = [F.bit_count(F.shiftrightunsigned("id", k * bits).bitwiseAND(F.lit((1 << bits) - 1 if bits < 64 else -1))) for k in range(parts)]
+    rows = spark.createDataFrame([(x, x, 0) for x in w], "id long, w0 long, shingles long").withColumn("cell", F.array(*cell))
+    from pairweave.llm.tiles import ball, tile_links
+
+    want = {tuple(sorted((a, b))) for a in w for b in w if a < b and ((a ^ b) % (1 << 64)).bit_count() <= 3}
+    links = tile_links(rows, ["w0", "shingles"], ball(parts, 3), simhash._compare(1, 3, 3, 0), 7, 11)
+    got = {x["node"]: x["root"] for x in components.components(links).collect()}
+    assert got == {x["node"]: x["root"] for x in components.components(spark.createDataFrame(sorted(want), "u long, v long")).collect()}
+
+
+def test_added_spans_on_held_out_variants():
+    """Personal data in forms that the patterns miss, on texts that the tagger has not seen: precision and recall of what it adds."""
+    r = random.Random(30)
+    names = ["ann.lee", "j.roe", "maria_k", "x.y", "sam7"]
+    fill = lambda: " ".join(r.choice(["the", "call", "on", "order", "no", "of", "and", "at", "room", "year"]) for _ in range(r.randrange(3, 12)))
+
+    def card(gap):
+        while not personal.luhn(c := "4" + "".join(r.choice("0123456789") for _ in range(15))):
+            pass
+        return gap.join(c[k : k + 4] for k in range(0, 16, 4))
+
+    def phone(gap, lead):
+        return f"{lead}({r.randrange(200, 999)}) {r.randrange(200, 999)}{gap}{r.randrange(1000, 9999)}"
+
+    plain = [lambda: f"{r.choice(names)}@mail{r.randrange(9)}.example.com", lambda: ".".join(str(r.randrange(256)) for _ in range(4)), lambda: card(" "), lambda: phone("-", f"+{r.randrange(1, 99)} ")]
+    train = [f"{fill()} {r.choice(plain)()} {fill()} {r.randrange(1900, 2030)} {fill()} {r.choice(plain)()} {fill()}" for _ in range(700)]
+    model = personal.train(train, steps=160)
+    hidden = [lambda: ("phone", phone("-", "")), lambda: ("phone", phone(".", "")), lambda: ("card", card("_")), lambda: ("card", card("."))]
+    noise = [lambda: str(r.randrange(1900, 2030)), lambda: f"{r.randrange(100)}.{r.randrange(100)}", lambda: f"{r.randrange(10)}-{r.randrange(10)}", lambda: f"v{r.randrange(9)}.{r.randrange(9)}.{r.randrange(9)}"]
+    added = right = whole = 0
+    for _ in range(400):
+        kind, said = r.choice(hidden)()
+        before = f"{fill()} {r.choice(noise)()} {fill()} "
+        text = f"{before}{said} {fill()} {r.choice(noise)()} {fill()}"
+        base, spans = (x[0] for x in personal.all_spans([text], model))
+        truth = (len(before), len(before) + len(said))
+        more = [s for s in spans if s not in base]
+        added += len(more)
+        right += sum(k == kind and a < truth[1] and b > truth[0] for k, a, b in more)
+        whole += any(k == kind and (a, b) == truth for k, a, b in spans)
+    print("added", added, "right", right, "whole", whole)
+    assert right >= 0.9 * added and right >= 0.5 * 400
+
+
+def test_reconcile_by_brute_force():
+    r = random.Random(31)
+    text = "".join(r.choice("0123456789. +") for _ in range(4000))
+    for _ in range(30):
+        cut = sorted(r.sample(range(4000), 200))
+        more = [("phone", a, b) for a, b in zip(cut[::2], cut[1::2])]
+        base = [("ip", a, a + r.randrange(1, 40)) for a in r.sample(range(3900), 30)]
+        slow = list(base)
+        for kind, a, b in more:
+            said = text[a:b]
+            a, b = a + len(said) - len(said.lstrip()), b - (len(said) - len(said.rstrip()))
+            if a < b and personal.plausible(kind, text[a:b]) and not any(a < z and b > s for _, s, z in base):
+                slow.append((kind, a, b))
+        assert personal.reconcile(text, base, more) == sorted(slow, key=lambda s: (personal.KINDS.index(s[0]), s[1]))
+
+
+def test_training_texts_are_found_where_they_are_rare(spark):
+    rows = [(None if k % 2 else k, "no such thing here" if k % 50 else f"mail me{k}@x.org") for k in range(5000)]
+    got = personal.sample_texts(spark.createDataFrame(rows, "doc_id long, text string"), rows=60)
+    assert len(got) == 60 and all("@" in t for t in got)
+    many = personal.sample_texts(spark.createDataFrame([(None, f"a{k % 40}@x.org {k}") for k in range(3000)], "doc_id long, text string"), rows=100)
+    assert len(many) == 100 == len(set(many))
+    assert personal.sample_texts(spark.createDataFrame([], "doc_id long, text string")) == []
+
+
+def test_packing_of_rows_alike(spark):
+    source = vocabulary("word_bpe_49k.json")
+    rows = [(None, "the same words in every row", "s")] * 300 + [(5, "the same words in every row", "s")] * 20
+    table = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    got = packing.pack(packing.pieces(table, source, 64, 2), 64).collect()
+    assert len(got) == 320 and len({(x["sequence_id"], x["offset"]) for x in got}) == 320
+    assert sum(x["doc_id"] is None for x in got) == 300
