@@ -5,44 +5,44 @@ Each stage takes what the one before kept and returns documents with the same co
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from pairweave.llm import mixing, packing, personal, quality, simhash
-from pairweave.llm.common import load, word_count
+from pairweave.llm.common import load, narrow, shared_folder, word_count, written_out
 from pairweave.llm.queries import vocabulary
 
-COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
-
 
-def row_key() -> Column:
-    """A row's own key: of its id and text, so that rows without an id or with a shared one are told apart."""
-    return F.xxhash64("doc_id", "text")
+def row_key(docs: DataFrame) -> Column:
+    """A row's own key, of all its columns: rows without an id or with a shared one are told apart, rows alike in all are not."""
+    return F.xxhash64(*(f"`{f.name}`" for f in docs.schema.fields if not isinstance(f.dataType, T.MapType)))
 
 
 def keep_good(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose quality score reaches 0.5; a document in doubt stays if it is more likely good than bad.
 
-    The classifier is fitted on the labelled documents of the input.
+    The classifier is fitted on labelled documents of the input. Every row goes by its own text alone, whatever its id,
+    in one pass without a shuffle.
     """
-    table = quality.features(docs.select(F.struct("doc_id", row_key().alias("row")).alias("id"), "text"), "id")
-    model = quality.fit(table.select("id.doc_id", "x").withColumnRenamed("doc_id", "id"), load(spark, sf_dir, "labels"))
-    scores = quality.scores(table.select(F.col("id.row").alias("id"), "x"), model, threshold=0.5)
-    bad = scores.filter("predicted = 0").select(F.col("id").alias("__row")).distinct()
-    return docs.withColumn("__row", row_key()).join(bad, "__row", "left_anti").select(*docs.columns)
+    model = quality.learn(docs, load(spark, sf_dir, "labels"))
+    return quality.rate(docs, model, docs.columns, "__score").filter("__score >= 0.5").drop("__score")
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document, that of the smallest id, of each group of near copies: five-word shingles, similarity 0.8 or more.
 
-    A document without an id stays only if none of its group has one. Of rows with the same id and text one stays.
+    A document without an id stays only if none of its group has one. Of rows alike in all columns one stays.
     """
-    named = docs.select(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", row_key().alias("row")).alias("id"), "text")
+    keyed = docs.withColumn("__row", row_key(docs))
+    named = keyed.select(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", F.col("__row").alias("row")).alias("id"), "text")
     groups = simhash.near_copies(named, width=5, similarity=0.8, id_col="id")
-    spare = groups.filter("id != component_id").select(F.col("id.row").alias("__row")).distinct()
-    return docs.withColumn("__row", row_key()).join(spare, "__row", "left_anti").dropDuplicates(["__row"]).select(*docs.columns)
+    told = groups.groupBy(F.col("id.row").alias("__row")).agg(F.min(F.col("id") == F.col("component_id")).alias("__stays"), F.count("*").alias("__alike"))
+    told = narrow(told.filter("not __stays or __alike > 1"))
+    out = keyed.join(told, "__row", "left_anti")
+    if not told.filter("__stays").isEmpty():
+        out = out.unionByName(keyed.join(narrow(told.filter("__stays").select("__row")), "__row", "left_semi").dropDuplicates(["__row"]))
+    return out.select(*docs.columns)
 
 
 def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,15 +52,20 @@ def mask_personal(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents as often as the mix takes them; those that it leaves out go. Each goes by its id and text."""
-    keyed = docs.withColumn("__key", row_key())
+    """Documents as often as the mix takes them; those that it leaves out go. Rows alike in all columns are taken as often as the mix takes them together."""
+    keyed = docs.withColumn("__key", row_key(docs))
     taken = mixing.mix(keyed.withColumn("__size", word_count("text")), "__size", share=1.5, cap=2.0, weights=(5, 2, 1), id_col="__key")
-    taken = taken.filter("copies > 0").groupBy(F.col("doc_id").alias("__key")).agg(F.max("copies").alias("copies"))
-    return keyed.join(taken, "__key").withColumn("__copy", F.explode(F.sequence(F.lit(1).cast("long"), "copies"))).select(*docs.columns)
+    taken = taken.groupBy(F.col("doc_id").alias("__key")).agg(F.sum("copies").alias("__n"), F.count("*").alias("__alike"))
+    taken = narrow(taken.filter("__n > 0"))
+    out = keyed.join(taken, "__key")
+    most = taken.filter("__alike > 1").agg(F.max("__n")).first()[0]
+    if most:
+        out = out.filter("__alike = 1").unionByName(out.filter("__alike > 1").dropDuplicates(["__key"]))
+    return written_out(out, most or 0, "__n", "__at").select(*docs.columns)
 
 
 def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The pieces of the packed sequences."""
+    """The pieces of the packed sequences. Repeated rows are packed each on their own."""
     return packing.pack(packing.pieces(docs, vocabulary("word_bpe_49k.json"), 4096, end_id=2), 4096)
 
 
@@ -72,8 +77,7 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``; what a stage returns is written to the shared folder and read again."""
-    folder = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="pipeline-")
-    name = spark.sql("select uuid()").first()[0]
+    folder, name = shared_folder(spark), spark.sql("select uuid()").first()[0]
     docs = load(spark, sf_dir, "documents")
     for k, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
