@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..plans.inputs import shared_folder, stored
 
-__all__ = ["ALIKE", "WORD", "forest", "lean_batches", "load", "narrow", "salt", "shared_folder", "stored", "text_slices", "word_count", "written_out"]
+__all__ = ["ALIKE", "WORD", "apart", "forest", "lean_batches", "load", "narrow", "salt", "shared_folder", "stored", "text_slices", "word_count", "written_out"]
 
 #: Rows alike that one task writes out.
 ALIKE = 100_000
@@ -71,10 +71,24 @@ def written_out(units: DataFrame, most: int, n: str = "n", at: str = "at") -> Da
     return parts.withColumn(at, F.explode(F.sequence(F.col(begin), F.least(F.col(n), F.col(begin) + step) - 1))).drop(begin)
 
 
-def narrow(df: DataFrame, few: int = 100_000) -> DataFrame:
-    """``df``, written out, as the side of a join that wide rows stream past: sent to all tasks up to ``few`` rows, else dealt out and hashed, so that the wide rows are not sorted."""
-    df = stored(df)
-    return df.hint("broadcast" if df.count() <= few else "shuffle_hash")
+_SLOTS = 1 << 20
+
+
+def narrow(df: DataFrame) -> DataFrame:
+    """``df``, written out, as the side of a join that wide rows stream past: dealt out by key and hashed, so that the wide rows are not sorted."""
+    return stored(df).hint("shuffle_hash")
+
+
+def apart(wide: DataFrame, keys: DataFrame, key: str) -> tuple[DataFrame, DataFrame]:
+    """The rows of ``wide`` that may have a key of ``keys`` (long), and those that have none.
+
+    Keys leave a mark in one of a fixed number of slots, which every task gets. While they are fewer than the slots, most rows
+    without a key show none, and need no shuffle to find that out; however many they are, the first part holds all that have one.
+    """
+    slot = F.pmod(F.col(key), F.lit(_SLOTS)).alias("__slot")
+    marked = F.broadcast(keys.select(slot).distinct())  # ``_SLOTS`` numbers at most
+    rows = wide.withColumn("__slot", slot)
+    return rows.join(marked, "__slot", "left_semi").drop("__slot"), rows.join(marked, "__slot", "left_anti").drop("__slot")
 
 
 def salt(n: int, *cols) -> F.Column:

@@ -10,7 +10,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forest, lean_batches, narrow, stored, text_slices
+from .common import apart, forest, lean_batches, narrow, stored, text_slices
 from .components import components
 from .tiles import ball, box, tile_links
 
@@ -195,7 +195,8 @@ def _exact_links(docs: DataFrame, linked: DataFrame, width: int, similarity: flo
     tiles = F.ceil(F.greatest(F.col("all") / _TILE_SHINGLES, F.least(F.col("n") / _TILE_ROWS, F.lit(16)))).cast("int")
     want = linked.join(size.select("root", tiles.alias("tiles")), "root").select("root", "id", "tiles", "row")
     # a row of the same id and text has the same set, so one of them is enough
-    texts = docs.join(narrow(want), "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
+    want = narrow(want)
+    texts = apart(docs, want, "row")[0].join(want, "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
     sets = texts.mapInArrow(run, "root long, id long, tiles int, set array<long>").withColumn("mine", F.pmod(F.xxhash64("id"), F.col("tiles").cast("long")).cast("int"))
     sets = sets.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).filter("tiles = 1 OR other != mine")
 
