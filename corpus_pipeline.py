@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from pairweave.llm import mixing, packing, personal, quality, simhash
-from pairweave.llm.common import load, narrow, shared_folder, word_count, written_out
+from pairweave.llm.common import apart, load, narrow, shared_folder, word_count, written_out
 from pairweave.llm.queries import vocabulary
 
 
@@ -39,9 +39,11 @@ def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     groups = simhash.near_copies(named, width=5, similarity=0.8, id_col="id")
     told = groups.groupBy(F.col("id.row").alias("__row")).agg(F.min(F.col("id") == F.col("component_id")).alias("__stays"), F.count("*").alias("__alike"))
     told = narrow(told.filter("not __stays or __alike > 1"))
-    out = keyed.join(told, "__row", "left_anti")
-    if not told.filter("__stays").isEmpty():
-        out = out.unionByName(keyed.join(narrow(told.filter("__stays").select("__row")), "__row", "left_semi").dropDuplicates(["__row"]))
+    some, others = apart(keyed, told, "__row")
+    out = others.unionByName(some.join(told, "__row", "left_anti"))
+    alike = told.filter("__stays").select("__row")
+    if not alike.isEmpty():
+        out = out.unionByName(some.join(alike.hint("shuffle_hash"), "__row", "left_semi").dropDuplicates(["__row"]))
     return out.select(*docs.columns)
 
 
