@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..plans.components import components
-from ..plans.inputs import Ids, id_column, present, stored
+from ..plans.inputs import SMALL_BYTES, Ids, id_column, numbered, plan_bytes, present, stored
 from ..plans.predicate import MatchPredicate, as_predicate, attrs, strict_attrs
 
 #: Group edges that one task may solve; beyond, a network must split or be solved by rounds.
@@ -203,13 +203,16 @@ def check_edges(edges: DataFrame, comp: Sequence[str], limit: int) -> int:
 
 
 def solve_flow(edges: DataFrame, algo: str = "blocking", split: str | None = "keys", max_task_edges: int = MAX_TASK_EDGES) -> DataFrame:
-    """(u, v, flow) with flow over 0, and ``cover``: 'u' or 'v' where that end is in the least vertex cover.
+    """(u, v, flow, cover, cap, size_u, size_v) of every edge; ``cover``: 'u' or 'v' where that end is in the least vertex cover.
 
     ``split='keys'`` solves each combination of equality keys on its own, ``'components'`` each connected component,
-    None everything in one task. Networks larger than a task's limit are refused.
+    None everything in one task. Networks larger than a task's limit are refused; ``algo='distributed'`` solves the
+    whole network by rounds of joins instead, whatever its size, and gives no cover.
     """
     keys = [c for c in edges.columns if c.startswith("k")]
     e = stored(edges)
+    if algo == "distributed":
+        return e.join(flow_rounds(e), ["u", "v"], "left").select("u", "v", F.coalesce("flow", F.lit(0)).alias("flow"), F.lit(None).cast("string").alias("cover"), "cap", "size_u", "size_v")
     if split == "keys" and not keys and e.count() <= min(SMALL_NETWORK, max_task_edges):
         split = None  # one task solves it sooner than rounds of labelling
     if split == "components" or (split == "keys" and not keys):
@@ -232,6 +235,59 @@ def solve_flow(edges: DataFrame, algo: str = "blocking", split: str | None = "ke
     return e.groupBy(*comp).applyInPandas(run, f"u {kinds['u']}, v {kinds['v']}, flow long, cover string, cap long, size_u long, size_v long")
 
 
+def flow_rounds(e: DataFrame, log: list | None = None) -> DataFrame:
+    """(u, v, flow) over 0 of a maximum flow between the groups of ``e`` (u, v, size_u, size_v), by rounds of joins.
+
+    A round searches in layers from the u groups that have rows left; every u group of a layer keeps one way back. From
+    the v groups with rows left at the first layer that has some, paths are traced back, each u group letting one
+    through, and every path carries as much as its two ends and the flows it takes back allow. Tables never exceed the
+    edges. It ends when no path is left, so the flow is a maximum. ``log`` gets the flow gained in each round.
+    """
+    links = stored(e.select("u", "v").distinct())
+    rest_u = stored(e.groupBy("u").agg(F.max("size_u").alias("left_u")))
+    rest_v = stored(e.groupBy("v").agg(F.max("size_v").alias("left_v")))
+    flow = stored(links.limit(0).withColumn("flow", F.lit(0).cast("long")))
+    hashed = lambda *names: F.struct(F.xxhash64("u", "v").alias("h"), *names)
+    while True:
+        open_v = rest_v.filter("left_v > 0")
+        layers = [stored(rest_u.filter("left_u > 0").select("u", F.lit(None).cast(links.schema["u"].dataType).alias("prior"), F.lit(None).cast(links.schema["v"].dataType).alias("by"), F.lit(None).cast("long").alias("back")))]
+        seen, ends = layers[0].select("u"), None
+        while not layers[-1].isEmpty():
+            out = links.join(layers[-1].select("u"), "u")
+            ends = stored(out.join(open_v, "v").groupBy("v").agg(F.min(hashed("u", "left_v")).alias("p")).select("v", F.col("p.u").alias("u"), F.col("p.left_v").alias("room")))
+            if not ends.isEmpty():
+                break
+            # a v group without rows left leads back to the u groups that send it flow
+            used = flow.select(F.col("u").alias("back_u"), "v", F.col("flow").alias("back"))
+            step = out.join(used, "v").filter("back_u != u").groupBy("back_u").agg(F.min(hashed("u", "v", "back")).alias("p"))
+            nxt = step.select(F.col("back_u").alias("u"), F.col("p.u").alias("prior"), F.col("p.v").alias("by"), F.col("p.back").alias("back")).join(seen, "u", "left_anti")
+            layers.append(stored(nxt))
+            seen = stored(seen.unionByName(layers[-1].select("u")))
+        if ends is None or ends.isEmpty():
+            return flow
+        # one path for each u group of a layer: path (its end), the v group it goes to, and what it can carry so far
+        one = lambda df: df.groupBy("u").agg(F.min(F.struct(F.xxhash64("path").alias("h"), "path", "to", "room")).alias("x")).select("u", "x.path", "x.to", "x.room")
+        taken = [stored(one(ends.select("u", F.col("v").alias("path"), F.col("v").alias("to"), "room")))]
+        for layer in reversed(layers[1:]):
+            back = taken[-1].join(layer, "u").select(F.col("prior").alias("u"), "path", F.col("by").alias("to"), F.least("room", "back").alias("room"))
+            taken.append(stored(one(back)))
+        roots = stored(taken[-1].join(rest_u, "u").select("path", F.least("room", "left_u").alias("push"), F.col("u").alias("root")))
+        ahead = taken[0]
+        for t in taken[1:]:
+            ahead = ahead.unionByName(t)
+        gain = ahead.join(roots, "path").select("u", F.col("to").alias("v"), F.col("push").alias("flow"))
+        for t, layer in zip(taken, reversed(layers[1:]), strict=False):
+            back = t.join(layer, "u").join(roots, "path")
+            gain = gain.unionByName(back.select("u", F.col("by").alias("v"), (-F.col("push")).alias("flow")))
+        flow = stored(flow.unionByName(gain).groupBy("u", "v").agg(F.sum("flow").alias("flow")).filter("flow > 0"))
+        if log is not None:
+            log.append(roots.agg(F.sum("push")).first()[0])
+        sent = roots.groupBy(F.col("root").alias("u")).agg(F.sum("push").alias("n"))
+        rest_u = stored(rest_u.join(sent, "u", "left").select("u", (F.col("left_u") - F.coalesce("n", F.lit(0))).alias("left_u")))
+        got = roots.select(F.col("path").alias("v"), "push")
+        rest_v = stored(rest_v.join(got, "v", "left").select("v", (F.col("left_v") - F.coalesce("push", F.lit(0))).alias("left_v")))
+
+
 def flow_network(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, grouping: bool = True) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Groups of R, groups of S and the edges between them; without grouping every row is a group of one."""
     p = as_predicate(on)
@@ -245,18 +301,21 @@ def flow_network(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
 
 
 def expand_flow(flow: DataFrame, gr: DataFrame, gs: DataFrame, r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids) -> DataFrame:
-    """(rid, sid): as many pairs from two groups as flow between them. Each edge has its own run of either group's rows."""
+    """(rid, sid): as many pairs from two groups as flow between them. Each edge has its own run of either group's rows.
+
+    Rows of groups that send nothing are left out before they are numbered; large inputs number a group in parts.
+    """
     (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
-    f = flow.filter("flow > 0").select("u", "v", "flow")
-    f = f.withColumn("off_u", F.sum("flow").over(Window.partitionBy("u").orderBy("v")) - F.col("flow"))
-    f = f.withColumn("off_v", F.sum("flow").over(Window.partitionBy("v").orderBy("u")) - F.col("flow"))
-    slots = f.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), "flow"))).select("u", "v", (F.col("off_u") + F.col("k")).alias("nu"), (F.col("off_v") + F.col("k")).alias("nv"))
+    f = stored(flow.filter("flow > 0").select("u", "v", "flow"))
+    runs = f.withColumn("off_u", F.sum("flow").over(Window.partitionBy("u").orderBy("v")) - F.col("flow"))
+    runs = runs.withColumn("off_v", F.sum("flow").over(Window.partitionBy("v").orderBy("u")) - F.col("flow"))
+    slots = runs.withColumn("k", F.explode(F.sequence(F.lit(1).cast("long"), "flow"))).select("u", "v", (F.col("off_u") + F.col("k")).alias("nu"), (F.col("off_v") + F.col("k")).alias("nv"))
 
     def ranked(df: DataFrame, cols: list[str], strict: list[str], groups: DataFrame, ids: Ids, gid: str, rank: str, name: str) -> DataFrame:
         a = present(df, strict).select(*(F.col(c).alias(f"__a{i}") for i, c in enumerate(cols)), id_column(ids).alias(name))
-        b = groups.select(*(F.col(c).alias(f"__b{i}") for i, c in enumerate(cols)), F.col("__gid").alias(gid))
+        b = groups.join(f.select(F.col(gid).alias("__gid")).distinct(), "__gid").select(*(F.col(c).alias(f"__b{i}") for i, c in enumerate(cols)), F.col("__gid").alias(gid))
         rows = a.join(b, [F.col(f"__a{i}").eqNullSafe(F.col(f"__b{i}")) for i in range(len(cols))]) if cols else a.crossJoin(b)  # without columns, one group
-        return rows.select(gid, name, F.row_number().over(Window.partitionBy(gid).orderBy(name)).cast("long").alias(rank))
+        return numbered(rows.select(gid, name), [gid], [name], rank, 1 if plan_bytes(df) <= SMALL_BYTES else 16)
 
     rr, ss = ranked(r, r_cols, r_strict, gr, r_id, "u", "nu", "rid"), ranked(s, s_cols, s_strict, gs, s_id, "v", "nv", "sid")
     return slots.join(rr, ["u", "nu"]).join(ss, ["v", "nv"]).select("rid", "sid")
@@ -266,16 +325,11 @@ def flow_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     """(rid, sid) of a maximum matching for any predicate whose columns are known.
 
     Rows that agree on them are one group; a maximum flow through the joined groups is expanded to rows. ``algo`` is
-    ``blocking``, ``push_relabel`` or ``distributed`` (rounds of joins over single rows, for networks no task can hold).
+    ``blocking``, ``push_relabel`` or ``distributed`` (rounds of joins over the groups, for networks no task can hold).
     """
     p = as_predicate(on)
-    if algo == "distributed":
-        from .exact import augment_rounds
-        from .fulljoin import theta_join
-
-        return augment_rounds(theta_join(r, s, p, r_id, s_id))
     gr, gs, edges = flow_network(r, s, p, r_id, s_id, grouping)
-    flow = stored(solve_flow(edges, algo, split, max_task_edges))
+    flow = solve_flow(edges, algo, split, max_task_edges)
     if not grouping:
         return flow.filter("flow > 0").select(F.col("u").alias("rid"), F.col("v").alias("sid"))
     return expand_flow(flow, gr, gs, r, s, p, r_id, s_id)

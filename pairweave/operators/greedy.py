@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -12,10 +13,13 @@ from pyspark.sql import functions as F
 
 from ..plans.inputs import Ids, id_column, present, stored
 from ..plans.predicate import MatchPredicate, as_predicate, attrs
+from ..plans.residual import compile_condition
 from .fulljoin import theta_join
 
 #: Row pairs that the sequential form may test in its one task.
 MAX_SCAN_PAIRS = 50_000_000
+#: A rotation's blocks: row pairs of two blocks that take about as long as starting a round, and rows of a block.
+ROUND_PAIRS, BLOCK_ROWS = 12_000_000, 200_000
 _OPS: dict[str, Callable] = {
     "=": lambda a, b: b == a, "<=>": lambda a, b: (b == a) | ((b != b) & (a != a)), "<": lambda a, b: b > a, "<=": lambda a, b: b >= a, ">": lambda a, b: b < a, ">=": lambda a, b: b <= a,
 }
@@ -75,24 +79,45 @@ def _kernel(p: MatchPredicate, test: Callable | None, kinds: str):
 def _cogroup(a: DataFrame, b: DataFrame, on_a: list, on_b: list, p: MatchPredicate, test: Callable | None) -> DataFrame:
     kinds = f"rid {a.schema['id'].dataType.simpleString()}, sid {b.schema['id'].dataType.simpleString()}"
     run, schema = _kernel(p, test, kinds)
+    anew = lambda df: df.select(*(F.col(c).alias(c) for c in df.columns))  # noqa: E731  two parts of one table may share Spark's column numbers
+    a, b = anew(a), anew(b)
     return a.groupBy(*on_a).cogroup(b.groupBy(*on_b)).applyInPandas(run, schema)
 
 
-def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, strategy: str = "rotation", blocks: int = 8, test: Callable | None = None, test_columns: tuple[tuple[str, ...], tuple[str, ...]] = ((), ()), exact_order: bool = False, prepartition: bool = False, max_scan_pairs: int = MAX_SCAN_PAIRS) -> DataFrame:
+def sql_test(text: str, reads: tuple[tuple[str, ...], tuple[str, ...]]) -> Callable:
+    """A test of one R row against a frame of S rows from an SQL condition, as ``plans.residual`` reads it."""
+    held: list = []
+
+    def test(row: dict, frame: pd.DataFrame) -> list[bool]:
+        if not held:
+            held.append(compile_condition(text))
+        null = lambda v: None if v is None or v is pd.NaT or v is pd.NA else v
+        left = {c: null(row[c]) for c in reads[0]}
+        columns = [[null(v) for v in frame[c].tolist()] for c in reads[1]]
+        return [held[0](left, dict(zip(reads[1], values, strict=True))) for values in (zip(*columns, strict=True) if columns else ((),) * len(frame))]
+
+    compile_condition(text)  # what it cannot read is refused here
+    return test
+
+
+def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, strategy: str = "rotation", blocks: int | None = None, test: Callable | None = None, test_columns: tuple[tuple[str, ...], tuple[str, ...]] = ((), ()), exact_order: bool = False, prepartition: bool = False, max_scan_pairs: int = MAX_SCAN_PAIRS, log: list | None = None) -> DataFrame:
     """(rid, sid) of a maximal matching.
 
     ``sequential``: one task scans S for each R row by id, within a limit. ``rotation``: both sides are dealt into
-    blocks; in round t block i of R meets block i + t of S among rows still free, so that after the last round every two
-    blocks have met. ``rounds``: all free pairs are joined, those best for both their rows are taken, until none is left;
-    ``exact_order`` ranks by id, which gives the sequential answer, else by a hash, which needs few rounds.
-    ``prepartition`` scans within the predicate's equality keys. ``test(row, frame)`` is a further condition in Python,
-    a mask over rows of S, which also reads ``test_columns`` of either side; an SQL residual works with ``rounds`` alone.
+    ``blocks``; in round t block i of R meets block i + t of S among rows still free, so that after the last round every
+    two blocks have met; by default there are as many as the row pairs and the rows of a block call for. ``rounds``: all
+    free pairs are joined, those best for both their rows are taken, until none is left; ``exact_order`` ranks by id,
+    which gives the sequential answer, else by a hash, which needs few rounds. ``prepartition`` scans within the
+    predicate's equality keys. ``test(row, frame)`` is a further condition in Python, a mask over rows of S, which also
+    reads ``test_columns`` of either side; an SQL residual is read as one. ``log`` gets the pairs found in each round.
     """
     p = as_predicate(on)
-    if p.residual and strategy != "rounds":
-        raise ValueError("an SQL residual needs strategy='rounds'; give a Python test otherwise")
     if strategy == "rounds":
-        return _rounds(theta_join(r, s, p, r_id, s_id), exact_order)
+        return _rounds(theta_join(r, s, p, r_id, s_id), exact_order, log=log)
+    if p.residual:
+        if test:
+            raise ValueError("give an SQL residual or a Python test, not both")
+        test, test_columns = sql_test(p.residual, p.reads), p.reads
     a, b = _sides(r, s, replace(p, reads=test_columns), r_id, s_id)
     if prepartition and p.keys:
         return _cogroup(a, b, [F.col(c.left) for c in p.keys], [F.col(c.right) for c in p.keys], p, test)
@@ -101,22 +126,29 @@ def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
         if pairs > max_scan_pairs:
             raise ValueError(f"{pairs} row pairs are too many for one task; use strategy='rotation'")
         return _cogroup(a.withColumn("one", F.lit(1)), b.withColumn("one", F.lit(1)), ["one"], ["one"], p, test)
-    a = stored(a.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks))))
-    b = stored(b.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks))))
-    found = None
+    a, b = stored(a), stored(b)
+    n, m = a.count(), b.count()
+    blocks = blocks or max(1, math.ceil(math.sqrt(n * m / ROUND_PAIRS)), -(-max(n, m) // BLOCK_ROWS))
+    deal = lambda df: df.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)))
+    a, b, found = deal(a), deal(b), None
     for t in range(blocks):
-        met = stored(_cogroup(a.withColumn("turn", F.pmod(F.col("block") + t, F.lit(blocks))), b.withColumn("turn", F.col("block")), ["turn"], ["turn"], p, test))
+        free_a, free_b = a, b
+        if found is not None:
+            free_a = a.join(found.select(F.col("rid").alias("id")), "id", "left_anti")
+            free_b = b.join(found.select(F.col("sid").alias("id")), "id", "left_anti")
+        met = stored(_cogroup(free_a.withColumn("turn", F.pmod(F.col("block") + t, F.lit(blocks))), free_b.withColumn("turn", F.col("block")), ["turn"], ["turn"], p, test))
         found = met if found is None else found.unionByName(met)
-        if t < blocks - 1:
-            a = stored(a.join(met.select(F.col("rid").alias("id")), "id", "left_anti"))
-            b = stored(b.join(met.select(F.col("sid").alias("id")), "id", "left_anti"))
-            if a.isEmpty() or b.isEmpty():
-                break
+        taken = met.count()
+        n, m = n - taken, m - taken
+        if log is not None:
+            log.append(taken)
+        if not n or not m:
+            break
     return found
 
 
-def _rounds(edges: DataFrame, exact_order: bool, max_rounds: int = 10_000) -> DataFrame:
-    """Locally best edges, round by round, on an edge table (rid, sid)."""
+def _rounds(edges: DataFrame, exact_order: bool, max_rounds: int = 10_000, log: list | None = None) -> DataFrame:
+    """Locally best edges, round by round, on an edge table (rid, sid). ``log`` gets the pairs found in each round."""
     e, found = stored(edges), None
     rank = (lambda: F.struct("rid", "sid")) if exact_order else (lambda: F.struct(F.xxhash64("rid", "sid").alias("h"), F.col("rid"), F.col("sid")))
     for _ in range(max_rounds):
@@ -126,8 +158,11 @@ def _rounds(edges: DataFrame, exact_order: bool, max_rounds: int = 10_000) -> Da
         both = best_r.join(best_s.select("rank"), "rank").select("rank.rid", "rank.sid")
         both = stored(both)
         found = both if found is None else found.unionByName(both)
-        if both.isEmpty():
+        taken = both.count()
+        if not taken:
             return found
+        if log is not None:
+            log.append(taken)
         e = stored(e.join(both.select("rid"), "rid", "left_anti").join(both.select("sid"), "sid", "left_anti"))
     raise RuntimeError("rounds did not end")
 

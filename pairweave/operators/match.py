@@ -11,6 +11,7 @@ from ..functions.measure import timed
 from ..plans import cost
 from ..plans.inputs import Ids, id_column, shared_keys, widen
 from ..plans.predicate import MatchPredicate, as_predicate
+from ..plans.residual import Unsupported, compile_condition
 from .exact import join_then_match, join_then_two_thirds
 from .flow import flow_match
 from .fulljoin import theta_join
@@ -26,11 +27,10 @@ def match_join(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     """
     p = as_predicate(on)
     if method == "auto":
-        method = cost.explain_choice(r, s, p, accept)["method"]
-        if method == "flow":
-            options.setdefault("split", "keys")
-        if method == "greedy" and p.residual:
-            options.setdefault("strategy", "rounds")
+        choice = cost.explain_choice(r, s, p, accept)
+        method, options = choice["method"], choice["options"] | options
+        if method == "greedy" and p.residual and not readable(p.residual):
+            options["strategy"] = "rounds"
     run: Callable = {"merge": merge_match, "flow": flow_match, "greedy": greedy_match, "exact": join_then_match, "two_thirds": join_then_two_thirds}[method]
     a, b = shared_keys(r, s, p) if method == "merge" else (r, s)
     m = run(a, b, p, r_id, s_id, **options)
@@ -45,6 +45,31 @@ def match_join(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     return m.join(rr, "rid", "left").join(ss, "sid", "left").drop("rid", "sid")
 
 
+def readable(condition: str) -> bool:
+    """Whether the kernels can test an SQL condition themselves."""
+    try:
+        compile_condition(condition)
+    except Unsupported:
+        return False
+    return True
+
+
+def first_matches(m: DataFrame, k: int, by: Sequence[str] = ("rid", "sid")) -> DataFrame:
+    """The first ``k`` pairs in an order: a report, not a matching of a smaller problem."""
+    return m.orderBy(*by).limit(k)
+
+
+def agreement(a: DataFrame, b: DataFrame) -> DataFrame:
+    """(pairs_both, pairs_a, pairs_b, r_both, r_a, r_b): pairs and matched R rows that two answers share or have alone."""
+    a, b = a.select("rid", "sid"), b.select("rid", "sid")
+    sizes = {"pairs_both": a.intersect(b), "pairs_a": a.exceptAll(b), "pairs_b": b.exceptAll(a), "r_both": a.select("rid").intersect(b.select("rid")), "r_a": a.select("rid").subtract(b.select("rid")), "r_b": b.select("rid").subtract(a.select("rid"))}
+    counts = [df.agg(F.count("*").alias(name)) for name, df in sizes.items()]
+    out = counts[0]
+    for c in counts[1:]:
+        out = out.crossJoin(c)  # one row each
+    return out
+
+
 def with_unmatched(m: DataFrame, r: DataFrame, s: DataFrame, r_id: Ids, s_id: Ids, how: str) -> DataFrame:
     """Pairs, and the rows of the left, right or both sides that are in none."""
     out = m

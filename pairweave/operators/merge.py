@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from bisect import bisect_left, insort
 from collections.abc import Callable, Iterator
+from itertools import groupby
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -11,16 +12,18 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from ..plans.inputs import Ids, key_names, stored, tag_sides
+from ..plans.inputs import Ids, key_names, key_parts, numbered, stored, tag_sides
 from ..plans.predicate import Conjunct, MatchPredicate, as_predicate, attrs, pick_roles, strict_attrs
+from ..plans.residual import compile_condition
 
 
-def rank_pair(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, salts: int = 1, form: str = "slots") -> DataFrame:
+def rank_pair(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, salts: int | None = None, form: str = "slots") -> DataFrame:
     """(rid, sid): within each key, the i-th row of R with the i-th of S, by id. The smaller count of each key is its size.
 
     One shuffle by key and one sort serve the ranks and the pairing. With ``salts`` over 1 no task holds a whole key:
     rows are ranked within hash buckets and shifted by the counts before them (a key's order is then by bucket, then
-    id). ``form='join'`` ranks the sides apart and joins them, for comparison.
+    id); by default the keys of large inputs are counted, and salted where one is too large for a task.
+    ``form='join'`` ranks the sides apart and joins them, for comparison.
     """
     p = as_predicate(on)
     if p.orders or p.residual:
@@ -30,13 +33,10 @@ def rank_pair(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s
     if form == "join":
         rank = lambda side, name: t.filter(F.col("side") == side).select(*keys, name, F.row_number().over(Window.partitionBy(*keys).orderBy(name)).alias("slot"))
         return rank(0, "rid").join(rank(1, "sid"), [*keys, "slot"]).select("rid", "sid")
-    if salts > 1 or not keys:
-        salts = max(salts, 16)
-        t = t.withColumn("bucket", F.pmod(F.xxhash64("rid", "sid"), F.lit(salts)))
-        sizes = t.groupBy(*keys, "side", "bucket").agg(F.count("*").alias("n"))
-        first = sizes.withColumn("first", F.sum("n").over(Window.partitionBy(*keys, "side").orderBy("bucket")) - F.col("n")).drop("n")
-        own = F.row_number().over(Window.partitionBy(*keys, "side", "bucket").orderBy("rid", "sid"))
-        t = t.withColumn("own", own).join(first, [*keys, "side", "bucket"]).withColumn("slot", F.col("own") + F.col("first"))
+    if salts is None:
+        salts = key_parts(t, [*keys, "side"], (r, s)) if keys else 16
+    if salts > 1:
+        t = numbered(t, [*keys, "side"], ["rid", "sid"], "slot", max(salts, 16))
     else:
         t = t.repartition("kp").withColumn("slot", F.row_number().over(Window.partitionBy(*keys, "side").orderBy("rid", "sid")))
     return _from_slots(t, keys)
@@ -48,14 +48,14 @@ def _from_slots(t: DataFrame, keys: list[str]) -> DataFrame:
     return filled.filter("rid IS NOT NULL AND sid IS NOT NULL").select("rid", "sid")
 
 
-def single_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, direction: str = "desc", buckets: int = 1) -> DataFrame:
+def single_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, direction: str = "desc", buckets: int | None = None) -> DataFrame:
     """(rid, sid) of a maximum matching under equalities and one inequality, by windows alone.
 
     Rows of a key are walked from the largest value down, R before S at ties of a strict comparison. After the i-th R
     row with c S rows before it, M = i + min(0, least c - i so far) rows are matched; an R row where M grows takes the
-    S row of that rank. ``asc`` walks up with the sides' roles changed. With ``buckets`` over 1, and always without
-    equalities, a key is cut into ranges of the value: each range gives its counts and least balance, the ranges before
-    it give the start, and no task holds a whole key.
+    S row of that rank. ``asc`` walks up with the sides' roles changed. With ``buckets`` over 1 a key is cut into ranges
+    of the value: each range gives its counts and least balance, the ranges before it give the start, and no task holds
+    a whole key. By default the keys of large inputs are counted, and cut where one is too large for a task.
     """
     p = as_predicate(on)
     if len(p.orders) != 1 or p.residual:
@@ -67,7 +67,12 @@ def single_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
     t = t.withColumn("leads", (F.col("side") == lead).cast("long")).withColumn("v", -F.col("v0") if direction == "desc" else F.col("v0"))
     tie = F.col("leads").desc() if strict else F.col("leads").asc()
     ids = [F.col("rid"), F.col("sid")]
-    if buckets > 1 or not keys:
+    if not keys:
+        t, keys = t.withColumn("kp", F.lit(0)), ["kp"]
+    if buckets is None:
+        buckets = key_parts(t, keys, (r, s))
+    part = keys if buckets <= 1 else [*keys, "at"]
+    if buckets > 1:
         n = max(buckets, 16)
         cuts = t.agg(F.percentile_approx(F.col("v").cast("double"), [k / n for k in range(1, n)], 1000).alias("q")).first()["q"] or []
         at = F.lit(0)
@@ -75,8 +80,7 @@ def single_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
             at = at + F.when(F.col("v") > c, 1).otherwise(0)
         t = stored(t.withColumn("at", at))
     else:
-        t = t.repartition("kp").withColumn("at", F.lit(0))
-    part = [*keys, "at"] if buckets > 1 or not keys else keys
+        t = t.repartition("kp")
     w = Window.partitionBy(*part).orderBy(F.col("v"), tie, *ids).rowsBetween(Window.unboundedPreceding, 0)
     before = Window.partitionBy(*part).orderBy(F.col("v"), tie, *ids).rowsBetween(Window.unboundedPreceding, -1)
     t = t.withColumn("i", F.sum("leads").over(w)).withColumn("c", F.sum(1 - F.col("leads")).over(w))
@@ -84,7 +88,7 @@ def single_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
     t = t.withColumn("low", F.min("d").over(w)).withColumn("low_before", F.min("d").over(before))
     if part is not keys:
         ends = t.groupBy(*part).agg(F.sum("leads").alias("ni"), F.sum(1 - F.col("leads")).alias("nc"), F.min("d").alias("least"))
-        order = Window.partitionBy(*keys).orderBy("at") if keys else Window.orderBy("at")  # one row a range and key
+        order = Window.partitionBy(*keys).orderBy("at")  # one row a range and key
         prior = order.rowsBetween(Window.unboundedPreceding, -1)
         ends = ends.withColumn("i0", F.coalesce(F.sum("ni").over(prior), F.lit(0))).withColumn("c0", F.coalesce(F.sum("nc").over(prior), F.lit(0)))
         ends = ends.withColumn("least", F.col("least") + F.col("c0") - F.col("i0")).withColumn("low0", F.min("least").over(prior))
@@ -168,6 +172,17 @@ def sweep_pool(rows: Iterator[tuple], strict: bool = True) -> Iterator[tuple]:
         last = side
 
 
+def sweep_band(rows: Iterator[tuple], strict: bool = True) -> Iterator[tuple]:
+    """(row, rid) for every S row of one key in sweep order, which takes from a pool of the band's R rows; rid is None where it finds none."""
+    pool = Pool()
+    for side, b, row, key in rows:
+        if side == 0:
+            pool.add(b, (key, 0))
+        else:
+            got = pool.take(b, strict)
+            yield row, got[0][0] if got else None
+
+
 def sweep_groups(rows: Iterator[tuple], strict: bool = True, carry: str = "merge") -> Iterator[tuple]:
     """The same by groups: a run of R rows, then one of S rows, both from the largest value down; R rows left over are carried on.
 
@@ -222,11 +237,11 @@ def sweep_residual(rows: Iterator[tuple], fits: Callable[[tuple, tuple], bool])
     for group, (new, against) in enumerate(_groups(rows), 1):
         held = sorted(held + [(b, key, group) for b, key in new], key=lambda x: x[0], reverse=True)
         against.sort(key=lambda x: x[0], reverse=True)
-        free, left = [True] * len(against), []
+        left = []
         for b, (key, more), born in held:
             for j, (sb, (skey, smore)) in enumerate(against):
-                if free[j] and fits((b, *more), (sb, *smore)):
-                    free[j] = False
+                if fits((b, *more), (sb, *smore)):
+                    del against[j]
                     yield key, skey, group, group - born
                     break
             else:
@@ -238,84 +253,155 @@ def _lt(strict: bool) -> Callable:
     return (lambda x, y: x < y) if strict else (lambda x, y: x <= y)
 
 
-def double_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, carry: str = "pool", roles: tuple[list[Conjunct], list[Conjunct]] | None = None, trace: bool = False) -> DataFrame:
-    """(rid, sid[, grp, carried]): equalities and two inequalities, maximum; further inequalities are tested as well, then it is maximal.
+def _ordered(t: DataFrame, keys: list[str], first: Conjunct | None) -> tuple[DataFrame, list[str]]:
+    """Rows dealt out by key and sorted for a sweep: S before R at ties of a strict comparison. Without equalities all rows are one key."""
+    if not keys:
+        t, keys = t.withColumn("kp", F.lit(0)), ["kp"]
+    tie = F.col("side").desc() if first and first.op in ("<", ">") else F.col("side").asc()
+    return t.repartition("kp").sortWithinPartitions(*keys, F.col("v0"), tie, "v1", "rid", "sid"), keys
+
+
+def double_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, carry: str = "pool", roles: tuple[list[Conjunct], list[Conjunct]] | None = None, trace: bool = False, bands: int | None = None) -> DataFrame:
+    """(rid, sid[, grp, carried]): equalities and two inequalities, maximum; with a further condition, or other shapes, maximal.
 
     Rows of a key are walked upwards on the first inequality's value, S before R at ties of a strict comparison. Each S
     row takes the free R row with the largest second value below its own (``carry='pool'``); ``'merge'`` and ``'resort'``
-    walk in groups. One shuffle by key and one sort; a task streams its keys and holds the free R rows of one.
+    walk in groups. One shuffle by key and one sort; a task streams its rows and holds the free R rows of one key.
+    Further inequalities and an SQL residual are tested on the way, all free S rows of a group for each R row.
+
+    With ``bands`` over 1 the R rows of a key are cut into ranges of the second value. The highest range is walked first;
+    S rows that find nothing there go on to the next one down, where they come in the same order, so the answer is the same
+    and no task holds more than a range of the free R rows. By default the keys of large inputs are counted, and cut
+    where one is too large for a task.
     """
     p = as_predicate(on)
-    if p.residual or len(p.orders) < 2:
-        raise ValueError(f"double_sweep takes two or more inequalities and no other residual, not {p}")
-    (first, second), extra = roles or pick_roles(p)
+    plain = len(p.orders) == 2 and not p.residual
+    chosen, extra = roles or pick_roles(p)
+    first, second = (*chosen, None, None)[:2]
     keys = key_names(p)
-    t = tag_sides(r, s, p, r_id, s_id, [first, second], extra)
-    tie = F.col("side").desc() if first.op in ("<", ">") else F.col("side").asc()
-    values = [f"v{i}" for i in range(2 + len(extra))]
-    t = t.repartition("kp") if keys else t.coalesce(1)
-    t = t.sortWithinPartitions(*keys, F.col("v0"), tie, "v1", "rid", "sid")
-    strict = second.op in ("<", ">")
-    tests = [_lt(c.op in ("<", ">")) for c in (second, *extra)]
-
-    def walk(rows: Iterator[tuple]) -> Iterator[tuple]:
-        if extra:
-            return sweep_residual(((side, v[0], (key, v[1:])) for side, v, key in rows), lambda a, b: all(f(x, y) for f, x, y in zip(tests, a, b, strict=True)))
-        flat = ((side, v[0], key) for side, v, key in rows)
-        return sweep_pool(flat, strict) if carry == "pool" else sweep_groups(flat, strict, carry)
+    t = tag_sides(r, s, p, r_id, s_id, chosen, extra, reads=bool(p.residual))
+    for k in range(len(chosen), 2):
+        t = t.withColumn(f"v{k}", F.lit(0))
+    strict = bool(second) and second.op in ("<", ">")
+    if bands is None:
+        bands = key_parts(t, keys, (r, s)) if plain and carry == "pool" and not trace else 1
+    if bands > 1 and plain:
+        return _banded(t, keys, first, strict, bands)
+    # when an inequality is missing its value is the same in all rows, and is not compared
+    tests = [*([_lt(strict)] if second else []), *(_lt(c.op in ("<", ">")) for c in extra)]
+    values = [*(["v1"] if second else []), *(f"v{i + 2}" for i in range(len(extra)))]
+    r_reads, s_reads = (p.reads[0], p.reads[1]) if p.residual else ((), ())
+    t, keys = _ordered(t, keys, first)
+    text, more = p.residual, [*(f"r_{c}" for c in r_reads), *(f"s_{c}" for c in s_reads)]
+
+    def walk(rows: Iterator[tuple], holds: Callable | None) -> Iterator[tuple]:
+        """Rows are (side, (v1, further values, residual's columns), id)."""
+        if plain:
+            flat = ((side, v[0], key) for side, v, key in rows)
+            return sweep_pool(flat, strict) if carry == "pool" else sweep_groups(flat, strict, carry)
+        n, split = len(values), len(r_reads)
+
+        def seen(side: int, v: tuple) -> tuple:
+            names, own = (r_reads, v[n : n + split]) if side == 0 else (s_reads, v[n + split :])
+            return v[:n], dict(zip(names, own, strict=True)) if holds else None
+
+        def fits(a: tuple, b: tuple) -> bool:
+            (x, left), (y, right) = a[1], b[1]
+            return all(f(i, j) for f, i, j in zip(tests, x, y, strict=True)) and (holds is None or holds(left, right))
+
+        return sweep_residual(((side, v[0] if second else 0, (key, (seen(side, v),))) for side, v, key in rows), fits)
 
     schema = T.StructType([T.StructField("rid", t.schema["rid"].dataType), T.StructField("sid", t.schema["sid"].dataType), T.StructField("grp", T.LongType()), T.StructField("carried", T.LongType())])
     arrow = to_arrow_schema(schema)
 
-    def frame(found: list[tuple]) -> pa.RecordBatch:
-        cols = list(zip(*found, strict=True))
-        for k in (0, 1):
-            if pa.types.is_struct(arrow.types[k]):
-                names = [f.name for f in arrow.types[k]]
-                cols[k] = [dict(zip(names, x, strict=True)) for x in cols[k]]
-        return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, arrow.types, strict=True)], schema=arrow)
-
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        pending: list[tuple] = []
-        for _, rows in _by_key(batches, keys, values[1:]):
-            pending += walk(iter(rows))
-            if len(pending) > 50_000:
-                yield frame(pending)
-                pending = []
+        holds, pending = compile_condition(text) if text else None, []
+        for _, rows in _by_key(batches, keys, [*values, *more]):
+            for found in walk(rows, holds):
+                pending.append(found)
+                if len(pending) > 50_000:
+                    yield _frame(pending, arrow)
+                    pending = []
         if pending:
-            yield frame(pending)
+            yield _frame(pending, arrow)
 
     out = t.mapInArrow(run, schema)
     return out if trace else out.select("rid", "sid")
 
 
-def _by_key(batches: Iterator[pa.RecordBatch], keys: list[str], values: list[str]) -> Iterator[tuple]:
-    """Runs of rows (side, values, id) of one key from a sorted stream. Struct ids become tuples."""
-    now, rows = None, []
+def _frame(found: list[tuple], arrow: pa.Schema) -> pa.RecordBatch:
+    """Rows as a batch; tuples become structs again."""
+    cols = list(zip(*found, strict=True))
+    for k, kind in enumerate(arrow.types):
+        if pa.types.is_struct(kind):
+            names = [f.name for f in kind]
+            cols[k] = [x if x is None else dict(zip(names, x, strict=True)) for x in cols[k]]
+    return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(cols, arrow.types, strict=True)], schema=arrow)
+
+
+def _banded(t: DataFrame, keys: list[str], first: Conjunct, strict: bool, bands: int) -> DataFrame:
+    """The sweep in ranges of the second value, from the highest down; each hands on the S rows that found nothing."""
+    cuts = t.agg(F.percentile_approx(F.col("v1").cast("double"), [k / bands for k in range(1, bands)], 10_000).alias("q")).first()["q"] or []
+    over = F.lit(0)
+    for c in sorted(set(cuts)):
+        over = over + F.when(F.col("v1") > c, 1).otherwise(0)
+    cols = t.columns
+    t = stored(t.withColumn("band", over))
+    schema = T.StructType([*(t.schema[c] for c in cols), T.StructField("got", t.schema["rid"].dataType)])
+    arrow = to_arrow_schema(schema)
+    missed = out = None
+    for band in range(len(set(cuts)), -1, -1):
+        rows = t.filter(F.col("band") == band).drop("band")
+        rows = rows if missed is None else rows.unionByName(missed)
+        rows, by = _ordered(rows, keys, first)
+        order = rows.columns
+
+        def run(batches: Iterator[pa.RecordBatch], by: list[str] = by) -> Iterator[pa.RecordBatch]:
+            pending = []
+            for _, group in _by_key(batches, by, ["v1", *cols]):
+                for row, got in sweep_band(((side, v[0], v[1:], key) for side, v, key in group), strict):
+                    pending.append((*row, got))
+                    if len(pending) > 50_000:
+                        yield _frame(pending, arrow)
+                        pending = []
+            if pending:
+                yield _frame(pending, arrow)
+
+        done = stored(rows.select(*order).mapInArrow(run, schema))
+        pairs = done.filter("got IS NOT NULL").select(F.col("got").alias("rid"), "sid")
+        out = pairs if out is None else out.unionByName(pairs)
+        missed = done.filter("got IS NULL").drop("got")
+    return out
+
+
+def _by_key(batches: Iterator[pa.RecordBatch], keys: list[str], values: list[str]) -> Iterator[tuple[tuple, Iterator[tuple]]]:
+    """Each key of a sorted stream with its rows (side, values, id), which are read as they are asked for. Struct values become tuples."""
     plain = lambda x: tuple(x.values()) if isinstance(x, dict) else x
-    for batch in batches:
-        col = {n: batch.column(n).to_pylist() for n in (*keys, *values, "side", "rid", "sid")}
-        for i, side in enumerate(col["side"]):
-            k = tuple(col[x][i] for x in keys)
-            if k != now and rows:
-                yield now, rows
-                rows = []
-            now = k
-            rows.append((side, tuple(col[v][i] for v in values), plain(col["sid" if side else "rid"][i])))
-    if rows:
-        yield now, rows
+    named = lambda x: "NaN" if isinstance(x, float) and x != x else x  # noqa: E731  a NaN is not itself in Python
+
+    def stream() -> Iterator[tuple]:
+        for batch in batches:
+            lists = {n: batch.column(n).to_pylist() for n in {*keys, *values, "side", "rid", "sid"}}
+            cols = [[plain(x) for x in c] if c and isinstance(c[0], dict) or any(isinstance(x, dict) for x in c[:1000]) else c for c in (lists[v] for v in values)]
+            rows = zip(*cols, strict=True) if cols else ((),) * len(batch)
+            for key, side, row, rid, sid in zip(zip(*(lists[k] for k in keys), strict=True), lists["side"], rows, lists["rid"], lists["sid"], strict=True):
+                yield tuple(map(named, key)), side, row, plain(sid if side else rid)
+
+    for key, rows in groupby(stream(), key=lambda x: x[0]):
+        yield key, (row[1:] for row in rows)
 
 
 def merge_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids, compress: bool = False, **how) -> DataFrame:
-    """(rid, sid) by the form of merging that fits the predicate's shape; ``compress`` sweeps groups of equal rows."""
+    """(rid, sid) by the form of merging that fits the predicate's shape; ``compress`` sweeps groups of equal rows.
+
+    An SQL residual is tested on the way, for a maximal answer, as far as ``plans.residual`` reads it.
+    """
     p = as_predicate(on)
-    if p.residual:
-        raise ValueError("merging takes comparisons of columns only; use greedy or flow for other conditions")
     if compress:
         return weighted_sweep(r, s, p, r_id, s_id)
-    if not p.orders:
+    if not p.orders and not p.residual:
         return rank_pair(r, s, p, r_id, s_id, **how)
-    return (single_sweep if len(p.orders) == 1 else double_sweep)(r, s, p, r_id, s_id, **how)
+    return (single_sweep if len(p.orders) == 1 and not p.residual else double_sweep)(r, s, p, r_id, s_id, **how)
 
 
 def sweep_weighted(rows: Iterator[tuple], strict: bool = True) -> Iterator[tuple]:
@@ -346,13 +432,12 @@ def weighted_sweep(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: I
         raise ValueError("weighted_sweep takes one or two inequalities")
     (r_cols, s_cols), (r_strict, s_strict) = attrs(p), strict_attrs(p)
     gr, gs = stored(group_side(r, r_cols, r_id, r_strict)), stored(group_side(s, s_cols, s_id, s_strict))
-    keys, ids = key_names(p), ["__gid", "__size"]
+    ids = ["__gid", "__size"]
     t = tag_sides(gr, gs, p, ids, ids, p.orders)
     if len(p.orders) == 1:
         t = t.withColumn("v1", F.lit(0))
     strict = len(p.orders) == 2 and p.orders[1].op in ("<", ">")
-    tie = F.col("side").desc() if p.orders[0].op in ("<", ">") else F.col("side").asc()
-    t = (t.repartition("kp") if keys else t.coalesce(1)).sortWithinPartitions(*keys, F.col("v0"), tie, "v1", "rid", "sid")
+    t, keys = _ordered(t, key_names(p), p.orders[0])
     kinds = [T.StructField(n, g.schema["__gid"].dataType) for n, g in (("u", gr), ("v", gs))]
     schema = T.StructType([*kinds, T.StructField("flow", T.LongType())])
     arrow = to_arrow_schema(schema)
@@ -387,4 +472,12 @@ def spill_trace(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     return t.filter("carried > 0").select("rid", "sid", (F.col("grp") - F.col("carried")).alias("from_group"), F.col("grp").alias("to_group"), "carried")
 
 
-__all__ = ["rank_pair", "single_sweep", "double_sweep", "merge_match", "merge_groups", "spill_trace", "weighted_sweep", "sweep_weighted", "sweep_pool", "sweep_groups", "sweep_residual"]
+def spill_share(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids, s_id: Ids) -> DataFrame:
+    """(pairs, carried_rows, carried_groups, share): matched rows that were carried over a group or more, the groups they crossed, and their share of all pairs."""
+    t = double_sweep(r, s, on, r_id, s_id, trace=True)
+    crossed = F.coalesce(F.sum("carried"), F.lit(0))
+    counts = t.agg(F.count("*").alias("pairs"), F.count_if(F.col("carried") > 0).alias("carried_rows"), crossed.alias("carried_groups"))
+    return counts.withColumn("share", F.when(F.col("pairs") > 0, F.col("carried_rows") / F.col("pairs")).otherwise(0.0))
+
+
+__all__ = ["spill_share", "sweep_band", "rank_pair", "single_sweep", "double_sweep", "merge_match", "merge_groups", "spill_trace", "weighted_sweep", "sweep_weighted", "sweep_pool", "sweep_groups", "sweep_residual"]

@@ -97,8 +97,10 @@ def prepare_side(df: DataFrame, cols: Sequence[str], ids: Ids, null_safe: Sequen
     return present(df, strict).select(id_column(ids).alias("id"), *cols)
 
 
-def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids, orders: Sequence[Conjunct], extra: Sequence[Conjunct] = ()) -> DataFrame:
-    """Both sides in one table: kp, k0 …, v0 … (numbers, larger is better for S), x0 … , side (0 for R), rid, sid.
+def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids, orders: Sequence[Conjunct], extra: Sequence[Conjunct] = (), reads: bool = False) -> DataFrame:
+    """Both sides in one table: kp, k0 …, v0 … (numbers, larger is better for S), side (0 for R), rid, sid.
+
+    ``reads`` adds the columns of the residual, as r_… and s_….
 
     For ``>`` and ``>=`` the value is turned round, so that what follows only sees ``<`` and ``<=``. Columns that are no
     numbers, or of another family on the other side, are replaced by their rank among both sides' values. ``kp`` is a
@@ -111,8 +113,9 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
     used = [*keys, *orders, *extra]
     sides = []
     for side, (df, ids, name, null_ok) in enumerate(((r, r_id, "left", safe), (s, s_id, "right", safe_s))):
-        cols = list(dict.fromkeys(getattr(c, name) for c in used))
-        d = prepare_side(df, cols, ids, null_ok)
+        strict = {getattr(c, name) for c in used} - set(null_ok)
+        cols = list(dict.fromkeys([*(getattr(c, name) for c in used), *(p.reads[side] if reads else ())]))
+        d = prepare_side(df, cols, ids, [c for c in cols if c not in strict])
         kinds = {f.name: f.dataType for f in d.schema.fields}
         out = [F.col(getattr(c, name)).alias(f"k{i}") for i, c in enumerate(keys)]
         ranked = []
@@ -125,6 +128,9 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
             elif isinstance(other, (T.FloatType, T.DoubleType)):
                 mine = mine.cast("double")
             out.append((-mine if c.op[0] == ">" and i not in ranked else mine).alias(f"v{i}"))
+        if reads:
+            both_sides = ((r, "r", p.reads[0]), (s, "s", p.reads[1]))
+            out += [(F.col(c) if k == side else F.lit(None).cast(frame.schema[c].dataType)).alias(f"{mark}_{c}") for k, (frame, mark, names) in enumerate(both_sides) for c in names]
         void = F.lit(None)
         rid, sid = (F.col("id"), void.cast(_id_type(s, s_id))) if side == 0 else (void.cast(_id_type(r, r_id)), F.col("id"))
         sides.append((d.select(*out, F.lit(side).alias("side"), rid.alias("rid"), sid.alias("sid")), ranked))
@@ -143,6 +149,43 @@ def _id_type(df: DataFrame, ids: Ids) -> T.DataType:
     return df.select(id_column(ids).alias("id")).schema["id"].dataType
 
 
+def plan_bytes(*frames: DataFrame) -> int:
+    """Bytes that Spark expects the inputs to have, from file sizes; very large where it cannot tell."""
+    return sum(int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) for df in frames)
+
+
+#: Inputs up to this size have no key that a task could not hold.
+SMALL_BYTES = 256 << 20
+#: Rows of one key that one task should sort or rank.
+KEY_ROWS = 5_000_000
+
+
+def key_parts(t: DataFrame, keys: Sequence[str], inputs: Sequence[DataFrame]) -> int:
+    """Into how many parts the largest key should be cut: 1 for small inputs, else by a count of the keys."""
+    if plan_bytes(*inputs) <= SMALL_BYTES:
+        return 1
+    top = t.groupBy(*keys).agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+    return -(-top // KEY_ROWS) or 1
+
+
+def numbered(df: DataFrame, keys: Sequence[str], order: Sequence[str], name: str, parts: int = 1) -> DataFrame:
+    """``df`` with its rows numbered from 1 within each key.
+
+    With ``parts`` over 1 no task holds a whole key: rows are numbered within hash buckets and shifted by the counts before
+    them, so the order is by bucket first.
+    """
+    if parts <= 1:
+        return df.withColumn(name, F.row_number().over(Window.partitionBy(*keys).orderBy(*order)).cast("long"))
+    t = df.withColumn("__bucket", F.pmod(F.xxhash64(*order), F.lit(parts)))
+    sizes = t.groupBy(*keys, "__bucket").agg(F.count("*").alias("__n"))
+    first = sizes.withColumn("__first", F.sum("__n").over(Window.partitionBy(*keys).orderBy("__bucket")) - F.col("__n")).drop("__n")
+    named = first.select(*(F.col(k).alias(f"__k{i}") for i, k in enumerate(keys)), F.col("__bucket").alias("__b"), "__first")
+    own = F.row_number().over(Window.partitionBy(*keys, "__bucket").orderBy(*order))
+    on = [F.col(k).eqNullSafe(F.col(f"__k{i}")) for i, k in enumerate(keys)] + [F.col("__bucket") == F.col("__b")]
+    joined = t.withColumn("__own", own).join(named, on)
+    return joined.withColumn(name, (F.col("__own") + F.col("__first")).cast("long")).drop("__own", "__first", "__bucket", "__b", *(f"__k{i}" for i in range(len(keys))))
+
+
 def key_names(p: MatchPredicate) -> list[str]:
     return ["kp", *(f"k{i}" for i in range(len(p.keys)))] if p.keys else []
 

@@ -6,14 +6,12 @@ against formulas of another derivation.
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .operators import exact, flow, fulljoin, greedy, joins, match, merge, quality
 from .plans import cost
-from .plans.inputs import stored
+from .plans.inputs import shared_folder, stored
 from .sources import datagen, workloads
 from .sources.catalog import fixture, load
 
@@ -235,10 +233,48 @@ def merge_groups_attribution(spark: SparkSession, d: str) -> DataFrame:
     return merge.merge_groups(*workloads.attribution(spark, d))
 
 
-@query("SELECT TRUE later_groups, TRUE found")
-def spill_trace_checks(spark: SparkSession, d: str) -> DataFrame:
+def _spill(r: str, s: str) -> str:
+    """(pairs, carried_rows, carried_groups) for two inequalities over (k, a, b, id) rows: the pool's rows keep the group that they came in."""
+    return f"""WITH RECURSIVE u AS (SELECT k, a, b, id, 0 side FROM ({r}) UNION ALL SELECT k, a, b, id, 1 FROM ({s})),
+      t AS (SELECT *, row_number() OVER (PARTITION BY k ORDER BY a, side DESC, b, id) n FROM u),
+      go AS (SELECT DISTINCT k, CAST(0 AS BIGINT) n, CAST(1 AS INT) last, CAST(0 AS BIGINT) grp, CAST([] AS STRUCT(b DOUBLE, id BIGINT, born BIGINT)[]) pool, CAST(-1 AS BIGINT) waited FROM t
+        UNION ALL
+        SELECT k, n, side, grp, CASE WHEN side = 0 THEN list_append(pool, {{'b': b, 'id': id, 'born': grp}}) WHEN best IS NULL THEN pool ELSE list_filter(pool, lambda x: x.id != best.id) END, CASE WHEN side = 1 AND best IS NOT NULL THEN grp - best.born ELSE -1 END
+        FROM (SELECT t.k, t.n, t.side, CAST(t.b AS DOUBLE) b, t.id, go.grp + CASE WHEN t.side = 0 AND go.last = 1 THEN 1 ELSE 0 END grp, go.pool, list_max(list_filter(go.pool, lambda x: x.b < t.b)) best FROM go JOIN t ON t.k = go.k AND t.n = go.n + 1))
+      SELECT CAST(count(*) FILTER (waited >= 0) AS BIGINT) pairs, CAST(count(*) FILTER (waited > 0) AS BIGINT) carried_rows, CAST(coalesce(sum(waited) FILTER (waited > 0), 0) AS BIGINT) carried_groups FROM go"""
+
+
+@query("SELECT *, carried_rows / pairs share FROM (" + _spill(_VIEWS2.replace("value b", "value b, event_id id"), _BUYS2.replace("value b", "value b, event_id id")) + ")")
+def spill_counts(spark: SparkSession, d: str) -> DataFrame:
+    return merge.spill_share(*workloads.attribution(spark, d, True))
+
+
+@query("SELECT carried_rows n, carried_groups carried, CAST(0 AS BIGINT) wrong FROM (" + _spill(_VIEWS2.replace("value b", "value b, event_id id"), _BUYS2.replace("value b", "value b, event_id id")) + ")")
+def spill_trace_counts(spark: SparkSession, d: str) -> DataFrame:
     t = merge.spill_trace(*workloads.attribution(spark, d, True))
-    return t.agg(F.min(F.col("to_group") - F.col("from_group") == F.col("carried")).alias("later_groups"), (F.count("*") > 0).alias("found"))
+    return t.agg(F.count("*").alias("n"), F.sum("carried").alias("carried"), F.count_if(F.col("to_group") - F.col("from_group") != F.col("carried")).alias("wrong"))
+
+
+@query(_pool(_VIEWS2, _BUYS2))
+def double_sweep_banded_sizes(spark: SparkSession, d: str) -> DataFrame:
+    """The sweep of a hot key's form, in ranges of the second value."""
+    r, s, on, a, b = workloads.attribution(spark, d, True)
+    sizes = _by_key(merge.double_sweep(r, s, on, a, b, bands=4), r, a, "user_id")
+    return sizes.unionByName(s.select(F.col("user_id").alias("k")).distinct().join(r.select(F.col("user_id").alias("k")), "k", "left_anti").withColumn("size", F.lit(0).cast("long")))
+
+
+@query(_CLEAN)
+def residual_sql_checks(spark: SparkSession, d: str) -> DataFrame:
+    """Merging with a condition that compares no single columns, tested in the sweep."""
+    r, s, on, a, b = workloads.attribution(spark, d, True)
+    w = (r, s, on + " AND (r.event_id + s.event_id) % 3 <> 0 AND abs(r.value - s.value) BETWEEN 1 AND 80", a, b)
+    return _checks(merge.merge_match(*w), w)
+
+
+@query("SELECT k, CAST(coalesce(size, 0) AS BIGINT) size FROM (SELECT DISTINCT o_custkey k FROM orders WHERE o_orderstatus = 'O') LEFT JOIN (SELECT o_custkey k, sum(least(n, m)) size FROM (SELECT o_custkey, o_orderpriority, count(*) n FROM orders WHERE o_orderstatus = 'O' GROUP BY 1, 2) JOIN (SELECT o_custkey, o_orderpriority, count(*) m FROM orders WHERE o_orderstatus = 'F' GROUP BY 1, 2) USING (o_custkey, o_orderpriority) GROUP BY 1) USING (k)")
+def rank_size_by_key(spark: SparkSession, d: str) -> DataFrame:
+    w = workloads.orders(spark, d)
+    return _by_key(merge.rank_pair(*w), w[0], "o_orderkey", "o_custkey")
 
 
 # --- flow -------------------------------------------------------------------------------------------------------------
@@ -288,6 +324,37 @@ def flow_variants_docs(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+@query(_DOC_SIZE)
+def flow_size_docs(spark: SparkSession, d: str) -> DataFrame:
+    return flow.flow_size(*workloads.docs(spark, d, True))
+
+
+@query("SELECT size FROM (" + _hall(*_PARTS) + ")")
+def flow_distributed_parts(spark: SparkSession, d: str) -> DataFrame:
+    """The reduced network solved by rounds of joins, as for networks that no task can hold."""
+    return flow.flow_size(*workloads.parts(spark, d), algo="distributed")
+
+
+_PATH = "WITH r AS (SELECT range id FROM range(1000)), s AS (SELECT range id FROM range(999)) SELECT CAST((SELECT count(*) FROM r JOIN s USING (id)) AS BIGINT) pairs, CAST(0 AS BIGINT) bad_pairs, CAST(0 AS BIGINT) r_twice, CAST(0 AS BIGINT) s_twice"
+
+
+def _path(spark: SparkSession) -> tuple:
+    """A path of 1,999 nodes: every R row fits its own and the next S row."""
+    return spark.sql("SELECT id, id x FROM range(1000)"), spark.sql("SELECT id, id x FROM range(999)"), "abs(r.x - s.x) <= 1", "id", "id"
+
+
+@query(_PATH)
+def flow_components_path(spark: SparkSession, d: str) -> DataFrame:
+    w = _path(spark)
+    return quality.check_matching(stored(flow.flow_match(*w, split="components", grouping=False)), *w)
+
+
+@query(_PATH)
+def exact_components_path(spark: SparkSession, d: str) -> DataFrame:
+    w = _path(spark)
+    return quality.check_matching(stored(exact.join_then_match(*w)), *w)
+
+
 @query("SELECT CAST(0 AS BIGINT) over_cap, CAST(0 AS BIGINT) over_u, CAST(0 AS BIGINT) over_v, size \"value\" FROM (" + _hall(*_PARTS) + ")")
 def flow_checks(spark: SparkSession, d: str) -> DataFrame:
     return flow.check_flow(stored(flow.solve_flow(flow.flow_network(*workloads.parts(spark, d))[2])))
@@ -307,19 +374,26 @@ def flow_match_checks(spark: SparkSession, d: str) -> DataFrame:
 # --- greedy, baselines, measures --------------------------------------------------------------------------------------
 
 _SCAN = """WITH RECURSIVE r AS (SELECT n_nationkey id, n_regionkey k, row_number() OVER (ORDER BY n_nationkey) n FROM nation),
-  go AS (SELECT CAST(0 AS BIGINT) n, NULL::INT rid, NULL::INT sid, CAST([] AS INT[]) used UNION ALL
-    SELECT n, id, hit, CASE WHEN hit IS NULL THEN used ELSE list_append(used, hit) END FROM (SELECT r.n, r.id, go.used, (SELECT min(r_regionkey) FROM region WHERE r_regionkey = r.k AND NOT list_contains(go.used, r_regionkey)) hit FROM go JOIN r ON r.n = go.n + 1))
+  go AS (SELECT CAST(0 AS BIGINT) n, NULL::BIGINT rid, NULL::BIGINT sid, CAST([] AS BIGINT[]) used UNION ALL
+    SELECT n, id, hit, CASE WHEN hit IS NULL THEN used ELSE list_append(used, hit) END FROM (SELECT r.n, r.id, go.used, (SELECT min(s_suppkey) FROM supplier WHERE s_nationkey % 5 = r.k AND s_nationkey >= r.id AND NOT list_contains(go.used, s_suppkey)) hit FROM go JOIN r ON r.n = go.n + 1))
   SELECT rid, sid FROM go WHERE sid IS NOT NULL"""
 
 
+def _nations(spark: SparkSession, d: str) -> tuple:
+    """Nations and suppliers of the same remainder, from a nation of a number as large."""
+    r = load(spark, d, "nation").select(F.col("n_nationkey").cast("long").alias("n_nationkey"), "n_regionkey")
+    s = load(spark, d, "supplier").select("s_suppkey", (F.col("s_nationkey") % 5).alias("rest"), "s_nationkey")
+    return r, s, "r.n_regionkey = s.rest AND r.n_nationkey <= s.s_nationkey", "n_nationkey", "s_suppkey"
+
+
 @query(_SCAN)
 def greedy_sequential_small(spark: SparkSession, d: str) -> DataFrame:
-    return greedy.greedy_match(*workloads.nations(spark, d), strategy="sequential")
+    return greedy.greedy_match(*_nations(spark, d), strategy="sequential")
 
 
 @query(_SCAN)
 def greedy_rounds_exact(spark: SparkSession, d: str) -> DataFrame:
-    return greedy.greedy_match(*workloads.nations(spark, d), strategy="rounds", exact_order=True)
+    return greedy.greedy_match(*_nations(spark, d), strategy="rounds", exact_order=True)
 
 
 @query(_CLEAN)
@@ -332,6 +406,14 @@ def greedy_rotation_checks(spark: SparkSession, d: str) -> DataFrame:
 def greedy_ten_inequalities_checks(spark: SparkSession, d: str) -> DataFrame:
     r, s, on, a, b = workloads.ten_inequalities(spark, d, 0.3)
     w = (stored(r), stored(s), on, a, b)
+    return _checks(greedy.greedy_match(*w, strategy="rotation"), w)
+
+
+@query(_CLEAN)
+def greedy_sql_rules_checks(spark: SparkSession, d: str) -> DataFrame:
+    """Each row's own rule, read by the scan itself."""
+    r, s, on, a, b = workloads.own_rules(spark, d)
+    w = (stored(r), s.select("s_suppkey", "s_acctbal", "s_nationkey"), on, a, b)
     return _checks(greedy.greedy_match(*w, strategy="rotation", blocks=3), w)
 
 
@@ -420,29 +502,38 @@ def bound_degree_jobs(spark: SparkSession, d: str) -> DataFrame:
     return quality.bound_degree(fulljoin.theta_join(*w), w[0].count(), 0.4)
 
 
-@query("SELECT TRUE greedy_holds, TRUE merge_holds")
+_DEG_S = f"SELECT CAST(max(least(n, degree)) AS BIGINT) h FROM (SELECT degree, row_number() OVER (ORDER BY degree DESC) n FROM (SELECT sid, count(*) degree FROM ({_EDGES3}) GROUP BY 1))"
+
+
+@query(f"WITH t AS (SELECT CAST(sum(size) AS BIGINT) maximum FROM ({_hall(*_JOBS3)}) q), b AS (SELECT greatest(({_DEG} SELECT CAST(max(least(n, degree)) AS BIGINT) FROM k), ({_DEG_S}), CAST(ceil((SELECT maximum FROM t) / 2) AS BIGINT)) bound) SELECT bound, maximum merged, TRUE greedy_holds FROM t, b")
 def bounds_report(spark: SparkSession, d: str) -> DataFrame:
+    """The best lower bound of a maximal matching, merge's size, and whether greedy reaches the bound."""
     w = workloads.jobs(spark, d, 3)
     e = stored(fulljoin.theta_join(*w))
-    top = flow.flow_size(*w).first()["size"]
-    b = quality.bound_combined(e, top)
+    b = quality.bound_combined(e, flow.flow_size(*w).first()["size"])
     g = greedy.greedy_match(*w, strategy="rounds").agg(F.count("*").alias("g"))
-    m = merge.merge_match(*w).agg(F.count("*").alias("m"))
-    return b.crossJoin(g).crossJoin(m).select((F.col("g") >= F.col("bound")).alias("greedy_holds"), (F.col("m") >= F.col("bound")).alias("merge_holds"))  # one row each
+    m = merge.merge_match(*w).agg(F.count("*").alias("merged"))
+    return b.crossJoin(g).crossJoin(m).select("bound", "merged", (F.col("g") >= F.col("bound")).alias("greedy_holds"))  # one row each
 
 
-@query("SELECT CAST(56 AS BIGINT) * 0 + n pairs, n maximum, CAST(1 AS DOUBLE) ratio, CAST(ceil(n / 2) AS BIGINT) half_bound FROM (SELECT CAST(sum(least(a.c, b.c)) AS BIGINT) n FROM (SELECT lang, source, count(*) c FROM (" + _DOCS_R + ") GROUP BY 1, 2) a JOIN (SELECT lang, source, count(*) c FROM (" + _DOCS_S + ") GROUP BY 1, 2) b USING (lang, source))")
+@query("SELECT n pairs, n maximum, CAST(1 AS DOUBLE) ratio, CAST(ceil(n / 2) AS BIGINT) half_bound FROM (SELECT CAST(sum(least(a.c, b.c)) AS BIGINT) n FROM (SELECT lang, source, count(*) c FROM (" + _DOCS_R + ") GROUP BY 1, 2) a JOIN (SELECT lang, source, count(*) c FROM (" + _DOCS_S + ") GROUP BY 1, 2) b USING (lang, source))")
 def match_ratio_docs(spark: SparkSession, d: str) -> DataFrame:
     w = workloads.docs(spark, d)
     return quality.match_ratio(merge.merge_match(*w), *w)
 
 
-@query("SELECT CAST(1 AS BIGINT) merged, CAST(2 AS BIGINT) maximum, TRUE zigzag")
+#: The three rows and two rows of the worked example, and the picks (r, s, turn) of the sweep on it.
+_TRAP = "WITH r AS (SELECT * FROM (VALUES (1, 1, 105, 47), (2, 9, 110, 42), (3, 11, 120, 49)) t(id, x, y, z)), s AS (SELECT * FROM (VALUES (1, 10, 111, 50), (2, 12, 108, 60)) t(id, x, y, z)), e AS (SELECT r.id rid, s.id sid FROM r JOIN s ON r.x < s.x AND r.y < s.y AND r.z < s.z)"
+
+
+@query(f"""{_TRAP}, m AS (SELECT arg_max(rid, z) rid, sid, 1 seq FROM e JOIN r ON r.id = rid WHERE sid = 1 GROUP BY sid),
+  best AS (SELECT max(n) maximum FROM (SELECT 1 n FROM e UNION ALL SELECT 2 FROM e a JOIN e b ON a.rid < b.rid AND a.sid != b.sid))
+  SELECT (SELECT count(*) FROM m) merged, (SELECT CAST(maximum AS BIGINT) FROM best) maximum, count(*) zigzags FROM m JOIN e a ON a.sid = m.sid AND a.rid != m.rid JOIN e b ON b.rid = m.rid AND b.sid != m.sid WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.rid = a.rid AND e.sid = b.sid)""")
 def three_inequalities_trap(spark: SparkSession, d: str) -> DataFrame:
     r, s, on, _ = fixture(spark, "three_lt_trap")
     m = stored(merge.double_sweep(r, s, on, "id", "id", trace=True).select("rid", "sid", F.row_number().over(_order("grp")).alias("seq")))
     z = quality.count_zigzags(m, fulljoin.theta_join(r, s, on, "id", "id"))
-    return m.agg(F.count("*").alias("merged")).crossJoin(flow.flow_size(r, s, on, "id", "id").withColumnRenamed("size", "maximum")).crossJoin(z).select("merged", "maximum", (F.col("zigzags") > 0).alias("zigzag"))  # one row each
+    return m.agg(F.count("*").alias("merged")).crossJoin(flow.flow_size(r, s, on, "id", "id").withColumnRenamed("size", "maximum")).crossJoin(z).select("merged", "maximum", "zigzags")  # one row each
 
 
 def _order(col: str):
@@ -482,6 +573,27 @@ def all_or_none_edges(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+def _counts_by_keys(a: str, b: str) -> str:
+    side = lambda odd: f"SELECT {a}, {b} FROM lineitem WHERE l_linenumber % 2 = {odd}"
+    return f"SELECT '{a}, {b}' keys, (SELECT count(*) FROM ({side(1)})) r_rows, (SELECT count(*) FROM ({side(0)})) s_rows, CAST(sum(n * m) AS BIGINT) edges, sum(n * m) / ((SELECT count(*) FROM ({side(1)})) * (SELECT count(*) FROM ({side(0)}))) selectivity FROM (SELECT {a}, {b}, count(*) n FROM ({side(1)}) GROUP BY 1, 2) JOIN (SELECT {a}, {b}, count(*) m FROM ({side(0)}) GROUP BY 1, 2) USING ({a}, {b})"
+
+
+@query(" UNION ALL ".join(_counts_by_keys(*k) for k in _LINE_KEYS))
+def selectivity_by_keys(spark: SparkSession, d: str) -> DataFrame:
+    parts = [fulljoin.join_size(*workloads.lineitem_keys(spark, d, k)[:3]).select(F.lit(", ".join(k)).alias("keys"), "*") for k in _LINE_KEYS]
+    return parts[0].unionByName(parts[1]).unionByName(parts[2])
+
+
+@query("SELECT 'orders' workload, count(*) edges FROM orders r JOIN orders s USING (o_custkey, o_orderpriority) WHERE r.o_orderstatus = 'O' AND s.o_orderstatus = 'F' UNION ALL SELECT 'attribution', count(*) FROM events r JOIN events s ON r.user_id = s.user_id AND r.ts < s.ts WHERE r.event_type = 'view' AND s.event_type = 'purchase' UNION ALL SELECT 'jobs', count(*) FROM customer JOIN supplier ON c_acctbal < s_acctbal AND c_custkey % 50 < s_suppkey % 50")
+def full_join_counts(spark: SparkSession, d: str) -> DataFrame:
+    parts = {"orders": workloads.orders(spark, d), "attribution": workloads.attribution(spark, d), "jobs": workloads.jobs(spark, d, 4)}
+    out = None
+    for name, w in parts.items():
+        n = fulljoin.theta_join(*w).agg(F.count("*").alias("edges")).select(F.lit(name).alias("workload"), "edges")
+        out = n if out is None else out.unionByName(n)
+    return out
+
+
 # --- outer forms, reports, other joins --------------------------------------------------------------------------------
 
 
@@ -500,6 +612,26 @@ def match_all_columns(spark: SparkSession, d: str) -> DataFrame:
     return match.match_join(*workloads.orders(spark, d), columns="all")
 
 
+@query("WITH m AS (" + _ORDERS + ") SELECT rid, o_orderkey sid FROM orders LEFT JOIN m ON sid = o_orderkey WHERE o_orderstatus = 'F'")
+def outer_right_orders(spark: SparkSession, d: str) -> DataFrame:
+    return match.match_join(*workloads.orders(spark, d), method="merge", how="right")
+
+
+@query("SELECT * FROM (" + _ORDERS + ") ORDER BY rid, sid LIMIT 25")
+def match_first_pairs(spark: SparkSession, d: str) -> DataFrame:
+    """A top-k report of the pairs."""
+    return match.first_matches(merge.rank_pair(*workloads.orders(spark, d)), 25)
+
+
+_BOTH_WAYS = "a AS (" + _sweep(*_JOBS3) + "), b AS (" + _ranks("SELECT c_custkey id, c_nationkey k FROM customer", "SELECT s_suppkey id, s_nationkey k FROM supplier", "k") + ")"
+
+
+@query(f"WITH {_BOTH_WAYS} SELECT (SELECT count(*) FROM a JOIN b USING (rid, sid)) pairs_both, (SELECT count(*) FROM a ANTI JOIN b USING (rid, sid)) pairs_a, (SELECT count(*) FROM b ANTI JOIN a USING (rid, sid)) pairs_b, (SELECT count(*) FROM a JOIN b USING (rid)) r_both, (SELECT count(*) FROM a ANTI JOIN b USING (rid)) r_a, (SELECT count(*) FROM b ANTI JOIN a USING (rid)) r_b")
+def match_agreement(spark: SparkSession, d: str) -> DataFrame:
+    """What two answers share: with the inequality and without it."""
+    return match.agreement(merge.merge_match(*workloads.jobs(spark, d, 3)), merge.merge_match(*workloads.jobs(spark, d, 1)))
+
+
 _HITS = "WITH m AS (" + _sweep(*_JOBS3) + "), t AS (SELECT c_mktsegment, c_nationkey, rid FROM customer LEFT JOIN m ON rid = c_custkey)"
 
 
@@ -539,15 +671,53 @@ def first_fit_contrast(spark: SparkSession, d: str) -> DataFrame:
     return greedy.first_fit_contrast(*workloads.attribution(spark, d))
 
 
+def _cycles(spark: SparkSession, d: str, split: str | None) -> DataFrame:
+    """(rid, sid, batch) of matching views with purchases in cycles; ``split`` says which events come in the first one."""
+    from .streaming.cycles import cycle_match, pairs
+
+    folder = f"{shared_folder(spark)}/cycles-{spark.sql('select uuid()').first()[0]}"
+    table = load(spark, d, "events").select("event_id", "user_id", "ts", "event_type")
+    for part in (split, f"NOT ({split})") if split else ("true",):
+        table.filter(part).coalesce(1).write.mode("append").parquet(f"{folder}/in")
+    stream = spark.readStream.schema(table.schema).option("maxFilesPerTrigger", 1).parquet(f"{folder}/in")
+    q = cycle_match(stream, "event_type = 'view'", "event_type = 'purchase'", "r.user_id = s.user_id AND r.ts < s.ts", "event_id", "event_id", folder)
+    q.awaitTermination()
+    return pairs(spark, folder).select("rid", "sid", F.col("batch").cast("long").alias("batch"))
+
+
 @query(_sweep(_VIEWS, _BUYS))
 def stream_cycle_match(spark: SparkSession, d: str) -> DataFrame:
     """All events as one cycle of the stream: the batch answer."""
-    from .streaming.cycles import cycle_match, pairs
+    return _cycles(spark, d, None).select("rid", "sid")
+
+
+def _two_cycles(split: str) -> str:
+    """A first cycle on some events; a second one on its free rows and the others."""
+    some, rest = (lambda t: f"{t} AND ({split})"), (lambda t, side: f"{t} AND (NOT ({split}) OR event_id NOT IN (SELECT {side} FROM c0))")
+    return f"WITH c0 AS ({_sweep(some(_VIEWS), some(_BUYS))}), c1 AS ({_sweep(rest(_VIEWS, 'rid'), rest(_BUYS, 'sid'))}) SELECT rid, sid, CAST(0 AS BIGINT) batch FROM c0 UNION ALL SELECT rid, sid, 1 FROM c1"
+
 
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="cycles-")
-    folder = f"{base}/cycles-{spark.sql('select uuid()').first()[0]}"
+@query(_two_cycles("event_id % 3 = 0"))
+def stream_two_cycles(spark: SparkSession, d: str) -> DataFrame:
+    """What the first cycle leaves free meets the events of the second."""
+    return _cycles(spark, d, "event_id % 3 = 0")
+
+
+@query("""WITH RECURSIVE u AS (SELECT user_id k, epoch_us(ts) a, CAST(event_type = 'purchase' AS INT) side, event_id id FROM events WHERE event_type IN ('view', 'purchase')),
+  t AS (SELECT *, row_number() OVER (PARTITION BY k ORDER BY a, side, id) n FROM u),
+  go AS (SELECT DISTINCT k, CAST(0 AS BIGINT) n, CAST([] AS STRUCT(a BIGINT, id BIGINT)[]) q, NULL::BIGINT rid, NULL::BIGINT sid FROM t
+    UNION ALL
+    SELECT k, n, CASE WHEN side = 0 THEN list_append(q, {'a': a, 'id': id}) WHEN hit THEN q[2:] ELSE q END, CASE WHEN hit THEN q[1].id END, CASE WHEN hit THEN id END
+    FROM (SELECT *, side = 1 AND len(q) > 0 AND q[1].a < a hit FROM (SELECT t.k, t.n, t.side, t.a, t.id, list_filter(go.q, lambda x: x.a + 172800000000 > t.a) q FROM go JOIN t ON t.k = go.k AND t.n = go.n + 1)))
+  SELECT k "key", rid, sid FROM go WHERE sid IS NOT NULL""")
+def stream_online_greedy(spark: SparkSession, d: str) -> DataFrame:
+    """Each purchase takes the longest waiting view of its user, at once; views wait two days."""
+    from .streaming.cycles import event_stream, online_greedy
+
+    folder = f"{shared_folder(spark)}/online-{spark.sql('select uuid()').first()[0]}"
     table = load(spark, d, "events")
-    stream = spark.readStream.schema(table.schema).parquet(f"{d}/events.parque[t]").select("event_id", "user_id", "ts", "event_type")
-    q = cycle_match(stream, "event_type = 'view'", "event_type = 'purchase'", "r.user_id = s.user_id AND r.ts < s.ts", "event_id", "event_id", folder)
+    stream = event_stream(spark, f"{d}/events.parque[t]", table.schema).filter("event_type IN ('view', 'purchase')")
+    out = online_greedy(stream.withColumn("side", (F.col("event_type") == "purchase").cast("int")), "user_id", "ts", "event_id", "side", horizon_seconds=172_800)
+    q = out.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    return pairs(spark, folder).select("rid", "sid")
+    return spark.read.schema("key long, rid long, sid long").parquet(f"{folder}/out").filter("sid IS NOT NULL")

@@ -4,8 +4,11 @@ import pytest
 from pyspark.sql import functions as F
 
 from pairweave.operators import exact, flow, fulljoin, greedy, merge, quality
-from pairweave.operators.match import compare, match_join, match_report
-from pairweave.plans.inputs import stored, with_row_id
+from pairweave.functions.measure import stage_times, work
+from pairweave.operators.match import agreement, compare, first_matches, match_join, match_report
+from pairweave.plans.cost import explain_choice
+from pairweave.plans.inputs import numbered, stored, with_row_id
+from pairweave.plans.residual import Unsupported, compile_condition
 from pairweave.sources import catalog, datagen, workloads
 
 OPS = {"=": lambda a, b: a == b, "<": lambda a, b: a < b, ">": lambda a, b: a > b, "<=": lambda a, b: a <= b, ">=": lambda a, b: a >= b}
@@ -248,3 +251,119 @@ def test_compare_runs_methods(spark):
     r, s = tables(spark, 12, 12, 4)
     rows = compare(r, s, "r.k = s.k AND r.a < s.a", "id", "id", ["full_join", "merge", "flow"])
     assert [x["method"] for x in rows] == ["full_join", "merge", "flow"] and rows[1]["rows"] == rows[2]["rows"]
+
+
+CONDITIONS = [
+    "r.a + s.b > 3", "r.a * 2 - s.b / 2 <= r.c % 3 + 1", "NOT (r.a = s.a OR r.b <> s.b)", "r.k || 'x' = concat_free", "r.a IN (1, s.b, NULL)", "r.a NOT IN (1, s.b)", "r.a BETWEEN s.a AND s.b + 1", "r.a NOT BETWEEN 1 AND 2",
+    "CASE r.c % 3 WHEN 0 THEN r.a < s.a WHEN 1 THEN r.a > s.a ELSE r.k = s.k END", "CASE WHEN r.a > 2 THEN s.a IS NULL ELSE s.a IS NOT NULL END", "r.a <=> s.a", "coalesce(r.a, 0) = least(s.a, s.b)", "abs(r.a - s.a) <= 1 AND length(r.k) = 2",
+    "upper(r.k) = 'K1' AND contains(s.k, '0')", "greatest(r.f, s.f) > 2.5", "r.f = s.f", "r.f < s.f OR s.f IS NULL", "pmod(r.a - 3, 2) = 1 AND nullif(s.b, 2) IS NOT NULL", "-r.a > -2 AND true", "floor(r.f) = 1 OR (r.a = 1) = (s.a = 1)",
+]
+
+
+def test_conditions_are_read_as_spark_reads_them(spark):
+    r = random.Random(40)
+    some = lambda: r.choice([None, 0, 1, 2, 3])
+    row = lambda i: (i, r.choice(["k0", "k1", None]), some(), some(), some(), r.choice([None, float("nan"), 0.5, 1.5, 3.0]))
+    schema = "id int, k string, a int, b int, c int, f double"
+    left, right = [row(i) for i in range(25)], [row(i) for i in range(25)]
+    x, y = spark.createDataFrame(left, schema).alias("r"), spark.createDataFrame(right, schema).alias("s")
+    names = schema.replace(",", "").split()[::2]
+    with pytest.raises(Unsupported):
+        compile_condition("regexp_like(r.k, 'x')")
+    with pytest.raises(Unsupported):
+        compile_condition("r.a <")
+    for text in CONDITIONS:
+        text = text.replace("concat_free", "'k1x'")
+        test = compile_condition(text)
+        got = {(a[0], b[0]) for a in left for b in right if test(dict(zip(names, a)), dict(zip(names, b)))}
+        want = {tuple(z) for z in x.join(y, F.expr(text)).select("r.id", "s.id").collect()}
+        assert got == want, text
+
+
+@pytest.mark.parametrize("on", ["r.k = s.k AND r.a + s.b > 4", "r.a < s.a AND (r.b + s.c) % 2 = 0", "r.k = s.k AND r.a < s.a AND r.b <= s.b AND abs(r.c - s.c) <= 1", "r.k = s.k AND r.a < s.a AND r.b < s.b AND r.c < s.c AND r.a <> s.b", "(CASE r.c % 3 WHEN 0 THEN r.a < s.a WHEN 1 THEN r.a > s.a ELSE r.k = s.k END)"])
+def test_any_condition_by_merge_and_greedy_is_maximal(spark, on):
+    r, s = tables(spark, 24, 20, 41)
+    size = best(spark, r, s, on)
+    for m in (merge.merge_match(r, s, on, "id", "id"), greedy.greedy_match(r, s, on, "id", "id", blocks=3), greedy.greedy_match(r, s, on, "id", "id", strategy="sequential")):
+        assert 2 * verify(m, r, s, on) >= size
+
+
+def test_bands_give_the_same_pairs_as_one_pool(spark):
+    r, s = tables(spark, 90, 80, 42, domain=12)
+    for on in ("r.k = s.k AND r.a < s.a AND r.b < s.b", "r.a <= s.a AND r.b <= s.b", "r.a > s.a AND r.b < s.b"):
+        one = merge.double_sweep(r, s, on, "id", "id").collect()
+        for bands in (2, 5):
+            assert sorted(map(tuple, merge.double_sweep(r, s, on, "id", "id", bands=bands).collect())) == sorted(map(tuple, one))
+    ids = ["k", "id"]
+    assert merge.double_sweep(r, s, "r.a < s.a AND r.b < s.b", ids, ids, bands=3).count() == merge.double_sweep(r, s, "r.a < s.a AND r.b < s.b", "id", "id").count()
+
+
+def test_numbers_in_parts(spark):
+    t = spark.range(200).select((F.col("id") % 3).alias("k"), "id").unionByName(spark.range(5).select(F.lit(None).cast("long").alias("k"), (F.col("id") + 1000).alias("id")))
+    for parts in (1, 4):
+        got = {}
+        for x in numbered(t, ["k"], ["id"], "n", parts).collect():
+            got.setdefault(x["k"], []).append(x["n"])
+        assert {k: sorted(v) for k, v in got.items()} == {0: list(range(1, 68)), 1: list(range(1, 68)), 2: list(range(1, 67)), None: list(range(1, 6))}
+
+
+def test_times_without_a_zone_are_ordered_as_they_read(spark):
+    zone = spark.conf.get("spark.sql.session.timeZone")
+    spark.conf.set("spark.sql.session.timeZone", "America/New_York")
+    try:
+        at = ["2024-03-10 01:30:00", "2024-03-10 02:10:00", "2024-03-10 02:30:00", "2024-03-10 03:10:00.000001", "2024-03-10 03:10:00", "2024-11-03 01:30:00", "1969-12-31 23:59:59.5"]
+        make = lambda base: spark.createDataFrame([(base + k, "k", t, k % 3) for k, t in enumerate(at)], "id int, k string, t string, b int").withColumn("t", F.expr("CAST(t AS TIMESTAMP_NTZ)"))
+        r, s = make(0), make(100)
+        for on in ("r.t < s.t", "r.k = s.k AND r.t < s.t", "r.k = s.k AND r.t <= s.t AND r.b < s.b", "r.k = s.k AND r.t < s.t AND r.b < s.b AND r.id < s.id"):
+            assert verify(merge.merge_match(r, s, on, "id", "id"), r, s, on) == best(spark, r, s, on)
+        z = s.withColumn("t", F.expr("CAST(t AS TIMESTAMP)"))
+        assert verify(merge.merge_match(r, z, "r.t < s.t", "id", "id"), r, z, "r.t < s.t") == best(spark, r, z, "r.t < s.t")
+        d = s.withColumn("t", F.to_date("t"))
+        assert verify(merge.merge_match(d, r, "r.t < s.t", "id", "id"), d, r, "r.t < s.t") == best(spark, d, r, "r.t < s.t")
+    finally:
+        spark.conf.set("spark.sql.session.timeZone", zone)
+
+
+def test_flow_by_rounds_over_groups(spark):
+    r, s = tables(spark, 80, 60, 43, domain=3)
+    for on in ("r.a < s.a AND r.b < s.b AND r.c < s.c", "r.k = s.k AND r.a <= s.a", "r.a + s.b = 3"):
+        size, log = best(spark, r, s, on), []
+        flow_found = flow.solve_flow(flow.flow_network(r, s, on, "id", "id")[2], algo="distributed")
+        assert flow.check_flow(flow_found).first().asDict() == {"over_cap": 0, "over_u": 0, "over_v": 0, "value": size}
+        assert verify(flow.flow_match(r, s, on, "id", "id", algo="distributed"), r, s, on) == size
+        e = flow.flow_network(r, s, on, "id", "id")[2]
+        assert flow.flow_rounds(e, log).agg(F.sum("flow")).first()[0] == size == sum(log) and all(x > 0 for x in log)
+
+
+def test_auto_measures_and_chooses(spark):
+    r, s = tables(spark, 60, 50, 44, domain=3)
+    for on, method in (("r.a < s.a AND r.b < s.b", "merge"), ("r.a < s.a AND r.b < s.b AND r.c < s.c", "flow"), ("r.k = s.k AND r.a < s.a AND r.b < s.b", "merge")):
+        choice = explain_choice(r, s, on)
+        assert choice["method"] == method and choice["guarantee"] == "maximum"
+        assert verify(match_join(r, s, on, "id", "id"), r, s, on) == best(spark, r, s, on)
+    on = "r.a < s.a AND r.b < s.b AND r.c < s.c"
+    assert explain_choice(r, s, on, max_task_edges=1)["options"] == {"algo": "distributed"}
+    numbers = explain_choice(r, s, "r.k = s.k AND r.a < s.a")
+    assert numbers["join_rows"] == pytest.approx(fulljoin.theta_join(r, s, "r.k = s.k AND r.a < s.a", "id", "id").count(), rel=0.5)
+
+
+def test_reports_on_answers(spark):
+    a = spark.createDataFrame([(1, 11), (2, 12), (3, 13)], "rid int, sid int")
+    b = spark.createDataFrame([(1, 11), (2, 13), (4, 14)], "rid int, sid int")
+    assert agreement(a, b).first().asDict() == {"pairs_both": 1, "pairs_a": 2, "pairs_b": 2, "r_both": 2, "r_a": 1, "r_b": 1}
+    assert [tuple(x) for x in first_matches(b, 2).collect()] == [(1, 11), (2, 13)]
+
+
+def test_measures_of_work(spark):
+    r, s = tables(spark, 40, 40, 45)
+    on = "r.k = s.k AND r.a < s.a AND r.b < s.b"
+    w = work(lambda: merge.merge_match(r, s, on, "id", "id"))
+    assert w["rows"] == best(spark, r, s, on) and w["shuffle_bytes"] > 0 and w["spill_bytes"] == 0 and w["shuffles"] >= 1
+    times = stage_times(r, s, on, "id", "id")
+    assert times["pairs"] == w["rows"] and {"group", "join", "flow", "expand"} <= set(times)
+    share = merge.spill_share(r, s, on, "id", "id").first()
+    trace = merge.spill_trace(r, s, on, "id", "id").collect()
+    assert share["carried_rows"] == len(trace) and share["carried_groups"] == sum(x["carried"] for x in trace) and share["share"] == len(trace) / share["pairs"]
+    rounds = []
+    greedy.greedy_match(r, s, on, "id", "id", blocks=4, log=rounds).count()
+    assert 1 <= len(rounds) <= 4

@@ -39,6 +39,15 @@ def test_cost_figures():
     assert cost.merge_cost(1000, 1000, growing_spill=True) > cost.merge_cost(1000, 1, growing_spill=True)
     assert cost.flow_cost(100, 1000, "unit") < cost.flow_cost(100, 1000, "matching") < cost.flow_cost(100, 1000)
     p = parse_predicate("r.a < s.a AND r.b < s.b AND r.c < s.c")
-    assert cost.choose(p, {"group_edges": 10}) == "flow"
-    assert cost.choose(p, {"group_edges": 10**9}, accept="maximal") == "greedy"
-    assert cost.choose(parse_predicate("r.a < s.a"), {}) == "merge"
+    sizes = {"rows_r": 1000, "rows_s": 1000, "groups_r": 900, "groups_s": 900}
+    assert cost.choose(p, sizes | {"group_edges": 10})[0] == "flow"
+    assert cost.choose(p, sizes | {"group_edges": 10**9}, accept="maximal")[0] == "greedy"
+    assert cost.choose(p, sizes | {"group_edges": 10**9}) == ("flow", {"algo": "distributed"})
+    assert cost.choose(parse_predicate("r.a < s.a"), sizes) == ("merge", {})
+    two = parse_predicate("r.a < s.a AND r.b < s.b")
+    assert cost.choose(two, sizes) == ("merge", {}) and cost.choose(two, sizes | {"groups_r": 9, "groups_s": 9}) == ("merge", {"compress": True})
+
+
+def test_less_share_from_quantiles():
+    assert cost.less_share([1, 2, 3], [4, 5]) == 1 and cost.less_share([4, 5], [1]) == 0
+    assert cost.less_share([1, 2], [1, 2]) == 0.5 and cost.less_share([], [1]) == 0.5
