@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import lean_batches, salt, stored, text_slices, written_out
-from .tokens import WordIds
+from .words import WordIds
 
 _IDS: dict[int, WordIds] = {}
 
@@ -84,16 +84,15 @@ def pieces(docs: DataFrame, source: bytes, width: int, end_id: int, id_col: str
     """
     lean_batches(docs.sparkSession)
     shared = docs.sparkSession.sparkContext.broadcast(source)
-    last = np.array([end_id], "<u4").tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         library = _library(shared.value)
         for part, texts in text_slices(batches, batch_chars):
-            rows = []
-            for at, ids in enumerate(library.ids(texts)):
-                ids += last
-                n = len(ids) // 4
-                rows += [(at, s, m, zlib.crc32(ids[4 * s : 4 * (s + m)]), n) for s, m in split_pieces(n, width)]
+            ids, ends = library.arrays(texts, end_id)
+            data, rows, begin = ids.astype("<u4").tobytes(), [], 0
+            for at, end in enumerate(ends.tolist()):
+                rows += [(at, s, m, zlib.crc32(data[4 * (begin + s) : 4 * (begin + s + m)]), end - begin) for s, m in split_pieces(end - begin, width)]
+                begin = end
             at, *cols = (pa.array(c, pa.int64()) for c in zip(*rows, strict=True))
             yield pa.RecordBatch.from_arrays([part.column(0).take(at), *cols], names=["doc_id", "start", "length", "ids_crc32", "doc_tokens"])
 

@@ -125,7 +125,7 @@ def held_out(key) -> bool:
     return zlib.crc32(str(key).encode()) % 4 == 2
 
 
-def learn(docs: DataFrame, labels: DataFrame, rows: int = 50_000, shrink: float = 0.1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Discriminant:
+def learn(docs: DataFrame, labels: DataFrame, rows: int = 20_000, shrink: float = 0.1, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> Discriminant:
     """Fit over the whole texts of the labelled rows of ``docs`` that are not held out; of more than about ``rows`` labels, a hash of the id picks that many.
 
     Labels other than 0 and 1 are ignored; a document with several labels counts with each; rows without an id have

@@ -1,10 +1,11 @@
-"""Token counts by array merges, and token ids by a tokenizer library with a word cache."""
+"""Token counts by array merges."""
 
 from __future__ import annotations
 
 import json
 import re
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -20,10 +21,9 @@ PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\
 SPACE = r"\t-\r \x85\xa0  -     　"
 _DOUBLE = re.compile(f"[{SPACE}][{SPACE}]")
 _CHUNK = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
-_SEPARATOR = re.compile("[\x1c-\x1f]")
 _NEVER = np.iinfo(np.int64).max
-_CACHE = 100_000_000  # bytes of a word cache, about; a full one starts anew
-_ENTRY = 200  # bytes of an entry, besides its characters and ids
+_CACHE = 120_000_000  # bytes that a worker keeps of what it has seen, about
+_ENTRY = 130  # bytes of an entry, besides its characters and ids
 _TAIL = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"  # stops after a letter; an apostrophe may belong to it
 
 
@@ -86,19 +86,21 @@ class MergeTable:
         return out
 
     def encode(self, pieces: list[bytes], symbols: bool = True) -> tuple[np.ndarray, np.ndarray]:
+        """``merge`` for a list of pieces."""
+        return self.merge(np.frombuffer(b"".join(pieces), np.uint8), np.fromiter(map(len, pieces), np.int64, len(pieces)), symbols)
+
+    def merge(self, raw: np.ndarray, lengths: np.ndarray, symbols: bool = True) -> tuple[np.ndarray, np.ndarray]:
         """Symbols of all pieces in a row (empty, if not asked for), and how many each piece has when no pair can merge any more.
 
-        All pieces are one ragged array. In each step every piece that can still merge replaces all its pairs of the
+        The pieces are one ragged array of bytes. In each step every piece that can still merge replaces all its pairs of the
         lowest rank, from the left where they overlap; pieces that are done leave the array.
         """
-        lengths = np.fromiter(map(len, pieces), np.int64, len(pieces))
         left = lengths.copy()
-        raw = np.frombuffer(b"".join(pieces), np.uint8)
         sym = self.byte_ids[raw]
         if self.last_ids is not None:
             ends = np.cumsum(lengths)[lengths > 0] - 1
             sym[ends] = self.last_ids[raw[ends]]
-        seq = np.repeat(np.arange(len(pieces)), lengths)
+        seq = np.repeat(np.arange(len(lengths)), lengths)
         rank = self._neighbours(sym, seq)
         done_seq, done_sym = [], []
         while len(sym):
@@ -146,13 +148,36 @@ class MergeTable:
         return out
 
 
-class TokenCounter:
+class Seen:
+    """Counts of words, in two generations: when the new one is full it becomes the old one, and words in use come back from there."""
+
+    def __init__(self) -> None:
+        self.seen: dict[str, int] = {}
+        self.old: dict[str, int] = {}
+        self.held = 0
+
+    def missing(self, words: set[str]) -> set[str]:
+        """The words that neither generation has; those of the old one move on."""
+        new = words - self.seen.keys()
+        back = {w: self.old[w] for w in new if w in self.old} if self.old else {}
+        self.seen.update(back)
+        self.count(back)
+        return new - back.keys()
+
+    def count(self, words) -> None:
+        self.held += _ENTRY * len(words) + 3 * sum(map(len, words))
+
+    def turn(self) -> None:
+        if self.held > _CACHE // 2:
+            self.seen, self.old, self.held = {}, self.seen, 0
+
+
+class TokenCounter(Seen):
     """Counts tokens of texts; keeps the counts of chunks it has seen."""
 
     def __init__(self, source: bytes) -> None:
+        super().__init__()
         self.table = MergeTable(source)
-        self.seen: dict[str, int] = {}
-        self.held = 0
         self.split = regex.compile(PATTERN)
         named = "|".join(re.escape(s) for s in sorted(self.table.special, key=len, reverse=True))
         self.special = re.compile(named) if named else None
@@ -163,7 +188,7 @@ class TokenCounter:
         for c in new:
             base = c.rstrip(_TAIL)
             parts[c] = (base, c[len(base) :]) if len(base) < len(c) and base[-1:].isalpha() else (c,)
-        todo = list({p for pair in parts.values() for p in pair if p not in seen})
+        todo = list(self.missing({p for pair in parts.values() for p in pair}))
         find = self.split.findall
         found = [[p] if p[p[0] == " " :].isalpha() else find(p) for p in todo]  # letters alone are one pre-token
         pieces = [p.encode("utf-8", "surrogatepass") for row in found for p in row]
@@ -171,10 +196,11 @@ class TokenCounter:
             total = np.concatenate([[0], np.cumsum(self._sizes(pieces))])
             ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)))
             seen.update(zip(todo, np.diff(total[np.concatenate([[0], ends])]).tolist(), strict=True))
-        self.held += sum(map(len, new)) + _ENTRY * (len(new) + len(todo))
-        for c, pair in parts.items():
-            if len(pair) > 1:
-                seen[c] = seen[pair[0]] + seen[pair[1]]
+        self.count(todo)
+        both = [c for c, pair in parts.items() if len(pair) > 1]
+        for c in both:
+            seen[c] = seen[parts[c][0]] + seen[parts[c][1]]
+        self.count(both)
 
     def _sizes(self, pieces: list[bytes], block: int = 1 << 20) -> np.ndarray:
         """Symbols left of each piece, in blocks of bytes."""
@@ -187,11 +213,8 @@ class TokenCounter:
         for t in texts:
             parts = [t or ""] if self.special is None or not self.special.search(t or "") else self.special.split(t)
             cut.append((len(parts) - 1, [c for p in parts if p for c in chunks(p)]))
-        if self.held > _CACHE:
-            self.seen.clear()
-            self.held = 0
-        new = {c for _, row in cut for c in row if c not in self.seen}
-        if new:
+        self.turn()
+        if new := self.missing(set(chain.from_iterable(row for _, row in cut))):
             self.learn(list(new))
         get = self.seen.__getitem__
         for extra, row in cut:
@@ -231,59 +254,3 @@ def token_counts(docs: DataFrame, source: bytes, limit: int = 512, id_col: str =
     kind = docs.schema[id_col].dataType.simpleString()
     rows = docs.select(F.col(id_col).alias("id"), F.coalesce(F.octet_length(text_col), F.lit(0)).cast("long").alias("n_bytes"), F.col(text_col).alias("text"))
     return rows.mapInArrow(run, f"id {kind}, n_bytes long, n_tokens long").withColumn("over_limit", F.col("n_tokens") > limit)
-
-
-class WordIds:
-    """Token ids of texts as the tokenizer library has them, with a cache of the words between white space.
-
-    The vocabulary's pre-tokens never hold white space, which its normaliser folds, so a text's ids are its words' ids in
-    a row. Words of Latin letters, in lower case, are merged by ``MergeTable``; all others are left to the library.
-    """
-
-    def __init__(self, source: bytes) -> None:
-        from tokenizers import Tokenizer
-
-        self.library = Tokenizer.from_buffer(source)
-        self.table = MergeTable(source)
-        self.seen: dict[str, bytes] = {}
-        self.held = 0
-
-    def _merge(self, words: list[str]) -> None:
-        """Learn lower-case words of letters."""
-        symbols, sizes = self.table.encode([w.encode() for w in words])
-        data, ends = symbols.astype("<u4").tobytes(), (4 * np.cumsum(sizes)).tolist()
-        self.seen.update((w, data[a:z]) for w, a, z in zip(words, [0, *ends], ends, strict=False))
-
-    def learn(self, new: list[str], block: int = 100_000) -> None:
-        seen, plain, pairs, other = self.seen, set(), [], []
-        for w in new:
-            base = w.rstrip(_TAIL)
-            low = base.lower()
-            if low and max(base) < "\u0250" and base.isalpha() and low.isalpha():
-                plain.add(low)
-                pairs.append((w, low, w[len(base) :]))
-            else:
-                other.append(w)
-        tails = {t for _, _, t in pairs if t} - seen.keys()
-        for a in range(0, len(other := [*other, *tails]), block):
-            part = other[a : a + block]
-            made = self.library.encode_batch(part, add_special_tokens=False)
-            seen.update((w, np.array(e.ids, "<u4").tobytes()) for w, e in zip(part, made, strict=True))
-        todo = list(plain - seen.keys())
-        for a in range(0, len(todo), block):
-            self._merge(todo[a : a + block])
-        for w, low, tail in pairs:
-            seen[w] = seen[low] + seen[tail] if tail else seen[low]
-        self.held += sum(map(len, new)) * 3 + _ENTRY * (len(new) + len(todo))
-
-    def ids(self, texts: list[str | None]) -> list[bytes]:
-        # str.split() also cuts at the separators 1C to 1F, which are no white space to the library
-        rows = [(t or "").split(" ") if _SEPARATOR.search(t or "") else (t or "").split() for t in texts]
-        if self.held > _CACHE:
-            self.seen.clear()
-            self.held = 0
-        new = {w for row in rows for w in row if w not in self.seen}
-        if new:
-            self.learn(list(new))
-        get = self.seen.__getitem__
-        return [b"".join(map(get, row)) for row in rows]

@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from pairweave.llm import chat, components, mixing, packing, personal, quality, simhash, tokens, urls
+from pairweave.llm import chat, components, mixing, packing, personal, quality, simhash, tokens, urls, words
 from pairweave.llm.common import forest, stored, word_count
 from pairweave.llm.queries import vocabulary
 
@@ -143,17 +143,35 @@ def test_token_counts_equal_the_library(spark):
     assert got == want
 
 
-def test_word_ids_equal_the_library():
-    ids = tokens.WordIds(vocabulary("word_bpe_49k.json"))
+def test_word_ids_equal_the_library(monkeypatch):
+    ids = words.WordIds(vocabulary("word_bpe_49k.json"))
     r = random.Random(6)
-    texts = ODD + ["".join(r.choice("abcéñÉ 's,.!\n\t12日xİ<|>") for _ in range(80)) for _ in range(300)]
-    for t, got in zip(texts, ids.ids(texts), strict=True):
-        assert np.frombuffer(got, "<u4").tolist() == ids.library.encode(t or "", add_special_tokens=False).ids
+    texts = ODD + ["".join(r.choice("abcéñÉÜß× 's,.!\n\t12日xİ<|>÷ÿŒ\xa0\u0301-_") for _ in range(80)) for _ in range(300)]
+    texts += [" ".join(r.choice(["Straße,", "ÉTUDE.", "naïve", "DON'T", "l'été!", "rock'n'roll", "a.b", "...", "x" * 70, "Ab" * 40 + ".", "|", "end.\"", "(see", "1st", "São-Paulo"]) for _ in range(60)) for _ in range(40)]
+    want = [ids.library.encode(t or "", add_special_tokens=False).ids for t in texts]
+    for _ in range(2):
+        for t, got, ref in zip(texts, ids.ids(texts), want, strict=True):
+            assert np.frombuffer(got, "<u4").tolist() == ref, t
+    assert ids.ids([]) == [] and ids.ids([""]) == [b""]
+    flat, ends = ids.arrays(["", "the end", ""], end_id=2)
+    assert flat.tolist() == [2, *ids.library.encode("the end", add_special_tokens=False).ids, 2, 2] and ends.tolist() == [1, len(flat) - 1, len(flat)]
+    monkeypatch.setattr(words, "_KEPT", 200)
+    again = words.WordIds(vocabulary("word_bpe_49k.json"))
+    for k in range(0, len(texts), 7):  # the table forgets and learns anew
+        for t, got, ref in zip(texts[k : k + 7], again.ids(texts[k : k + 7]), want[k : k + 7], strict=True):
+            assert np.frombuffer(got, "<u4").tolist() == ref, t
+    assert len(again.hash) < len(ids.hash)
+    first, second = words._TABLES
+    monkeypatch.setattr(words, "_TABLES", np.stack([first & np.uint64(0xFF), second]))  # most words share a hash with another
+    crowded = words.WordIds(vocabulary("word_bpe_49k.json"))
+    for _ in range(2):
+        for t, got, ref in zip(texts, crowded.ids(texts), want, strict=True):
+            assert np.frombuffer(got, "<u4").tolist() == ref, t
 
 
 def test_packing_is_whole_and_gapless(spark):
     source = vocabulary("word_bpe_49k.json")
-    ids = tokens.WordIds(source)
+    ids = words.WordIds(source)
     r = random.Random(7)
     texts = ODD + [" ".join(r.choice(["alpha", "beta", "of", "the"]) for _ in range(r.randrange(1, 200))) for _ in range(200)]
     table = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
