@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import load, word_count
+from .common import load, stored, word_count
 
 
 def vocabulary(name: str) -> bytes:
@@ -87,7 +87,51 @@ def op10_quality_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rate(docs, learn(docs, load(spark, sf_dir, "labels")), ["doc_id"]).select("doc_id", held.alias("held_out"), "score", (F.col("score") >= 0.7).cast("int").alias("predicted"))
 
 
-QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op4_simhash_near_dedup, op5_personal_data, op6_pack_sequences, op7_nearest_vectors, op8_token_counts, op9_cosine_near_dedup, op10_quality_scores)}
+def mix_targets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What SQL can say of op1: sizes, source sizes and targets, and that no document exceeds twice its size."""
+    found = op1_mix_sources(spark, sf_dir)
+    return found.select("doc_id", "size", "source_size", F.round("target", 6).alias("target"), F.col("taken").isin(0, F.col("size"), 2 * F.col("size")).alias("whole"))
+
+
+def pack_wholeness(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What SQL can say of op6: every document's pieces lie end to end, every sequence's offsets as well, and none is over its width."""
+    found = stored(op6_pack_sequences(spark, sf_dir))
+    docs = found.groupBy("doc_id").agg((F.sum("length") - F.max("doc_tokens")).alias("missing"), F.count_if(F.col("start") + F.col("length") > F.col("doc_tokens")).alias("over"))
+    rows = found.groupBy("sequence_id").agg(F.sum("length").alias("n"), F.max(F.col("offset") + F.col("length")).alias("end"))
+    bad = rows.agg(F.count_if((F.col("n") != F.col("end")) | (F.col("n") > 4096)).alias("bad_sequences"))
+    return docs.crossJoin(F.broadcast(bad))  # one row
+
+
+def token_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What SQL can say of op8: the bytes of every text, and that no text has more tokens than bytes, and an empty one has none."""
+    found = op8_token_counts(spark, sf_dir)
+    sane = (F.col("n_tokens") <= F.col("n_bytes")) & ((F.col("n_tokens") > 0) == (F.col("n_bytes") > 0)) & (F.col("over_limit") == (F.col("n_tokens") > 512))
+    return found.select("doc_id", "n_bytes", sane.alias("sane"))
+
+
+def nearest_at_full_confidence(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op7's search with a stopping test that lets next to nothing go: the exact answer, which SQL can hold it against."""
+    from .vectors import nearest
+
+    rows = load(spark, sf_dir, "embeddings")
+    return nearest(rows, rows.filter("vec_id % 20 = 0"), k=20, confidence=1 - 1e-12, tile=256).select("query_id", "rank", "vec_id")
+
+
+def nearest_recall(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Whether op7 finds at least nine tenths of the exact answer, and leaves out inner products of a fifth of the pairs or more, in tables that may have a few hundred rows."""
+    from .vectors import nearest, usable
+
+    rows = load(spark, sf_dir, "embeddings")
+    ask, meter = rows.filter("vec_id % 20 = 0"), spark.sparkContext.accumulator(0)
+    near = stored(nearest(rows, ask, k=20, meter=meter))
+    verified = meter.value
+    exact = nearest_at_full_confidence(spark, sf_dir)
+    pairs = usable(ask, "vec_id", "embedding").count() * usable(rows, "vec_id", "embedding").count()
+    hit = near.join(exact, ["query_id", "vec_id"]).agg(F.count("*").alias("hits")).crossJoin(exact.agg(F.count("*").alias("n")))  # one row each
+    return hit.select((F.col("hits") >= 0.9 * F.col("n")).alias("recall"), F.lit(verified <= 0.8 * pairs).alias("pruned"))
+
+
+QUERIES = {f.__name__: f for f in (op1_mix_sources, op2_url_filter, op3_chat_format, op4_simhash_near_dedup, op5_personal_data, op6_pack_sequences, op7_nearest_vectors, op8_token_counts, op9_cosine_near_dedup, op10_quality_scores, mix_targets, pack_wholeness, token_bytes, nearest_at_full_confidence, nearest_recall)}
 
 _HOST = "translate(regexp_extract(CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END, '^([^/?#]*)', 1), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _PATH = "regexp_extract(CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) ELSE '' END, '^[^/?#]*([^?#]*)', 1)"
@@ -144,4 +188,22 @@ _COSINE_SQL = """WITH RECURSIVE v AS (SELECT vec_id, CAST(embedding AS DOUBLE[])
   c AS (SELECT u, min(w) component_id FROM reach GROUP BY u)
   SELECT u vec_id, (SELECT count(*) FROM l WHERE l.u = c.u) n_links, component_id, u = component_id kept FROM c"""
 
-ORACLES: dict[str, str] = {"op2_url_filter": _url_sql(), "op3_chat_format": _chat_sql(), "op9_cosine_near_dedup": _COSINE_SQL}
+#: Sources by code point, null last, weigh 5, 2, 1; the level is raised in rounds until none is over twice its size.
+_MIX_SQL = r"""WITH RECURSIVE d AS (SELECT doc_id, source, len(regexp_extract_all(coalesce("text", ''), '[^\x20\x09-\x0D]+')) size FROM documents),
+  s AS (SELECT source, sum(size) words, list_extract([5, 2, 1], CAST((row_number() OVER (ORDER BY encode(source) NULLS LAST) - 1) % 3 + 1 AS INT)) w FROM d GROUP BY source),
+  t AS (SELECT 1.5 * sum(words) total FROM s),
+  go AS (SELECT 0 n, CAST(total AS DOUBLE) rest, CAST((SELECT sum(w) FROM s) AS DOUBLE) whole FROM t UNION ALL
+    SELECT n + 1, (SELECT total FROM t) - coalesce((SELECT sum(2 * words) FROM s WHERE go.rest * w / go.whole > 2 * words), 0), coalesce((SELECT sum(w) FROM s WHERE go.rest * w / go.whole <= 2 * words), 0) FROM go WHERE n < 40 AND whole > 0),
+  top AS (SELECT rest, whole FROM go WHERE whole > 0 ORDER BY n DESC LIMIT 1)
+  SELECT doc_id, CAST(size AS BIGINT) size, CAST(words AS BIGINT) source_size, round(least(2.0 * words, CAST(rest * w / whole AS DOUBLE)), 6) target, TRUE whole FROM d JOIN s ON d.source IS NOT DISTINCT FROM s.source CROSS JOIN top"""
+
+_NEAREST_SQL = """WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) e FROM embeddings WHERE embedding IS NOT NULL)
+  SELECT q.vec_id query_id, CAST(row_number() OVER (PARTITION BY q.vec_id ORDER BY list_inner_product(q.e, v.e) DESC, v.vec_id) AS INT) rank, v.vec_id FROM v q JOIN v ON v.vec_id != q.vec_id WHERE q.vec_id % 20 = 0 QUALIFY rank <= 20"""
+
+ORACLES: dict[str, str] = {"op2_url_filter": _url_sql(), "op3_chat_format": _chat_sql(), "op9_cosine_near_dedup": _COSINE_SQL} | {
+    "mix_targets": _MIX_SQL,
+    "pack_wholeness": "SELECT DISTINCT doc_id, CAST(0 AS BIGINT) missing, CAST(0 AS BIGINT) \"over\", CAST(0 AS BIGINT) bad_sequences FROM documents",
+    "token_bytes": "SELECT doc_id, CAST(octet_length(encode(coalesce(\"text\", ''))) AS BIGINT) n_bytes, TRUE sane FROM documents",
+    "nearest_at_full_confidence": _NEAREST_SQL,
+    "nearest_recall": "SELECT TRUE recall, TRUE pruned",
+}
