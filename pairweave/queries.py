@@ -335,6 +335,11 @@ def flow_distributed_parts(spark: SparkSession, d: str) -> DataFrame:
     return flow.flow_size(*workloads.parts(spark, d), algo="distributed")
 
 
+@query("SELECT size FROM (" + _pool(*_JOBS4) + ")")
+def flow_distributed_jobs(spark: SparkSession, d: str) -> DataFrame:
+    return flow.flow_match(*workloads.jobs(spark, d, 4), algo="distributed").agg(F.count("*").alias("size"))
+
+
 _PATH = "WITH r AS (SELECT range id FROM range(1000)), s AS (SELECT range id FROM range(999)) SELECT CAST((SELECT count(*) FROM r JOIN s USING (id)) AS BIGINT) pairs, CAST(0 AS BIGINT) bad_pairs, CAST(0 AS BIGINT) r_twice, CAST(0 AS BIGINT) s_twice"
 
 
