@@ -19,7 +19,7 @@ from .fulljoin import theta_join
 #: Row pairs that the sequential form may test in its one task.
 MAX_SCAN_PAIRS = 50_000_000
 #: A rotation's blocks: row pairs of two blocks that take about as long as starting a round, and rows of a block.
-ROUND_PAIRS, BLOCK_ROWS = 12_000_000, 200_000
+ROUND_PAIRS, BLOCK_ROWS = 100_000_000, 200_000
 _OPS: dict[str, Callable] = {
     "=": lambda a, b: b == a, "<=>": lambda a, b: (b == a) | ((b != b) & (a != a)), "<": lambda a, b: b > a, "<=": lambda a, b: b >= a, ">": lambda a, b: b < a, ">=": lambda a, b: b <= a,
 }
