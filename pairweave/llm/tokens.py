@@ -5,11 +5,9 @@ from __future__ import annotations
 import json
 import re
 from collections.abc import Iterator
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
-import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,9 +20,6 @@ SPACE = r"\t-\r \x85\xa0  -     　"
 _DOUBLE = re.compile(f"[{SPACE}][{SPACE}]")
 _CHUNK = re.compile(f"[{SPACE}]*[^{SPACE}]+|[{SPACE}]+")
 _NEVER = np.iinfo(np.int64).max
-_CACHE = 120_000_000  # bytes that a worker keeps of what it has seen, about
-_ENTRY = 130  # bytes of an entry, besides its characters and ids
-_TAIL = "!\"#$%&()*+,-./:;=?@[\\]^_`{}~"  # stops after a letter; an apostrophe may belong to it
 
 
 def chunks(text: str) -> list[str]:
@@ -148,85 +143,13 @@ class MergeTable:
         return out
 
 
-class Seen:
-    """Counts of words, in two generations: when the new one is full it becomes the old one, and words in use come back from there."""
+_COUNTERS: dict = {}  # of this worker process, by the hash of the vocabulary file
 
-    def __init__(self) -> None:
-        self.seen: dict[str, int] = {}
-        self.old: dict[str, int] = {}
-        self.held = 0
 
-    def missing(self, words: set[str]) -> set[str]:
-        """The words that neither generation has; those of the old one move on."""
-        new = words - self.seen.keys()
-        back = {w: self.old[w] for w in new if w in self.old} if self.old else {}
-        self.seen.update(back)
-        self.count(back)
-        return new - back.keys()
-
-    def count(self, words) -> None:
-        self.held += _ENTRY * len(words) + 3 * sum(map(len, words))
-
-    def turn(self) -> None:
-        if self.held > _CACHE // 2:
-            self.seen, self.old, self.held = {}, self.seen, 0
-
-
-class TokenCounter(Seen):
-    """Counts tokens of texts; keeps the counts of chunks it has seen."""
-
-    def __init__(self, source: bytes) -> None:
-        super().__init__()
-        self.table = MergeTable(source)
-        self.split = regex.compile(PATTERN)
-        named = "|".join(re.escape(s) for s in sorted(self.table.special, key=len, reverse=True))
-        self.special = re.compile(named) if named else None
-
-    def learn(self, new: list[str]) -> None:
-        """Count chunks. A pre-token ends between a letter and a run of stops, so a chunk shares the count of what stands before them."""
-        seen, parts = self.seen, {}
-        for c in new:
-            base = c.rstrip(_TAIL)
-            parts[c] = (base, c[len(base) :]) if len(base) < len(c) and base[-1:].isalpha() else (c,)
-        todo = list(self.missing({p for pair in parts.values() for p in pair}))
-        find = self.split.findall
-        found = [[p] if p[p[0] == " " :].isalpha() else find(p) for p in todo]  # letters alone are one pre-token
-        pieces = [p.encode("utf-8", "surrogatepass") for row in found for p in row]
-        if pieces:
-            total = np.concatenate([[0], np.cumsum(self._sizes(pieces))])
-            ends = np.cumsum(np.fromiter(map(len, found), np.int64, len(found)))
-            seen.update(zip(todo, np.diff(total[np.concatenate([[0], ends])]).tolist(), strict=True))
-        self.count(todo)
-        both = [c for c, pair in parts.items() if len(pair) > 1]
-        for c in both:
-            seen[c] = seen[parts[c][0]] + seen[parts[c][1]]
-        self.count(both)
-
-    def _sizes(self, pieces: list[bytes], block: int = 1 << 20) -> np.ndarray:
-        """Symbols left of each piece, in blocks of bytes."""
-        at = np.cumsum(np.fromiter(map(len, pieces), np.int64, len(pieces))) // block
-        cuts = [0, *(np.flatnonzero(np.diff(at)) + 1).tolist(), len(pieces)]
-        return np.concatenate([self.table.encode(pieces[a:z], symbols=False)[1] for a, z in zip(cuts, cuts[1:], strict=False) if z > a])
-
-    def counts(self, texts: list[str | None]) -> list[int]:
-        cut, out = [], []
-        for t in texts:
-            parts = [t or ""] if self.special is None or not self.special.search(t or "") else self.special.split(t)
-            cut.append((len(parts) - 1, [c for p in parts if p for c in chunks(p)]))
-        self.turn()
-        if new := self.missing(set(chain.from_iterable(row for _, row in cut))):
-            self.learn(list(new))
-        get = self.seen.__getitem__
-        for extra, row in cut:
-            out.append(extra + sum(map(get, row)))
-        return out
-
-
-_COUNTERS: dict[int, TokenCounter] = {}  # of this worker process, by the hash of the vocabulary file
-
-
-def _counter(source: bytes) -> TokenCounter:
+def _counter(source: bytes):
     """The worker's counter of a vocabulary; what it has seen stays from task to task."""
+    from .words import TokenCounter
+
     key = hash(source)
     if key not in _COUNTERS:
         _COUNTERS.clear()

@@ -143,6 +143,22 @@ def test_token_counts_equal_the_library(spark):
     assert got == want
 
 
+def test_counts_equal_the_library_at_all_white_space(monkeypatch):
+    from tokenizers import Tokenizer
+
+    source = vocabulary("byte_bpe_50k.json")
+    library, counter = Tokenizer.from_buffer(source), words.TokenCounter(source)
+    r = random.Random(16)
+    draw = lambda letters, n: ["".join(r.choice(letters) for _ in range(r.randrange(n))) for _ in range(600)]
+    texts = draw("ab ,'\n", 30) + draw("a \t\xa0\u2003\u3000\x85\x1c—“é", 20) + draw("Aé×÷ÿ1.9|<> '", 40) + ["x" * 300 + " " * 90 + "y", " ", "  ", "\n\n", "a ", " a", "a  b", "it's we'll 'tis ''s"]
+    texts += [" ".join(r.choice(["river,", "Straße", "DON'T", "<|endoftext|>", "l'été!", "a.b", "...", "12,5", "|"]) for _ in range(40)) for _ in range(40)]
+    want = [len(library.encode(t, add_special_tokens=False).ids) for t in texts]
+    assert counter.counts(texts) == want and counter.counts(texts) == want and counter.counts([]) == [] and counter.counts([None, ""]) == [0, 0]
+    monkeypatch.setattr(words, "_KEPT", 100)
+    small = words.TokenCounter(source)
+    assert [n for k in range(0, len(texts), 50) for n in small.counts(texts[k : k + 50])] == want
+
+
 def test_word_ids_equal_the_library(monkeypatch):
     ids = words.WordIds(vocabulary("word_bpe_49k.json"))
     r = random.Random(6)
