@@ -63,8 +63,8 @@ def tile_links(
     payload: Sequence[str],
     offsets: list[tuple[int, ...]],
     compare: Callable[[pa.Table, pa.Table, bool], tuple[np.ndarray, np.ndarray]],
-    home: int = 2048,
-    guests: int = 4096,
+    home: int = 8192,
+    guests: int = 32768,
 ) -> DataFrame:
     """(u, v): a spanning forest of the links within each tile meeting.
 
