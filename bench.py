@@ -69,7 +69,8 @@ def main() -> None:
         runs |= {k: (lambda f=f: f(spark, d)) for k, f in corpus.QUERIES.items() if k.startswith("op")}
     except ImportError:
         pass
-    timed(runs["merge_jobs_2eq"])  # compile and start workers
+    for name in ("merge_jobs_2eq", "merge_jobs_2lt"):  # compile and start workers
+        timed(runs[name])
     for name, build in runs.items():
         begin = time.perf_counter()
         s, n = timed(build)
