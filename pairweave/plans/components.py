@@ -8,10 +8,6 @@ from pyspark.sql import functions as F
 from .inputs import stored
 
 
-#: Edges that a task writes in a round; fewer tasks where few edges are left.
-EDGES = 50_000
-
-
 def _toward_least(edges: DataFrame) -> DataFrame:
     """Link every neighbour above a node to the least node around it."""
     both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -26,20 +22,21 @@ def _among_lower(edges: DataFrame) -> DataFrame:
     return low.unionByName(least.select(F.col("m").alias("u"), "v")).distinct()
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 60, rows: int | None = None) -> DataFrame:
     """(node, root) for every node of ``edges(u, v)``; root is the least node that it reaches.
 
     Self loops, repeated edges and either direction are allowed; null ends are ignored. Nodes in no edge are not
     returned. Each round is written to the shared checkpoint folder; rounds grow with the logarithm of the diameter.
+    ``rows`` is about how many edges there are at most, if that is known.
     """
     e = edges.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).filter("u < v").distinct()
-    e = stored(e)
+    e = stored(e, rows)
     size = lambda t: t.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
     before = size(e)
     if not before[0]:
         return e.select(F.col("v").alias("node"), F.col("u").alias("root"))
     for _ in range(max_rounds):
-        e = stored(_among_lower(_toward_least(e)).coalesce(before[0] // EDGES + 1))
+        e = stored(_among_lower(_toward_least(e)), before[0])
         now = size(e)
         if now == before:
             break

@@ -25,9 +25,17 @@ def shared_folder(spark: SparkSession) -> str:
     return tempfile.mkdtemp(prefix="checkpoints-")
 
 
-def stored(df: DataFrame) -> DataFrame:
-    """Write ``df`` to the shared checkpoint folder of the session and cut its lineage."""
+#: Rows that a task writes of a narrow table whose size is known.
+STORED_ROWS = 100_000
+
+
+def stored(df: DataFrame, rows: int | None = None) -> DataFrame:
+    """Write ``df`` to the shared checkpoint folder of the session and cut its lineage.
+
+    ``rows``, about as many as it has at most, saves a narrow table from many small files.
+    """
     spark = df.sparkSession
+    df = df if rows is None else df.coalesce(rows // STORED_ROWS + 1)
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(shared_folder(spark))
     return df.checkpoint(eager=True)
