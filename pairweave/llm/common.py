@@ -74,9 +74,9 @@ def written_out(units: DataFrame, most: int, n: str = "n", at: str = "at") -> Da
 _SLOTS = 1 << 20
 
 
-def narrow(df: DataFrame) -> DataFrame:
-    """``df``, written out, as the side of a join that wide rows stream past: dealt out by key and hashed, so that the wide rows are not sorted."""
-    return stored(df).hint("shuffle_hash")
+def narrow(df: DataFrame, rows: int | None = None) -> DataFrame:
+    """``df``, written out (of ``rows`` at most), as the side of a join that wide rows stream past: dealt out by key and hashed, so that the wide rows are not sorted."""
+    return stored(df, rows).hint("shuffle_hash")
 
 
 def apart(wide: DataFrame, keys: DataFrame, key: str) -> tuple[DataFrame, DataFrame]:

@@ -16,15 +16,17 @@ from .common import stored, written_out
 _EDGE = 1e-9
 
 
-def targets(sources: DataFrame, share: float, cap: float, weights: Sequence[float]) -> DataFrame:
+def targets(sources: DataFrame, share: float, cap: float, weights: Sequence[float], rows: int | None = None) -> DataFrame:
     """``sources`` (source, words, …) with its ``target``: ``share`` times all words by weight, none over ``cap`` times its own words.
 
     Weights go round the sources in order of code points, null last. The level, words for each unit of weight, is
     raised until the sources that it would fill over their cap are those that it leaves out; a round is one aggregate.
+    ``rows`` is the largest number of sources, if that is known.
     """
     cycle = F.array(*(F.lit(float(w)) for w in weights))
     ranked = with_row_id(sources, [F.col("source").asc_nulls_last()], "turn", buckets=8)
-    t = stored(ranked.withColumn("weight", F.element_at(cycle, (F.pmod(F.col("turn") - 1, F.lit(len(weights))) + 1).cast("int"))).withColumn("most", cap * F.col("words")))
+    ranked = ranked.withColumn("weight", F.element_at(cycle, (F.pmod(F.col("turn") - 1, F.lit(len(weights))) + 1).cast("int")))
+    t = stored(ranked.withColumn("most", cap * F.col("words")), rows)
     top = t.agg(F.coalesce(F.sum("words"), F.lit(0)).alias("words"), F.coalesce(F.sum("weight"), F.lit(0.0)).alias("weight")).first()
     total = left = share * top["words"]
     weight, full = top["weight"], 0
@@ -148,15 +150,16 @@ def mix(docs: DataFrame, size: str, share: float, cap: float, weights: Sequence[
     """
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), F.coalesce(F.col(size).cast("long"), F.lit(0).cast("long")).alias("size"))
     units = stored(rows.groupBy("doc_id", "source", "size").agg(F.count("*").alias("n")))
+    many = units.count()
     sources = units.groupBy("source").agg(F.sum(F.col("size") * F.col("n")).alias("words"), F.count("*").alias("units"))
-    table = stored(targets(sources, share, cap, weights)).select(F.col("source").alias("of"), F.col("words").alias("source_size"), "target", F.ceil(F.col("units") / leaf).cast("long").alias("leaves"))
+    table = targets(sources, share, cap, weights, many).select(F.col("source").alias("of"), F.col("words").alias("source_size"), "target", F.ceil(F.col("units") / leaf).cast("long").alias("leaves"))
     full = units.join(table, F.col("source").eqNullSafe(F.col("of"))).drop("of")
     rate = F.when((F.col("size") > 0) & (F.col("source_size") > 0), F.col("target") / F.col("source_size")).otherwise(0.0)
     full = full.withColumn("rate", rate).withColumn("whole", F.floor(F.col("rate") + _EDGE))
     full = full.withColumn("all", F.greatest(F.lit(0.0), F.col("rate") - F.col("whole")) * F.col("n")).withColumn("extra", F.floor(F.col("all") + _EDGE))
     full = full.withColumn("part", F.greatest(F.lit(0.0), F.col("all") - F.col("extra"))).withColumn("luck", F.xxhash64("doc_id", "source", "size", F.lit(seed)))
     full = full.withColumn("leaf", F.pmod("luck", F.col("leaves"))).withColumn("base", (F.col("leaf") == 0) & (F.col("n") == 1)).drop("all", "rate")
-    full = stored(full)
+    full = stored(full, many)
     top = full.agg(F.max("leaves").alias("leaves"), F.max("n").alias("n")).first()
     most, alike = top["leaves"] or 0, top["n"] or 0
     between = F.col("part").between(_EDGE, 1 - _EDGE)

@@ -138,14 +138,15 @@ def simhash_groups(docs: DataFrame, width: int = 3, radius: int = 3, id_col: str
     """
     f = stored(fingerprints(docs, width, 1, id_col, text_col).select("id", F.col("w0").alias("fp")))
     groups = stored(f.groupBy("fp").agg(F.min("id").alias("least")))
-    parts = parts or _blocks(groups.count())
+    n = groups.count()
+    parts = parts or _blocks(n)
     bits = 64 // parts
     pieces = [F.bit_count(F.shiftrightunsigned("fp", k * bits).bitwiseAND(F.lit((1 << bits) - 1 if bits < 64 else -1))) for k in range(parts)]
     rows = groups.select(F.col("fp").alias("id"), F.col("fp").alias("w0"), F.lit(0).cast("long").alias("shingles"), F.array(*pieces).alias("cell"))
-    links = tile_links(rows, ["w0", "shingles"], ball(parts, radius), _compare(1, radius, radius, 0))
-    root = components(links)
+    links = tile_links(rows, ["w0", "shingles"], ball(parts, radius), _compare(1, radius, radius, 0), most=n)
+    root = components(links, rows=n)
     tops = groups.join(root, groups.fp == root.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    tops = stored(tops)
+    tops = stored(tops, n)
     best = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     named = tops.join(best, "root").select("fp", "component_id")
     return f.join(named, "fp").select("id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
@@ -179,10 +180,10 @@ def similar_sets(ids: np.ndarray, sets: list[np.ndarray], similarity: float) ->
     return ids[np.array(u, np.int64)], ids[np.array(v, np.int64)]
 
 
-def _exact_links(docs: DataFrame, linked: DataFrame, width: int, similarity: float, text_col: str) -> DataFrame:
+def _exact_links(docs: DataFrame, linked: DataFrame, n: int, width: int, similarity: float, text_col: str) -> DataFrame:
     """(u, v): links of an exact similarity between the rows of each candidate component.
 
-    ``linked``: root, id, row, shingles of the candidates; ``docs`` has ``row``. A component of many rows or shingles is cut
+    ``linked``: root, id, row, shingles of the candidates, ``n`` at most; ``docs`` has ``row``. A component of many rows or shingles is cut
     into tiles, and every two tiles meet in a task.
     """
 
@@ -195,7 +196,7 @@ def _exact_links(docs: DataFrame, linked: DataFrame, width: int, similarity: flo
     tiles = F.ceil(F.greatest(F.col("all") / _TILE_SHINGLES, F.least(F.col("n") / _TILE_ROWS, F.lit(16)))).cast("int")
     want = linked.join(size.select("root", tiles.alias("tiles")), "root").select("root", "id", "tiles", "row")
     # a row of the same id and text has the same set, so one of them is enough
-    want = narrow(want)
+    want = narrow(want, n)
     texts = apart(docs, want, "row")[0].join(want, "row").dropDuplicates(["row"]).select("root", "id", "tiles", F.col(text_col).alias("text"))
     sets = texts.mapInArrow(run, "root long, id long, tiles int, set array<long>").withColumn("mine", F.pmod(F.xxhash64("id"), F.col("tiles").cast("long")).cast("int"))
     sets = sets.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))).filter("tiles = 1 OR other != mine")
@@ -233,12 +234,13 @@ def near_copies(docs: DataFrame, width: int = 5, similarity: float = 0.8, lanes:
     # two hashes, 128 bits, name a fingerprint
     f = stored(f.select("id.id", "id.row", F.xxhash64(*words, "shingles").alias("a"), F.xxhash64(F.lit(1), *words, "shingles").alias("b"), *words, "shingles"))
     groups = f.groupBy(*alike).agg(F.min("id").alias("least"), F.min("row").alias("row"), *(F.min(w).alias(w) for w in [*words, "shingles"]))
-    groups = stored(groups.withColumn("group", F.monotonically_increasing_id()))
+    groups = stored(groups.withColumn("group", F.monotonically_increasing_id()), f.count())
+    n = groups.count()
     at = F.floor(F.log(F.greatest(F.col("shingles"), F.lit(1))) / float(np.log(1 / similarity))).cast("int")
     rows = groups.select(F.col("group").alias("id"), *words, "shingles", F.array(at).alias("cell"))
-    near = components(tile_links(rows, [*words, "shingles"], box(1), _compare(lanes, 0, 0, 1 / similarity, spare)))
-    linked = stored(groups.join(near, groups.group == near.node).select("root", F.col("group").alias("id"), "row", "shingles"))
-    root = components(_exact_links(named.select("row", text_col), linked, width, similarity, text_col))
-    tops = stored(groups.join(root, groups.group == root.node, "left").select(*alike, "least", F.coalesce("root", "group").alias("root")))
+    near = components(tile_links(rows, [*words, "shingles"], box(1), _compare(lanes, 0, 0, 1 / similarity, spare), most=n), rows=n)
+    linked = stored(groups.join(near, groups.group == near.node).select("root", F.col("group").alias("id"), "row", "shingles"), n)
+    root = components(_exact_links(named.select("row", text_col), linked, n, width, similarity, text_col), rows=n)
+    tops = stored(groups.join(root, groups.group == root.node, "left").select(*alike, "least", F.coalesce("root", "group").alias("root")), n)
     best = tops.groupBy("root").agg(F.min("least").alias("component_id"))
     return f.select("id", *alike).join(tops.join(best, "root").select(*alike, "component_id"), alike).select("id", "component_id")

@@ -36,14 +36,14 @@ def _code(cell: Column, axes: int) -> Column:
     return sum(((F.element_at(cell, k + 1).cast("long") + 8) * _SPAN**k for k in range(axes)), F.lit(0).cast("long"))
 
 
-def meetings(rows: DataFrame, offsets: list[tuple[int, ...]], home: int, guests: int) -> tuple[DataFrame, DataFrame]:
+def meetings(rows: DataFrame, offsets: list[tuple[int, ...]], home: int, guests: int, most: int | None = None) -> tuple[DataFrame, DataFrame]:
     """(hosts, visits) with cell, to, tiles and batches: where the rows of a cell are at home, and the cells that they visit.
 
     One row a cell and one a pair of neighbouring cells. Where the cells are few they go to every task, else Spark joins by cell.
     """
     ahead = [o for o in offsets if o > tuple(0 for _ in o)]
     steps = F.array(*(F.lit(sum(x * _SPAN**k for k, x in enumerate(o))).cast("long") for o in ahead))
-    counts = stored(rows.groupBy("cell").agg(F.count("*").alias("n")))
+    counts = stored(rows.groupBy("cell").agg(F.count("*").alias("n")), most)
     small = counts.count() * (len(ahead) + 1) <= _SMALL
     counts = counts.withColumn("tiles", F.ceil(F.col("n") / home).cast("int"))
     near = counts.select(F.col("cell").alias("to"), F.explode(steps).alias("step")).select("to", (F.col("to") + F.col("step")).alias("cell"))
@@ -65,13 +65,15 @@ def tile_links(
     compare: Callable[[pa.Table, pa.Table, bool], tuple[np.ndarray, np.ndarray]],
     home: int = 8192,
     guests: int = 32768,
+    most: int | None = None,
 ) -> DataFrame:
     """(u, v): a spanning forest of the links within each tile meeting.
 
     ``rows``: id (unique), payload columns, cell. The meetings are laid out by Spark from the cells' counts.
+    ``most`` is the number of rows, if that is known.
     """
     rows = rows.withColumn("cell", _code(F.col("cell"), len(offsets[0])))
-    hosts, visits = meetings(rows, offsets, home, guests)
+    hosts, visits = meetings(rows, offsets, home, guests, most)
     cols = ["id", *payload]
     own = (
         rows.join(hosts, "cell")
