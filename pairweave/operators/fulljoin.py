@@ -21,7 +21,7 @@ def theta_join(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids,
     left = prepare_side(r, r_cols, r_id, keep([c.left for c in safe], p.reads[0])).alias("r")
     right = prepare_side(s, s_cols, s_id, keep([c.right for c in safe], p.reads[1]))
     right = (right.hint(STRATEGIES[strategy]) if strategy else right).alias("s")
-    return left.join(right, p.column()).select(F.col("r.id").alias("rid"), F.col("s.id").alias("sid"))
+    return left.join(right, p.column()).select(F.col("r.__id").alias("rid"), F.col("s.__id").alias("sid"))
 
 
 def join_size(r: DataFrame, s: DataFrame, on: str | MatchPredicate) -> DataFrame:

@@ -33,7 +33,7 @@ def scan_block(r: pd.DataFrame, s: pd.DataFrame, p: MatchPredicate, test: Callab
     out = []
     free, rest, taken = np.ones(len(s), bool), np.arange(len(s)), 0
     cols = {c.right: s[c.right].to_numpy() for c in p.conjuncts}
-    ids = s["id"].tolist()
+    ids = s["__id"].tolist()
     for row in r.to_dict("records"):
         values = [row[c.left] for c in p.conjuncts]
         if any(v is None or v is pd.NaT or (c.op != "<=>" and v != v and not isinstance(v, float)) for c, v in zip(p.conjuncts, values, strict=True)):
@@ -48,7 +48,7 @@ def scan_block(r: pd.DataFrame, s: pd.DataFrame, p: MatchPredicate, test: Callab
                 at = at[np.asarray(test(row, s.iloc[at]), bool)]
             if len(at):
                 free[at[0]] = False
-                out.append((row["id"], ids[at[0]]))
+                out.append((row["__id"], ids[at[0]]))
                 taken += 1
                 break
             start, step = start + step, step * 4
@@ -63,21 +63,21 @@ def _sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids)
     r_cols, s_cols = attrs(p)
     strict = lambda cols, safe: [c for c in cols if c not in safe]
     safe_r, safe_s = {c.left for c in p.conjuncts if c.op == "<=>"} | set(p.reads[0]), {c.right for c in p.conjuncts if c.op == "<=>"} | set(p.reads[1])
-    a, b = r.select(id_column(r_id).alias("id"), *r_cols), s.select(id_column(s_id).alias("id"), *s_cols)
+    a, b = r.select(id_column(r_id).alias("__id"), *r_cols), s.select(id_column(s_id).alias("__id"), *s_cols)
     ra, sb = strict(r_cols, safe_r), strict(s_cols, safe_s)
     return present(a, ra), present(b, sb)
 
 
 def _kernel(p: MatchPredicate, test: Callable | None, kinds: str):
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
-        left, right = left.sort_values("id", kind="stable"), right.sort_values("id", kind="stable")
+        left, right = left.sort_values("__id", kind="stable"), right.sort_values("__id", kind="stable")
         return pd.DataFrame(scan_block(left, right, p, test), columns=["rid", "sid"])
 
     return run, kinds
 
 
 def _cogroup(a: DataFrame, b: DataFrame, on_a: list, on_b: list, p: MatchPredicate, test: Callable | None) -> DataFrame:
-    kinds = f"rid {a.schema['id'].dataType.simpleString()}, sid {b.schema['id'].dataType.simpleString()}"
+    kinds = f"rid {a.schema['__id'].dataType.simpleString()}, sid {b.schema['__id'].dataType.simpleString()}"
     run, schema = _kernel(p, test, kinds)
     anew = lambda df: df.select(*(F.col(c).alias(c) for c in df.columns))  # noqa: E731  two parts of one table may share Spark's column numbers
     a, b = anew(a), anew(b)
@@ -129,13 +129,13 @@ def greedy_match(r: DataFrame, s: DataFrame, on: str | MatchPredicate, r_id: Ids
     a, b = stored(a), stored(b)
     n, m = a.count(), b.count()
     blocks = blocks or max(1, math.ceil(math.sqrt(n * m / ROUND_PAIRS)), -(-max(n, m) // BLOCK_ROWS))
-    deal = lambda df: df.withColumn("block", F.pmod(F.xxhash64("id"), F.lit(blocks)))
+    deal = lambda df: df.withColumn("block", F.pmod(F.xxhash64("__id"), F.lit(blocks)))
     a, b, found = deal(a), deal(b), None
     for t in range(blocks):
         free_a, free_b = a, b
         if found is not None:
-            free_a = a.join(found.select(F.col("rid").alias("id")), "id", "left_anti")
-            free_b = b.join(found.select(F.col("sid").alias("id")), "id", "left_anti")
+            free_a = a.join(found.select(F.col("rid").alias("__id")), "__id", "left_anti")
+            free_b = b.join(found.select(F.col("sid").alias("__id")), "__id", "left_anti")
         met = stored(_cogroup(free_a.withColumn("turn", F.pmod(F.col("block") + t, F.lit(blocks))), free_b.withColumn("turn", F.col("block")), ["turn"], ["turn"], p, test))
         found = met if found is None else found.unionByName(met)
         taken = met.count()

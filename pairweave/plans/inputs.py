@@ -100,9 +100,9 @@ def present(df: DataFrame, cols: Sequence[str]) -> DataFrame:
 
 
 def prepare_side(df: DataFrame, cols: Sequence[str], ids: Ids, null_safe: Sequence[str] = ()) -> DataFrame:
-    """``id`` and the columns that the predicate reads; rows with a null in one that cannot match a null go."""
+    """``__id`` and the columns that the predicate reads; rows with a null in one that cannot match a null go."""
     strict = [c for c in cols if c not in set(null_safe)]
-    return present(df, strict).select(id_column(ids).alias("id"), *cols)
+    return present(df, strict).select(id_column(ids).alias("__id"), *cols)
 
 
 def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Ids, orders: Sequence[Conjunct], extra: Sequence[Conjunct] = (), reads: bool = False) -> DataFrame:
@@ -140,7 +140,7 @@ def tag_sides(r: DataFrame, s: DataFrame, p: MatchPredicate, r_id: Ids, s_id: Id
             both_sides = ((r, "r", p.reads[0]), (s, "s", p.reads[1]))
             out += [(F.col(c) if k == side else F.lit(None).cast(frame.schema[c].dataType)).alias(f"{mark}_{c}") for k, (frame, mark, names) in enumerate(both_sides) for c in names]
         void = F.lit(None)
-        rid, sid = (F.col("id"), void.cast(_id_type(s, s_id))) if side == 0 else (void.cast(_id_type(r, r_id)), F.col("id"))
+        rid, sid = (F.col("__id"), void.cast(_id_type(s, s_id))) if side == 0 else (void.cast(_id_type(r, r_id)), F.col("__id"))
         sides.append((d.select(*out, F.lit(side).alias("side"), rid.alias("rid"), sid.alias("sid")), ranked))
     both = sides[0][0].unionByName(sides[1][0])
     if keys:

@@ -50,4 +50,4 @@ def test_cost_figures():
 
 def test_less_share_from_quantiles():
     assert cost.less_share([1, 2, 3], [4, 5]) == 1 and cost.less_share([4, 5], [1]) == 0
-    assert cost.less_share([1, 2], [1, 2]) == 0.5 and cost.less_share([], [1]) == 0.5
+    assert cost.less_share([1, 2], [1, 2]) == 0.25 and cost.less_share([1, 2], [1, 2], equal=True) == 0.75 and cost.less_share([], [1]) == 0.5
